@@ -2,12 +2,22 @@
 
 from __future__ import annotations
 
+from .blockknn import op8_block_knn
+from .bytebpe import op5_byte_bpe
 from .fingerprints import op1_winnow
+from .langid import op7_langid
+from .packing import op9_packing
 from .replytrees import op3_reply_trees
+from .warc import op4_warc
 
 QUERIES = {
     "op1_winnow": op1_winnow,
     "op3_reply_trees": op3_reply_trees,
+    "op4_warc": op4_warc,
+    "op5_byte_bpe": op5_byte_bpe,
+    "op7_langid": op7_langid,
+    "op8_block_knn": op8_block_knn,
+    "op9_packing": op9_packing,
 }
 
 ORACLE_SQL: dict[str, str] = {}
@@ -30,3 +40,29 @@ SELECT conv_id, count(*) AS n_turns,
   CAST(sum(length(role_out) + length(text_out) + 20) AS BIGINT) AS formatted_chars
 FROM said GROUP BY conv_id
 """
+
+ORACLE_SQL["op8_block_knn"] = """
+WITH v AS (
+  SELECT vec_id, CAST(embedding AS DOUBLE[]) AS x FROM embeddings
+  WHERE embedding IS NOT NULL AND len(embedding) > 0
+    AND len(list_filter(embedding, lambda e: e IS NULL OR NOT isfinite(e))) = 0
+    AND len(list_filter(embedding, lambda e: e <> 0)) > 0
+), scored AS (
+  SELECT q.vec_id AS query_id, c.vec_id, list_inner_product(q.x, c.x) AS score
+  FROM v q JOIN v c ON c.vec_id <> q.vec_id AND len(c.x) = len(q.x) WHERE q.vec_id % 20 = 0
+), ranked AS (
+  SELECT *, CAST(row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS INTEGER) AS rank FROM scored
+)
+SELECT query_id, rank, vec_id, score FROM ranked WHERE rank <= 20
+"""
+
+ORACLE_SQL["op4_warc"] = """
+WITH p AS (SELECT page_id, coalesce(html, '') AS html FROM pages),
+d AS (SELECT page_id, html, sha1(html) AS h, min(page_id) OVER (PARTITION BY html) AS first FROM p)
+SELECT page_id, octet_length(encode(html)) AS payload_bytes,
+  array_to_string(list_transform(range(0, 32), lambda i: substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567',
+    CAST(((CAST(('0x' || substr(h, CAST((i // 8) * 10 + 1 AS BIGINT), 10)) AS BIGINT) >> CAST(35 - 5 * (i % 8) AS BIGINT)) & 31) + 1 AS BIGINT), 1)), '') AS payload_digest,
+  CASE WHEN page_id = first THEN 'response' ELSE 'revisit' END AS record_type,
+  CASE WHEN page_id <> first THEN first END AS refers_to
+FROM d
+"""
