@@ -8,10 +8,12 @@ from .fingerprints import op1_winnow
 from .langid import op7_langid
 from .packing import op9_packing
 from .replytrees import op3_reply_trees
+from .sanitise import op2_sanitise
 from .warc import op4_warc
 
 QUERIES = {
     "op1_winnow": op1_winnow,
+    "op2_sanitise": op2_sanitise,
     "op3_reply_trees": op3_reply_trees,
     "op4_warc": op4_warc,
     "op5_byte_bpe": op5_byte_bpe,
