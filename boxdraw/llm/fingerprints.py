@@ -8,8 +8,7 @@ hash, of all of them; with fewer than ``w`` hashes there is one window; a text t
 blank has no fingerprint.
 
 A kept hash is one BIGINT: 31 bits of hash above 31 bits of complemented position, so the smallest
-number is the smallest hash and, among ties, the rightmost.  Windows are worked on in chunks of
-``CHUNK``, so the arrays in use stay small for a text of any length.
+number is the smallest hash and, among ties, the rightmost.
 """
 
 from __future__ import annotations
@@ -17,47 +16,32 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import let, partitions, plain_text, table
+from .common import partitions, plain_text, table
 
 K = 4
 W = 8
 PIECE = 20
-CHUNK = 4096
 _LOW = (1 << 31) - 1
 _MAX = (1 << 63) - 1
 
 
-def _least_in_windows(hashes: Column, w: int) -> Column:
-    """Element j is the least of the elements j .. j+w-1 that exist."""
+def with_winnow(df: DataFrame, text: str, out: str, k: int = K, w: int = W) -> DataFrame:
+    """Adds the kept hashes of a text column, in order of position, as ARRAY<BIGINT>.
 
-    def grow(array: Column, span: int) -> Column:
-        if span == w:
-            return array
+    Each step is a column of its own, so Spark holds one flat array at a time for a step.
+    """
+    tokens, hashes = f"_{out}_tokens", f"_{out}_hashes"
+    grams = F.greatest(F.size(tokens) - (k - 1), F.lit(1))
+    number = F.sequence(F.lit(1), grams)
+    df = df.withColumn(tokens, F.regexp_extract_all(text, F.lit(rf"\S{{1,{PIECE}}}"), 0))
+    df = df.withColumn(hashes, F.transform(number, lambda i: F.shiftleft(F.xxhash64(F.slice(tokens, i, k)).bitwiseAND(F.lit(_LOW)), 32).bitwiseOR((F.lit(_LOW + 1) - i).cast("bigint"))))
+    span = 1
+    while span < w:  # element j becomes the least of the elements from j on, as many as span says
         step = min(span, w - span)
-        return let(F.zip_with(array, F.slice(array, F.lit(step + 1), F.size(array)), lambda a, b: F.least(a, b)), lambda x: grow(x, span + step))
-
-    return let(hashes, lambda x: grow(x, 1))
-
-
-def winnow(text: Column, k: int = K, w: int = W) -> Column:
-    """Kept hashes of a text in order of position, as ARRAY<BIGINT>."""
-
-    def chunk(tokens: Column, start: Column) -> Column:
-        def inside(part: Column) -> Column:
-            grams = F.greatest(F.size(part) - (k - 1), F.lit(1))
-            hashes = F.transform(
-                F.sequence(F.lit(1), grams),
-                lambda i: F.shiftleft(F.xxhash64(F.slice(part, i, k)).bitwiseAND(F.lit(_LOW)), 32).bitwiseOR((F.lit(_LOW) - start - i + 1).cast("bigint")),
-            )
-            return F.array_distinct(F.slice(_least_in_windows(hashes, w), F.lit(1), F.greatest(grams - (w - 1), F.lit(1))))
-
-        return let(F.slice(tokens, start + 1, F.lit(CHUNK + k + w - 2)), inside)
-
-    def whole(tokens: Column) -> Column:
-        starts = F.sequence(F.lit(0), F.greatest(F.size(tokens) - (k + w - 2), F.lit(1)) - 1, F.lit(CHUNK))
-        return F.when(F.size(tokens) == 0, F.array().cast("array<bigint>")).otherwise(F.array_distinct(F.flatten(F.transform(starts, lambda s: chunk(tokens, s)))))
-
-    return let(F.regexp_extract_all(text, F.lit(rf"\S{{1,{PIECE}}}"), 0), whole)
+        df = df.withColumn(hashes, F.zip_with(hashes, F.slice(hashes, F.lit(step + 1), F.size(hashes)), lambda a, b: F.least(a, b)))
+        span += step
+    kept = F.array_distinct(F.slice(hashes, F.lit(1), F.greatest(grams - (w - 1), F.lit(1))))
+    return df.withColumn(out, F.when(F.size(tokens) == 0, F.array().cast("array<bigint>")).otherwise(kept)).drop(tokens, hashes)
 
 
 def position(kept: Column) -> Column:
@@ -82,7 +66,8 @@ def likeness(a: Column, b: Column) -> Column:
 
 def fingerprints(docs: DataFrame, k: int = K, w: int = W) -> DataFrame:
     """Adds n_chars and kept (ARRAY<BIGINT>) to (doc_id, text); null text counts as empty."""
-    return docs.select("doc_id", plain_text().alias("text")).select("doc_id", "text", F.char_length("text").cast("bigint").alias("n_chars"), winnow(F.col("text"), k, w).alias("kept"))
+    rows = docs.select("doc_id", plain_text().alias("text")).withColumn("n_chars", F.char_length("text").cast("bigint"))
+    return with_winnow(rows, "text", "kept", k, w)
 
 
 def _cuts(ids: DataFrame, buckets: int) -> list[int]:
@@ -132,7 +117,7 @@ def op1_winnow(spark: SparkSession, sf_dir: str, k: int = K, w: int = W) -> Data
     df = with_next(docs, "doc_id", ["text", "kept"], [F.xxhash64("text"), F.col("text")])
     n, tail = F.col("n_chars").cast("int"), F.floor(F.col("n_chars") / 4).cast("int")
     df = df.withColumn("edited", F.concat(F.substring("text", F.lit(1), n - tail), F.substring(F.col("next.text"), F.lit(1), tail)))
-    df = df.withColumn("edited_kept", winnow(F.col("edited"), k, w))
+    df = with_winnow(df, "edited", "edited_kept", k, w)
     hashes = {c: F.array_distinct(F.transform(c, hash_of)) for c in ("kept", "edited_kept", "next.kept")}
     df = df.withColumns({"h": hashes["kept"], "eh": hashes["edited_kept"], "nh": hashes["next.kept"]})
     return df.select(

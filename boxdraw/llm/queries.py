@@ -9,6 +9,7 @@ from .langid import op7_langid
 from .packing import op9_packing
 from .replytrees import op3_reply_trees
 from .sanitise import op2_sanitise
+from .setjoin import op6_set_join
 from .warc import op4_warc
 
 QUERIES = {
@@ -17,6 +18,7 @@ QUERIES = {
     "op3_reply_trees": op3_reply_trees,
     "op4_warc": op4_warc,
     "op5_byte_bpe": op5_byte_bpe,
+    "op6_set_join": op6_set_join,
     "op7_langid": op7_langid,
     "op8_block_knn": op8_block_knn,
     "op9_packing": op9_packing,
@@ -68,3 +70,23 @@ SELECT page_id, octet_length(encode(html)) AS payload_bytes,
   CASE WHEN page_id <> first THEN first END AS refers_to
 FROM d
 """
+
+ORACLE_SQL["op6_set_join"] = r"""
+WITH RECURSIVE words AS (
+  SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w FROM documents
+), sets AS (
+  SELECT doc_id, CASE WHEN len(w) = 0 THEN [] WHEN len(w) < 5 THEN [array_to_string(w, ' ')]
+    ELSE list_distinct(list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i + 4], ' '))) END AS s FROM words
+), items AS (SELECT doc_id, len(s) AS n, unnest(s) AS g FROM sets),
+shared AS (
+  SELECT a.doc_id AS x, b.doc_id AS y, any_value(a.n) AS n, any_value(b.n) AS m, count(*) AS k
+  FROM items a JOIN items b ON a.g = b.g AND a.doc_id < b.doc_id GROUP BY ALL
+), links AS (
+  SELECT x, y FROM shared WHERE 100 * k >= 75 * (n + m - k)
+), sides AS (SELECT x, y FROM links UNION ALL SELECT y, x FROM links),
+reach AS (
+  SELECT doc_id, doc_id AS r FROM sets
+  UNION SELECT reach.doc_id, sides.y FROM reach JOIN sides ON sides.x = reach.r
+)
+SELECT doc_id, any_value(len(s)) AS n_shingles, min(r) AS component_id FROM sets JOIN reach USING (doc_id) GROUP BY doc_id
+"""

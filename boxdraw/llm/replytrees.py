@@ -52,15 +52,10 @@ def branches(nodes: DataFrame, n_best: int | None = 1) -> DataFrame:
     size = nodes.groupBy("tree_id").count().agg(F.max("count")).first()[0] or 0
     while reach < size and not state.where("up is not null").isEmpty():
         far = state.select("tree_id", F.col("node_id").alias("up"), F.col("up").alias("up2"), F.col("total").alias("total2"), F.col("depth").alias("depth2"))
-        state = written(
-            state.join(far, ["tree_id", "up"], "left").select(
-                "tree_id", "node_id", F.col("up2").alias("up"),
-                (F.col("total") + F.coalesce("total2", F.lit(0.0))).alias("total"), (F.col("depth") + F.coalesce("depth2", F.lit(0))).alias("depth"),
-            ),
-            "jumps",
-        )
+        further = state.where("up is not null").join(far, ["tree_id", "up"]).select("tree_id", "node_id", F.col("up2").alias("up"), (F.col("total") + F.col("total2")).alias("total"), (F.col("depth") + F.col("depth2")).alias("depth"))
+        state = written(further.unionByName(state.where("up is null")), "jumps")
         reach *= 2
-        jumps.append(state.select("tree_id", "node_id", "up"))
+        jumps.append(state.select("tree_id", "node_id", "up").where("up is not null"))
     ends = state.where("up is null").select("tree_id", "node_id", "depth", (F.col("total") / (F.col("depth") + 1)).alias("mean_score"))
     ranked = leaves.join(ends.withColumnRenamed("node_id", "leaf_id"), ["tree_id", "leaf_id"])
     ranked = ranked.withColumn("rank", F.row_number().over(Window.partitionBy("tree_id").orderBy(F.desc("mean_score"), "leaf_id")))
