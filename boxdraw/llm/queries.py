@@ -7,6 +7,7 @@ from .bytebpe import op5_byte_bpe
 from .fingerprints import op1_winnow
 from .langid import op7_langid
 from .packing import op9_packing
+from .paragraphs import op10_paragraphs
 from .replytrees import op3_reply_trees
 from .sanitise import op2_sanitise
 from .setjoin import op6_set_join
@@ -22,6 +23,7 @@ QUERIES = {
     "op7_langid": op7_langid,
     "op8_block_knn": op8_block_knn,
     "op9_packing": op9_packing,
+    "op10_paragraphs": op10_paragraphs,
 }
 
 ORACLE_SQL: dict[str, str] = {}
