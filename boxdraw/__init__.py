@@ -1,0 +1 @@
+"""Independent random draws from boxes over point sets, on Spark."""
