@@ -69,8 +69,8 @@ slabs AS (SELECT p.*, (row_number() OVER (ORDER BY c0, pid) - 1) // ({leaf} * (S
 tiles AS (SELECT *, (row_number() OVER (PARTITION BY slab ORDER BY c1, pid) - 1) // {leaf} AS run FROM slabs),
 leafed AS (SELECT *, dense_rank() OVER (ORDER BY slab, run) - 1 AS leaf FROM tiles),
 layout AS (SELECT row_number() OVER (ORDER BY leaf, pid) - 1 AS pos, leaf, pid, c0, c1, w FROM leafed),
-top AS (SELECT CAST(ceil(round(log((SELECT max(leaf) + 1 FROM leafed)) / log({fanout}), 9)) AS INTEGER) AS top),
-ups AS (SELECT l.*, CAST(v.range AS BIGINT) AS up, top FROM layout l, top, range(0, 8) v WHERE v.range <= top),
+tip AS (SELECT CAST(ceil(round(log((SELECT max(leaf) + 1 FROM leafed)) / log({fanout}), 9)) AS INTEGER) AS top),
+ups AS (SELECT l.*, CAST(v.range AS BIGINT) AS up, top FROM layout l, tip, range(0, 8) v WHERE v.range <= top),
 nodes AS (SELECT up * {1 << 40} + leaf // CAST(pow({fanout}, up) AS BIGINT) AS node, any_value(CASE WHEN up < top THEN (up + 1) * {1 << 40} + leaf // CAST(pow({fanout}, up + 1) AS BIGINT) ELSE -1 END) AS parent, any_value(CAST(top - up AS INTEGER)) AS level, min(pos) AS lo, max(pos) + 1 AS hi, CAST(sum(w) AS BIGINT) AS wsum, bool_or(up = 0) AS is_leaf, {_bounds(2)} FROM ups GROUP BY 1)"""
 
 
