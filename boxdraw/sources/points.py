@@ -46,13 +46,13 @@ def _read(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def lineitem_space(spark: SparkSession, sf_dir: str, d: int = 2) -> DataFrame:
+def lineitem_space(spark: SparkSession, sf_dir: str, d: int = 2, weight: str = "l_linenumber") -> DataFrame:
     ranked = kept(spark, ("lines", sf_dir), lambda: written(positions(_read(spark, sf_dir, "lineitem").select(*LINE_COLUMNS), LINE_COLUMNS, "rank"), "lines"))
-    return PointSpec("rank + 1", LINE_AXES[:d], "l_quantity" if d == 2 else "l_linenumber").load(ranked)
+    return PointSpec("rank + 1", LINE_AXES[:d], weight).load(ranked)
 
 
 def lineitem_plane(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return lineitem_space(spark, sf_dir, 2)
+    return lineitem_space(spark, sf_dir, 2, "l_quantity")
 
 
 def orders_plane(spark: SparkSession, sf_dir: str) -> DataFrame:
