@@ -2,68 +2,27 @@
 
 from __future__ import annotations
 
-import atexit
-import os
-import shutil
-import tempfile
 import uuid
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-_own: list[str] = []
+from ..plans.storage import shared_dir, written
+
+__all__ = ["partitions", "plain_text", "shared_path", "table", "written"]
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder in spark.checkpoint.dir; a temporary one only where that is unset."""
-    if folder := spark.conf.get("spark.checkpoint.dir", None):
-        return folder.rstrip("/")
-    if not _own:
-        _own.append(tempfile.mkdtemp(prefix="boxdraw-"))
-        atexit.register(_drop_own, os.getpid())
-    return f"file://{_own[0]}"
-
-
-def _drop_own(pid: int) -> None:
-    if os.getpid() == pid:
-        shutil.rmtree(_own[0], ignore_errors=True)
-
-
 def shared_path(spark: SparkSession, name: str) -> str:
     return f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex[:12]}"
 
 
-def written(df: DataFrame, name: str) -> DataFrame:
-    """The rows as a table in the shared folder: computed once, and read again after a loss."""
-    spark = df.sparkSession
-    path = shared_path(spark, name)
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
-
-
-def drop(df: DataFrame) -> None:
-    """Removes a table made by written() that nothing reads any more."""
-    spark = df.sparkSession
-    root = shared_dir(spark)
-    jvm = spark._jvm
-    for folder in {os.path.dirname(f) for f in df.inputFiles()}:
-        if folder.replace("file:///", "/").startswith(root.replace("file:///", "/").replace("file:", "")):
-            at = jvm.org.apache.hadoop.fs.Path(folder)
-            at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
-
-
 def partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions", "200"))
 
 
-def let(value: Column, body) -> Column:
-    """body(value) with the value computed once, also inside a lambda."""
-    return F.transform(F.array(value), body)[0]
-
-
 def plain_text(col: str = "text") -> Column:
     return F.coalesce(F.col(col), F.lit(""))

@@ -89,6 +89,13 @@ def class_key(hashes: np.ndarray) -> int:
     return int.from_bytes(hashlib.blake2b(hashes.tobytes(), digest_size=8).digest(), "little", signed=True)
 
 
+def small(batches: Iterator[pa.RecordBatch], rows: int = 1024) -> Iterator[pa.RecordBatch]:
+    """The batches in parts of at most rows, so that few texts are Python objects at a time."""
+    for batch in batches:
+        for lo in range(0, batch.num_rows, rows):
+            yield batch.slice(lo, rows)
+
+
 def slabs(texts: list[bytes], most: int = 4 << 20) -> Iterator[tuple[int, int]]:
     """Bounds of runs of texts of about most bytes."""
     lo = size = 0
@@ -152,34 +159,31 @@ def passes(filter_bits: tuple[np.ndarray, int], keys: np.ndarray) -> np.ndarray:
 Units = Callable[[list], tuple[np.ndarray, list[bytes]]]
 
 
-def verified(docs: DataFrame, units: Callable[[], Units], pairs: DataFrame) -> DataFrame:
+def verified(docs: DataFrame, units: Callable[[], Units], signs: DataFrame, pairs: DataFrame) -> DataFrame:
     """Pairs (a, b) of class keys whose shingle sets are alike.
 
-    units() gives, in a task, a function from texts to (class keys, unit texts).  Only texts of classes
-    that occur in a pair travel, compressed, one for each class.
+    signs is (doc_id, c) of all documents.  Only one document of each class that occurs in a pair is looked
+    at, and its text travels compressed.  units() gives, in a task, a function from texts to (class keys,
+    unit texts).
     """
     import zstandard
 
     spark = docs.sparkSession
-    needed = written(pairs.select(F.col("a").alias("c")).union(pairs.select(F.col("b").alias("c"))).distinct(), "needed")
-    held = spark.sparkContext.broadcast(bloom(needed, "c"))
+    needed = pairs.select(F.col("a").alias("c")).union(pairs.select(F.col("b").alias("c"))).distinct()
+    needed = written(signs.join(needed, "c").groupBy("c").agg(F.min("doc_id").alias("doc_id")), "needed")
+    held = spark.sparkContext.broadcast(bloom(needed.where("doc_id is not null"), "doc_id"))
 
     def pick(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         find, press = units(), zstandard.ZstdCompressor(level=1)
-        sent: set[int] = set()
-        for batch in batches:
-            keys, texts = find(batch.column(0).to_pylist())
-            chosen = []
-            for i in np.flatnonzero(passes(held.value, keys)).tolist() if len(keys) else []:
-                if (c := int(keys[i])) not in sent:
-                    sent.add(c)
-                    chosen.append((c, press.compress(texts[i])))
-            if len(sent) > 1_000_000:
-                sent.clear()
-            yield pa.RecordBatch.from_arrays([pa.array([c for c, _ in chosen], pa.int64()), pa.array([z for _, z in chosen], pa.binary())], ["c", "z"])
-
-    texts = docs.select("text").mapInArrow(pick, "c bigint, z binary")
-    texts = written(texts.join(needed, "c", "left_semi").groupBy("c").agg(F.first("z").alias("z")), "texts")
+        for batch in small(batches):
+            ids = batch.column(0)
+            known = ids.is_valid().to_numpy(zero_copy_only=False)
+            wanted = passes(held.value, ids.fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64)) | ~known
+            keys, texts = find(batch.column(1).filter(pa.array(wanted)).to_pylist())
+            yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array([press.compress(t) for t in texts], pa.binary())], ["c", "z"])
+
+    texts = docs.select("doc_id", "text").mapInArrow(pick, "c bigint, z binary")
+    texts = written(texts.join(needed.select("c"), "c", "left_semi").groupBy("c").agg(F.first("z").alias("z")), "texts")
     left = pairs.join(texts.select(F.col("c").alias("a"), F.col("z").alias("za")), "a")
     both = left.join(texts.select(F.col("c").alias("b"), F.col("z").alias("zb")), "b").select("a", "b", "za", "zb")
 
@@ -225,37 +229,51 @@ def components(edges: DataFrame) -> DataFrame:
         state = now
 
 
-def linked(docs: DataFrame, units: Callable[[], Units], lists: DataFrame) -> DataFrame:
-    """(node, component) of the classes that lists (h, c, n, pos) bring together and that are alike.
+def linked(docs: DataFrame, units: Callable[[], Units], signs: DataFrame, lists: DataFrame) -> DataFrame:
+    """(node, component) of the classes that lists (h, salt, c, n, pos) bring together and that are alike.
 
     A class without a link has no row.  lists is a written table; n is the size of the class and pos the
-    place of h in its order (-1: unknown).
+    place of h in its order (-1: unknown).  Before all pairs of different components are tried, members
+    of a list that stand next to each other in a shuffled order are: in a large group of near copies this
+    leaves few outside the main component.
     """
     lead = lists.groupBy("h").agg(F.min("c").alias("leader"))
     size = lists.groupBy("c").agg(F.min("n").alias("n"))
     stars = lists.join(lead, "h").where("c <> leader").groupBy(F.col("c").alias("a"), F.col("leader").alias("b")).agg(F.min("n").alias("n"))
-    stars = written(stars.join(size.select(F.col("c").alias("b"), F.col("n").alias("n2")), "b").where(sizes_allow(F.col("n"), F.col("n2"))).select("a", "b"), "stars")
-    first = written(verified(docs, units, stars), "links")
-    found = written(components(first), "components")
-    placed = written(lists.join(found.withColumnRenamed("node", "c"), "c", "left").select("h", "c", "n", "pos", F.coalesce("component", "c").alias("k")), "placed")
-    open_lists = placed.groupBy("h").agg(F.min("k").alias("lo"), F.max("k").alias("hi")).where("lo <> hi").select("h")
-    rest = placed.join(open_lists, "h", "left_semi")
+    stars = stars.join(size.select(F.col("c").alias("b"), F.col("n").alias("n2")), "b").where(sizes_allow(F.col("n"), F.col("n2")))
+    tried = written(stars.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")), "tried")
+    edges = written(verified(docs, units, signs, tried), "links")
+    found = written(components(edges), "components")
+
+    def unsettled() -> DataFrame:
+        placed = written(lists.join(found.withColumnRenamed("node", "c"), "c", "left").select("h", "salt", "c", "n", "pos", F.coalesce("component", "c").alias("k")), "placed")
+        return placed.join(placed.groupBy("h").agg(F.min("k").alias("lo"), F.max("k").alias("hi")).where("lo <> hi").select("h"), "h", "left_semi")
+
+    rest = unsettled()
+    shuffled = Window.partitionBy("h", "salt").orderBy(F.xxhash64("c", F.lit("next")))
+    beside = rest.withColumns({f"{x}{i}": F.lag(x, i).over(shuffled) for i in (1, 2) for x in ("c", "n", "k")})
+    other = F.explode(F.array(*[F.struct(F.col(f"c{i}").alias("b"), F.col(f"n{i}").alias("n2"), F.col(f"k{i}").alias("k2")) for i in (1, 2)]))
+    pairs = beside.select("c", "n", "k", other.alias("o")).select("c", "n", "k", "o.*").where("b is not null and k <> k2").where(sizes_allow(F.col("n"), F.col("n2")))
+    pairs = pairs.select(F.least("c", "b").alias("a"), F.greatest("c", "b").alias("b")).distinct().join(tried, ["a", "b"], "left_anti")
+    pairs = written(pairs, "tried")
+    if not pairs.isEmpty():
+        edges = edges.union(written(verified(docs, units, signs, pairs), "links"))
+        tried = tried.union(pairs)
+        found = written(components(edges), "components")
+        rest = unsettled()
     other = rest.select("h", F.col("c").alias("b"), F.col("n").alias("n2"), F.col("pos").alias("pos2"), F.col("k").alias("k2"))
     least = F.ceil((F.col("n") + F.col("n2")) * 3 / 7)
     may = F.when((F.col("pos") >= 0) & (F.col("pos2") >= 0), F.least(F.col("n") - F.col("pos"), F.col("n2") - F.col("pos2")) >= least).otherwise(True)
     cross = rest.join(other, "h").where(F.col("c") < F.col("b")).where(F.col("k") != F.col("k2")).where(sizes_allow(F.col("n"), F.col("n2")) & may)
-    cross = cross.select(F.col("c").alias("a"), "b").distinct()
-    cross = written(cross.join(stars.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")), ["a", "b"], "left_anti"), "cross")
+    cross = written(cross.select(F.col("c").alias("a"), "b").distinct().join(tried, ["a", "b"], "left_anti"), "tried")
     if cross.isEmpty():
         return found
-    second = written(verified(docs, units, cross), "links")
-    if second.isEmpty():
-        return found
-    return components(first.union(second))
+    last = written(verified(docs, units, signs, cross), "links")
+    return found if last.isEmpty() else components(edges.union(last))
 
 
 def multiple(rows: DataFrame) -> DataFrame:
     """Rows (h, salt, c, n, pos) of lists that hold two classes or more; written."""
     same = Window.partitionBy("h", "salt")
     kept = rows.withColumns({"lo": F.min("c").over(same), "hi": F.max("c").over(same)}).where("lo <> hi or salt > 0")
-    return written(kept.select("h", "c", "n", "pos").distinct(), "lists")
+    return written(kept.select("h", "salt", "c", "n", "pos").distinct(), "lists")

@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .common import table, written
-from .neardup import N_WORDS, Shingler, _ODD, bloom, components, mix, passes, slabs
+from .neardup import N_WORDS, Shingler, _ODD, bloom, components, mix, passes, slabs, small
 
 SPAN = 10
 LEAST = 30
@@ -84,7 +84,7 @@ def repeated_units(docs: DataFrame) -> DataFrame:
 
     def keys(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         units = Units()
-        for batch in batches:
+        for batch in small(batches):
             texts, ids = _bytes(batch.column(1).to_pylist()), np.array(batch.column(0).to_pylist(), object)
             for lo, hi in slabs(texts):
                 doc, _, _, key = units(texts[lo:hi])
@@ -97,7 +97,7 @@ def repeated_units(docs: DataFrame) -> DataFrame:
 
     def places(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         units = Units()
-        for batch in batches:
+        for batch in small(batches):
             ids, strings = batch.column(0).to_pylist(), batch.column(1).to_pylist()
             texts = _bytes(strings)
             for lo, hi in slabs(texts):

@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import partitions, table, written
-from .neardup import Shingler, class_key, linked, mix, multiple, slabs
+from .neardup import Shingler, class_key, linked, mix, multiple, slabs, small
 
 HOT = 1 << 17
 HOT_FROM = 16
@@ -106,7 +106,7 @@ def _scan(docs: DataFrame, buckets: int) -> DataFrame:
                 rows.append((None, None, None, b, per_high[b * step : (b + 1) * step].tobytes(), (values[lo:hi] & np.uint32(0xFFFF)).astype("<u2").tobytes(), twice.tobytes() + times[lo:hi][twice].astype("<u4").tobytes()))
             return pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(zip(*rows), kinds)], names)
 
-        for batch in batches:
+        for batch in small(batches):
             ids = batch.column(0)
             for lo, hashes, ends in _sets(shingles, batch.column(1).to_pylist()):
                 starts = np.concatenate(([0], ends[:-1]))
@@ -165,7 +165,7 @@ def _postings(docs: DataFrame, hot: tuple[np.ndarray, np.ndarray], light: int) -
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingles, (values, df) = Shingler(), shared.value
-        for batch in batches:
+        for batch in small(batches):
             for _, hashes, ends in _sets(shingles, batch.column(0).to_pylist()):
                 starts = np.concatenate(([0], ends[:-1]))
                 sizes = ends - starts
@@ -209,7 +209,7 @@ def join(docs: DataFrame) -> DataFrame:
     small = {r["n_shingles"]: r["count"] for r in signs.where(F.col("n_shingles").between(1, 64)).groupBy("n_shingles").count().collect()}
     light = boundary(small, mean_list)
     lists = multiple(_postings(docs, (values, df), light))
-    found = linked(docs, document_units, lists)
+    found = linked(docs, document_units, signs.where("n_shingles > 0").select("doc_id", "c"), lists)
     classes = signs.where("n_shingles > 0").groupBy("c").agg(F.min("doc_id").alias("first"))
     classes = classes.join(found.withColumnRenamed("node", "c"), "c", "left").select("c", "first", F.coalesce("component", "c").alias("k"))
     classes = written(classes, "classes")
