@@ -13,7 +13,6 @@ A text that is null or holds no letter is ``und`` with score 0.  With nothing to
 
 from __future__ import annotations
 
-import math
 from collections import Counter
 from collections.abc import Iterator
 
@@ -43,6 +42,11 @@ def pieces_of(path: str) -> dict[str, int]:
     return {p: i for i, p in enumerate(plain)}
 
 
+def words_of(text: str) -> list[str]:
+    """Lower-cased words without the marks at their ends."""
+    return [x for w in text.lower().split() if (x := w.rstrip(".,;:!?"))]
+
+
 class Model:
     """Piece probabilities by language; forward sums of words, cached."""
 
@@ -50,8 +54,7 @@ class Model:
         self.pieces, self.languages = pieces, languages
         self.longest = max(map(len, pieces), default=1)
         self.starts = {p[:i] for p in pieces for i in range(1, len(p) + 1)}
-        self.rows = [tuple(r) for r in probs.tolist()]
-        self.floor = (FLOOR,) * len(languages)
+        self.probs = np.vstack((probs, np.full((1, len(languages)), FLOOR)))  # the last row is for piece -1
         self.index: dict[str, int] = {}
         self.table = np.zeros((1024, len(languages)))
 
@@ -71,38 +74,53 @@ class Model:
                 out.append((i, i + 1, -1))
         return out
 
-    def forward(self, word: str) -> list[float]:
-        """Log of the sum over all segmentations, by language."""
-        sums = [[1.0] * len(self.languages)] + [[0.0] * len(self.languages) for _ in word]
-        rows, floor = self.rows, self.floor
-        for i, j, k in self.edges(word):
-            sums[j] = [t + a * p for t, a, p in zip(sums[j], sums[i], rows[k] if k >= 0 else floor)]
-        return [math.log(x) if x > 0 else -700.0 for x in sums[-1]]
-
-    def _word(self, word: str) -> int:
-        parts = [word[i : i + LONGEST] for i in range(0, len(word), LONGEST)]
-        row = np.sum([self.forward("▁" + p if i == 0 else p) for i, p in enumerate(parts)], axis=0)
+    def forward(self, words: list[str]) -> np.ndarray:
+        """Log of the sum over all segmentations of each word, by language (all words step by step together)."""
+        word, start, end, piece = (np.array(x, np.int64) for x in zip(*((w, i, j, k) for w, x in enumerate(words) for i, j, k in self.edges(x))))
+        longest = max(map(len, words))
+        sums = np.zeros((len(words), longest + 1, len(self.languages)))
+        sums[:, 0] = 1.0
+        order = np.argsort(start, kind="stable")
+        word, end, piece = word[order], end[order], piece[order]
+        stops = np.searchsorted(start[order], np.arange(longest + 1))
+        for i in range(longest):
+            here = slice(stops[i], stops[i + 1])
+            w = word[here]
+            sums[w, end[here]] += sums[w, i] * self.probs[piece[here]]
+        last = sums[np.arange(len(words)), [len(w) for w in words]]
+        return np.where(last > 0, np.log(np.maximum(last, 1e-300)), -700.0)
+
+    def _learn(self, words: list[str]) -> None:
+        parts = [(n, ("▁" if i == 0 else "") + w[i : i + LONGEST]) for n, w in enumerate(words) for i in range(0, len(w), LONGEST)]
+        rows = np.zeros((len(words), len(self.languages)))
+        for lo in range(0, len(parts), 4096):
+            some = parts[lo : lo + 4096]
+            np.add.at(rows, [n for n, _ in some], self.forward([x for _, x in some]))
         at = len(self.index)
-        if at >= len(self.table):
+        while at + len(words) > len(self.table):
             self.table = np.concatenate((self.table, np.zeros_like(self.table)))
-        self.table[at] = row
-        self.index[word] = at
-        return at
-
-    def score(self, text: str | None) -> tuple[str, float]:
-        if not text or not self.languages or not any(map(str.isalpha, text)):
-            return UNKNOWN, 0.0
-        if len(self.index) > CACHE:
-            self.index.clear()
-        index = self.index
-        total = np.zeros(len(self.languages))
-        words = text.split()
-        for lo in range(0, len(words), 4096):
-            rows = [index[w] if w in index else self._word(w) for w in words[lo : lo + 4096]]
-            total += self.table[rows].sum(axis=0)
-        share = np.exp(total - total.max())
-        best = int(share.argmax())
-        return self.languages[best], float(share[best] / share.sum())
+        self.table[at : at + len(words)] = rows
+        self.index.update(zip(words, range(at, at + len(words))))
+
+    def score(self, texts: list[str | None]) -> list[tuple[str, float]]:
+        """Language and its share for each text."""
+        out = []
+        for lo in range(0, len(texts), 64):
+            good = [t if t and self.languages and any(map(str.isalpha, t)) else None for t in texts[lo : lo + 64]]
+            split = [words_of(t) if t else [] for t in good]
+            if len(self.index) > CACHE:
+                self.index.clear()
+            if new := list(set().union(*split).difference(self.index)):
+                self._learn(new)
+            for t, words in zip(good, split):
+                if t is None:
+                    out.append((UNKNOWN, 0.0))
+                    continue
+                total = self.table[[self.index[w] for w in words]].sum(axis=0)
+                share = np.exp(total - total.max())
+                best = int(share.argmax())
+                out.append((self.languages[best], float(share[best] / share.sum())))
+        return out
 
 
 def train(rows: list[tuple[str, str]], path: str) -> Model:
@@ -113,12 +131,12 @@ def train(rows: list[tuple[str, str]], path: str) -> Model:
     languages = sorted({lang for lang, _ in rows})
     words = {lang: Counter() for lang in languages}
     for lang, text in rows:
-        words[lang].update(w for w in text.split() if len(w) <= LONGEST)
+        words[lang].update(w for w in words_of(text) if len(w) <= LONGEST)
     sp = sentencepiece.SentencePieceProcessor(model_file=path)
     counts = np.zeros((len(pieces), len(languages)))
     for k, lang in enumerate(languages):
         for w, n in words[lang].most_common(TRAINED_WORDS):
-            for p in sp.encode("▁" + w if False else w, out_type=str):
+            for p in sp.encode(w, out_type=str):
                 if (i := pieces.get(p)) is not None:
                     counts[i, k] += n
     probs = _smooth(counts)
@@ -169,12 +187,12 @@ def sample(labelled: DataFrame, per_language: int = SAMPLE) -> list[tuple[str, s
 def predict(docs: DataFrame, model: Model) -> DataFrame:
     """Adds lang_pred and score to all columns of docs; only the text is looked at."""
     schema = docs.select("*", F.lit("").alias("lang_pred"), F.lit(0.0).alias("score")).schema
-    shared = docs.sparkSession.sparkContext.broadcast((model.pieces, model.languages, np.array(model.rows)))
+    shared = docs.sparkSession.sparkContext.broadcast((model.pieces, model.languages, model.probs[:-1]))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = Model(*shared.value)
         for batch in batches:
-            found = [own.score(t) for t in batch.column(batch.schema.get_field_index("text")).to_pylist()]
+            found = own.score(batch.column(batch.schema.get_field_index("text")).to_pylist())
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array([x for x, _ in found], pa.string()), pa.array([y for _, y in found], pa.float64())], [*batch.schema.names, "lang_pred", "score"])
 
     return docs.mapInArrow(run, schema)
