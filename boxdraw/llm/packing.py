@@ -13,6 +13,7 @@ each on its own.
 
 from __future__ import annotations
 
+import re
 import zlib
 from collections.abc import Iterator
 from unicodedata import is_normalized
@@ -31,6 +32,8 @@ END_ID = 1
 CACHE = 250_000
 LEFT_PER_GROUP = 256
 VOCABULARY = "word_bpe_49k.json"
+#: What str.split() takes for white space and the tokenizer does not.
+NOT_BLANK = "\x1c\x1d\x1e\x1f"
 
 PIECES = "doc_id bigint, start bigint, length bigint, ids_crc32 bigint, doc_tokens bigint, sequence_id bigint, offset bigint"
 _FIRST = PIECES + ", ids binary"
@@ -43,7 +46,7 @@ def byte_letters() -> dict[int, str]:
     return {b: chr(b) for b in own} | {b: chr(256 + i) for i, b in enumerate(rest)}
 
 
-class WordTokens:
+class WordTokens(dict):
     """Ids of a text by a tokenizer that never joins across white space: each distinct word is encoded once.
 
     A word of letters alone, with or without marks at its end, goes to the merges as it is after
@@ -53,50 +56,37 @@ class WordTokens:
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
+        super().__init__()
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.encode_special_tokens = True
         self.merges = self.tokenizer.model.tokenize
         self.letters = byte_letters()
-        self.known: dict[str, bytes] = {}
         self.pieces: dict[str, bytes] = {}
-        self.mark = self._ids("\0")
-        assert len(self.mark) == 1
-        self.blanks = str.maketrans({c: " " for c in "\t\n\r\x0b\x0c"})
-
-    def _ids(self, text: str) -> list[int]:
-        return self.tokenizer.encode(text, add_special_tokens=False).ids
 
     def _piece(self, piece: str) -> bytes:
         if (got := self.pieces.get(piece)) is None:
             got = self.pieces[piece] = np.array([t.id for t in self.merges(piece.encode().decode("latin-1").translate(self.letters))], "<u4").tobytes()
         return got
 
-    def _learn(self, words: list[str]) -> None:
-        plain, odd = [], []
-        for w in words:
-            core = w.rstrip(".,;:!?")
-            low = core.replace("\u03a3", "\u03c3").lower()
-            if core.isalpha() and low.isalpha() and (w.isascii() or is_normalized("NFC", w)):
-                self.known[w] = self._piece(low) + self._piece(w[len(core) :]) if len(core) < len(w) else self._piece(low)
-            else:
-                (odd if "\0" in w else plain).append(w)
-        ids = np.array(self._ids(" \0 ".join(plain)) if plain else [], "<u4")
-        cuts = np.flatnonzero(ids == self.mark[0]).tolist()
-        for w, a, b in zip(plain, [-1, *cuts], [*cuts, len(ids)]):
-            self.known[w] = ids[a + 1 : b].tobytes()
-        for w in odd:
-            self.known[w] = np.array(self._ids(w), "<u4").tobytes()
+    def __missing__(self, word: str) -> bytes:
+        core = word.rstrip(".,;:!?")
+        low = core.replace("\u03a3", "\u03c3").lower()
+        if core.isalpha() and low.isalpha() and (word.isascii() or is_normalized("NFC", word)):
+            got = self._piece(low) + self._piece(word[len(core) :]) if len(core) < len(word) else self._piece(low)
+        else:
+            got = np.array(self.tokenizer.encode(word, add_special_tokens=False).ids, "<u4").tobytes()
+        self[word] = got
+        return got
 
     def encode(self, texts: list[str]) -> list[bytes]:
-        out = []
-        for lo in range(0, len(texts), 64):
-            split = [[w for w in t.translate(self.blanks).split(" ") if w] for t in texts[lo : lo + 64]]
-            for held in (self.known, self.pieces):
-                if len(held) > CACHE:
-                    held.clear()
-            if new := list(set().union(*split).difference(self.known)):
-                self._learn(new)
-            out += [b"".join(map(self.known.__getitem__, words)) for words in split]
+        out, get = [], self.__getitem__
+        for i, text in enumerate(texts):
+            if i % 64 == 0:
+                for held in (self, self.pieces):
+                    if len(held) > CACHE:
+                        held.clear()
+            odd = any(c in text for c in NOT_BLANK)
+            out.append(b"".join(map(get, re.findall(r"[^\t-\r ]+", text) if odd else text.split())))
         return out
 
 
