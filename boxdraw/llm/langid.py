@@ -30,6 +30,7 @@ LONGEST = 48
 TRAINED_WORDS = 15_000
 FLOOR = 1e-9
 CACHE = 250_000
+BLOCK = 4096
 UNKNOWN = "und"
 
 
@@ -47,54 +48,131 @@ def words_of(text: str) -> list[str]:
     return [x for w in text.lower().split() if (x := w.rstrip(".,;:!?"))]
 
 
+class Trie:
+    """All prefixes of the pieces as numbered nodes; a step from a node by a code point is one hash lookup."""
+
+    def __init__(self, pieces: dict[str, int]):
+        self.longest = max(map(len, pieces), default=1)
+        nodes, keys = {"": 0}, []
+        for p in pieces:
+            for i in range(1, len(p) + 1):
+                if p[:i] not in nodes:
+                    keys.append(nodes[p[: i - 1]] << 21 | ord(p[i - 1]))
+                    nodes[p[:i]] = len(nodes)
+        self.piece = np.full(len(nodes), -1, np.int64)
+        self.piece[[nodes[p] for p in pieces]] = list(pieces.values())
+        self.bits = max(4, (4 * len(nodes)).bit_length())
+        self.keys, self.to = np.full(1 << self.bits, -1, np.int64), np.full(1 << self.bits, -1, np.int64)
+        todo, slot = np.arange(len(keys)), self._slot(keys := np.array(keys, np.int64))
+        while len(todo):
+            free = self.keys[slot] < 0
+            self.keys[slot[free]] = keys[todo[free]]
+            done = self.keys[slot] == keys[todo]
+            self.to[slot[done]] = todo[done] + 1
+            todo, slot = todo[~done], (slot[~done] + 1) & (1 << self.bits) - 1
+
+    def _slot(self, keys: np.ndarray) -> np.ndarray:
+        return ((keys.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(64 - self.bits)).astype(np.int64)
+
+    def step(self, nodes: np.ndarray, points: np.ndarray) -> np.ndarray:
+        """The node behind each node and code point; -1: none."""
+        keys = nodes << 21 | points
+        slot = self._slot(keys)
+        held = self.keys[slot]
+        out = np.where(held == keys, self.to[slot], -1)
+        todo = np.flatnonzero((held != keys) & (held >= 0))
+        while len(todo):
+            slot[todo] = (slot[todo] + 1) & (1 << self.bits) - 1
+            held = self.keys[slot[todo]]
+            same = held == keys[todo]
+            out[todo[same]] = self.to[slot[todo[same]]]
+            todo = todo[~same & (held >= 0)]
+        return out
+
+
+class Lattice:
+    """All segmentations of some words: a state for each place in a word, an edge for each piece at a place.
+
+    Edges are in order of their place within the word, so that all words advance together.
+    """
+
+    def __init__(self, trie: Trie, words: list[str]):
+        points = np.frombuffer("".join(words).encode("utf-32-le", "surrogatepass"), "<u4").astype(np.int64)
+        lengths = np.array(list(map(len, words)), np.int64)
+        ends = np.cumsum(lengths)
+        owner, at = np.repeat(np.arange(len(words)), lengths), np.arange(len(points))
+        stop = ends[owner]
+        node, starts, stops, pieces = np.zeros(len(points), np.int64), [], [], []
+        for n in range(trie.longest):
+            inside = at + n < stop[at]
+            at, node = at[inside], node[inside]
+            node = trie.step(node, points[at + n])
+            piece = np.where(node >= 0, trie.piece[node], -1)
+            hit = piece >= 0 if n else slice(None)  # a single point that is in no piece has piece -1
+            starts.append(at[hit])
+            stops.append(at[hit] + n + 1)
+            pieces.append(piece[hit])
+            at, node = at[node >= 0], node[node >= 0]
+        start, stop, piece = (np.concatenate(x) for x in (starts, stops, pieces))
+        word = owner[start]
+        place = (start - (ends - lengths)[word]).astype(np.int16)
+        order = np.argsort(place, kind="stable")
+        self.word, self.piece = word[order], piece[order]
+        self.start, self.stop = start[order] + self.word, stop[order] + self.word
+        self.bounds = np.searchsorted(place[order], np.arange(int(lengths.max(initial=0)) + 1))
+        self.first, self.last = ends - lengths + np.arange(len(words)), ends + np.arange(len(words))
+
+    def ahead(self, weights: np.ndarray) -> np.ndarray:
+        """For each state, the sum over the ways from the start of the word; weights holds a row for each edge."""
+        sums = np.zeros((int(self.last[-1]) + 1, weights.shape[1]))
+        sums[self.first] = 1.0
+        for lo, hi in zip(self.bounds, self.bounds[1:]):
+            sums[self.stop[lo:hi]] += sums[self.start[lo:hi]] * weights[lo:hi]
+        return sums
+
+    def behind(self, weights: np.ndarray) -> np.ndarray:
+        """For each state, the sum over the ways to the end of the word."""
+        sums = np.zeros((int(self.last[-1]) + 1, weights.shape[1]))
+        sums[self.last] = 1.0
+        for lo, hi in zip(self.bounds[-2::-1], self.bounds[:0:-1]):
+            np.add.at(sums, self.start[lo:hi], sums[self.stop[lo:hi]] * weights[lo:hi])
+        return sums
+
+
 class Model:
     """Piece probabilities by language; forward sums of words, cached."""
 
     def __init__(self, pieces: dict[str, int], languages: list[str], probs: np.ndarray):
-        self.pieces, self.languages = pieces, languages
-        self.longest = max(map(len, pieces), default=1)
-        self.starts = {p[:i] for p in pieces for i in range(1, len(p) + 1)}
+        self.trie, self.languages = Trie(pieces), languages
+        self.pieces = pieces
         self.probs = np.vstack((probs, np.full((1, len(languages)), FLOOR)))  # the last row is for piece -1
         self.index: dict[str, int] = {}
         self.table = np.zeros((1024, len(languages)))
 
-    def edges(self, word: str) -> list[tuple[int, int, int]]:
-        """(from, to, piece) of all pieces in a word; piece -1 is a single point that is in none."""
-        out, starts, pieces, n = [], self.starts, self.pieces, len(word)
-        for i in range(n):
-            single = False
-            for j in range(i + 1, min(n, i + self.longest) + 1):
-                part = word[i:j]
-                if part not in starts:
-                    break
-                if (k := pieces.get(part)) is not None:
-                    out.append((i, j, k))
-                    single |= j == i + 1
-            if not single:
-                out.append((i, i + 1, -1))
-        return out
-
     def forward(self, words: list[str]) -> np.ndarray:
-        """Log of the sum over all segmentations of each word, by language (all words step by step together)."""
-        word, start, end, piece = (np.array(x, np.int64) for x in zip(*((w, i, j, k) for w, x in enumerate(words) for i, j, k in self.edges(x))))
-        longest = max(map(len, words))
-        sums = np.zeros((len(words), longest + 1, len(self.languages)))
-        sums[:, 0] = 1.0
-        order = np.argsort(start, kind="stable")
-        word, end, piece = word[order], end[order], piece[order]
-        stops = np.searchsorted(start[order], np.arange(longest + 1))
-        for i in range(longest):
-            here = slice(stops[i], stops[i + 1])
-            w = word[here]
-            sums[w, end[here]] += sums[w, i] * self.probs[piece[here]]
-        last = sums[np.arange(len(words)), [len(w) for w in words]]
+        """Log of the sum over all segmentations of each word, by language."""
+        lattice = Lattice(self.trie, words)
+        last = lattice.ahead(self.probs[lattice.piece])[lattice.last]
         return np.where(last > 0, np.log(np.maximum(last, 1e-300)), -700.0)
 
+    def expected(self, words: list[str], times: list[int], language: int) -> np.ndarray:
+        """Expected use of each piece over all segmentations of words that occur so many times."""
+        out = np.zeros(len(self.probs))
+        for lo in range(0, len(words), BLOCK):
+            lattice = Lattice(self.trie, words[lo : lo + BLOCK])
+            weights = self.probs[lattice.piece][:, [language]]
+            ahead, behind = lattice.ahead(weights)[:, 0], lattice.behind(weights)[:, 0]
+            total = ahead[lattice.last]
+            share = np.divide(np.array(times[lo : lo + BLOCK], float), total, out=np.zeros(len(total)), where=total > 0)
+            used = ahead[lattice.start] * weights[:, 0] * behind[lattice.stop] * share[lattice.word]
+            out += np.bincount(lattice.piece + 1, used, len(out))[np.r_[1 : len(out), 0]]
+        return out[:-1]
+
     def _learn(self, words: list[str]) -> None:
         parts = [(n, ("▁" if i == 0 else "") + w[i : i + LONGEST]) for n, w in enumerate(words) for i in range(0, len(w), LONGEST)]
         rows = np.zeros((len(words), len(self.languages)))
-        for lo in range(0, len(parts), 4096):
-            some = parts[lo : lo + 4096]
+        for lo in range(0, len(parts), BLOCK):
+            some = parts[lo : lo + BLOCK]
             np.add.at(rows, [n for n, _ in some], self.forward([x for _, x in some]))
         at = len(self.index)
         while at + len(words) > len(self.table):
@@ -143,9 +221,8 @@ def train(rows: list[tuple[str, str]], path: str) -> Model:
     again = np.zeros_like(counts)
     model = Model(pieces, languages, probs)
     for k, lang in enumerate(languages):
-        column = probs[:, k].tolist()
-        for w, n in words[lang].most_common(TRAINED_WORDS):
-            _expect(model.edges("▁" + w), len(w) + 1, column, n, again[:, k])
+        if known := words[lang].most_common(TRAINED_WORDS):
+            again[:, k] = model.expected(["▁" + w for w, _ in known], [n for _, n in known], k)
     return Model(pieces, languages, _smooth(again))
 
 
@@ -155,20 +232,6 @@ def _smooth(counts: np.ndarray) -> np.ndarray:
     return (counts + 2000 * prior) / (counts.sum(axis=0) + 2000)
 
 
-def _expect(edges: list, n: int, probs: list[float], times: int, into: np.ndarray) -> None:
-    """Adds the expected use of each piece over all segmentations of one word."""
-    ahead, behind = [1.0] + [0.0] * n, [0.0] * n + [1.0]
-    weight = [probs[k] if k >= 0 else FLOOR for _, _, k in edges]
-    for (i, j, _), p in zip(edges, weight):
-        ahead[j] += ahead[i] * p
-    for (i, j, _), p in zip(reversed(edges), reversed(weight)):
-        behind[i] += behind[j] * p
-    if ahead[n] > 0:
-        for (i, j, k), p in zip(edges, weight):
-            if k >= 0:
-                into[k] += times * ahead[i] * p * behind[j] / ahead[n]
-
-
 def sample(labelled: DataFrame, per_language: int = SAMPLE) -> list[tuple[str, str]]:
     """At most about per_language whole texts of each language, by a hash of doc_id."""
     labelled = labelled.where("lang is not null and text is not null")
