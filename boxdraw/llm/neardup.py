@@ -22,7 +22,6 @@ from pyspark.sql import functions as F
 from .common import written
 
 N_WORDS = 5
-WORDS_HELD = 250_000
 BLOOM_BITS_MOST = 1 << 27
 
 
@@ -37,51 +36,65 @@ def mix(x: np.ndarray) -> np.ndarray:
 _ODD = mix(np.arange(1, 33, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) | np.uint64(1)
 
 
-class Shingler:
-    """Sets of hashed shingles of many texts at once; word hashes are cached."""
+#: Bytes between words, and a number for every other byte.
+_SPACE = np.isin(np.arange(256), (0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D))
+_BYTE = mix(np.arange(1, 257, dtype=np.uint64) * np.uint64(0xD1B54A32D192ED03))
+_BASE = 0x9E3779B97F4A7C15 | 3
 
-    def __init__(self, n: int = N_WORDS):
-        self.n, self.known = n, {}
 
-    def _word(self, word: bytes) -> int:
-        import xxhash
+class Shingler:
+    """Sets of hashed shingles of many texts at once.
+
+    Word hashes are differences of one running sum over all bytes, so no word becomes a Python object.
+    """
 
-        if len(self.known) >= WORDS_HELD:
-            self.known.clear()
-        got = self.known[word] = xxhash.xxh64_intdigest(word)
-        return got
+    def __init__(self, n: int = N_WORDS):
+        self.n = n
+        self.powers = self.inverse = np.ones(1, np.uint64)
+
+    def words(self, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        """(hashes of all words, A-Z lower-cased, one text after another; number of words of each text)."""
+        data = np.frombuffer(b" ".join([b"", *texts, b""]).lower(), np.uint8)
+        if len(data) > len(self.powers):
+            self.powers, self.inverse = (np.cumprod(np.concatenate((np.ones(1, np.uint64), np.full(len(data), x & (1 << 64) - 1, np.uint64)))) for x in (_BASE, pow(_BASE, -1, 1 << 64)))
+        space = _SPACE[data]
+        edges = np.flatnonzero(space[1:] != space[:-1]) + 1
+        first, last = edges[::2], edges[1::2]
+        sums = np.cumsum(_BYTE[data] * self.powers[: len(data)])
+        hashes = mix((sums[last - 1] - sums[first - 1]) * self.inverse[first] ^ mix((last - first).astype(np.uint64)))
+        bounds = np.cumsum([1] + [len(t) + 1 for t in texts])
+        return hashes, np.diff(np.searchsorted(first, bounds)).astype(np.int64)
 
     def __call__(self, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
         """(hashes, ends): sorted distinct hashes of all texts one after another, and where each text's end."""
-        get, words, counts = self.known.get, [], []
-        for t in texts:
-            own = t.lower().split()
-            counts.append(len(own))
-            words += [get(w) or self._word(w) for w in own]
-        h = np.array(words, np.uint64)
-        counts = np.array(counts, np.int64)
+        h, counts = self.words(texts)
         n = self.n
         if len(h):
             padded = np.concatenate((h, np.zeros(n, np.uint64)))
             rolled = mix(sum(padded[j : j + len(h)] * _ODD[j] for j in range(n)))
         else:
             rolled = h
-        owner = np.repeat(np.arange(len(texts)), counts)
-        at = np.arange(len(h)) - np.repeat(np.cumsum(counts) - counts, counts)
-        good = at <= np.repeat(counts, counts) - n
-        short = np.flatnonzero((counts > 0) & (counts < n))
         ends = np.cumsum(counts)
-        extra = np.zeros(len(short), np.uint64)
-        for k, i in enumerate(short.tolist()):
-            own = h[ends[i] - counts[i] : ends[i]]
-            extra[k] = mix(np.sum(own * _ODD[16 : 16 + len(own)], dtype=np.uint64, keepdims=True) ^ _ODD[len(own)])[0]
-        owner, hashes = np.concatenate((owner[good], short)), np.concatenate((rolled[good], extra))
-        order = np.lexsort((hashes, owner))
-        owner, hashes = owner[order], hashes[order]
+        good = np.arange(len(h)) <= np.repeat(ends, counts) - n
+        for i in np.flatnonzero((counts > 0) & (counts < n)).tolist():
+            first = ends[i] - counts[i]
+            own = h[first : ends[i]]
+            rolled[first] = mix(np.sum(own * _ODD[16 : 16 + len(own)], dtype=np.uint64, keepdims=True) ^ _ODD[len(own)])[0]
+            good[first] = True
+        hashes, sizes = rolled[good], np.where(counts < n, np.minimum(counts, 1), counts - n + 1)
+        sort_parts(hashes, np.cumsum(sizes))
+        owner = np.repeat(np.arange(len(texts)), sizes)
         first = np.ones(len(hashes), bool)
         first[1:] = (hashes[1:] != hashes[:-1]) | (owner[1:] != owner[:-1])
-        owner, hashes = owner[first], hashes[first]
-        return hashes, np.cumsum(np.bincount(owner, minlength=len(texts)))
+        return hashes[first], np.cumsum(np.bincount(owner[first], minlength=len(texts)))
+
+
+def sort_parts(values: np.ndarray, ends: np.ndarray) -> None:
+    """Sorts each part of values in place."""
+    start = 0
+    for end in ends.tolist():
+        values[start:end].sort()
+        start = end
 
 
 def class_key(hashes: np.ndarray) -> int:
@@ -96,7 +109,7 @@ def small(batches: Iterator[pa.RecordBatch], rows: int = 1024) -> Iterator[pa.Re
             yield batch.slice(lo, rows)
 
 
-def slabs(texts: list[bytes], most: int = 4 << 20) -> Iterator[tuple[int, int]]:
+def slabs(texts: list[bytes], most: int = 1 << 20) -> Iterator[tuple[int, int]]:
     """Bounds of runs of texts of about most bytes."""
     lo = size = 0
     for i, t in enumerate(texts):
@@ -190,17 +203,16 @@ def verified(docs: DataFrame, units: Callable[[], Units], signs: DataFrame, pair
     def judge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingles, press = Shingler(), zstandard.ZstdDecompressor()
         kept: dict[int, np.ndarray] = {}
-
-        def of(c: int, z: bytes) -> np.ndarray:
-            if (got := kept.get(c)) is None:
-                if len(kept) >= 64:
-                    kept.clear()
-                got = kept[c] = shingles([press.decompress(z)])[0]
-            return got
-
-        for batch in batches:
-            rows = [(a, b) for a, b, za, zb in zip(*(x.to_pylist() for x in batch.columns)) if alike(of(b, zb), of(a, za))]
-            yield pa.RecordBatch.from_arrays([pa.array([a for a, _ in rows], pa.int64()), pa.array([b for _, b in rows], pa.int64())], ["a", "b"])
+        for batch in small(batches, 256):
+            a, b, za, zb = (x.to_pylist() for x in batch.columns)
+            texts = dict(zip(a, za)) | dict(zip(b, zb))
+            kept = {c: kept[c] for c in texts if c in kept}
+            new = [c for c in texts if c not in kept]
+            for lo, hi in slabs([texts[c] for c in new]):
+                hashes, ends = shingles([press.decompress(texts[c]) for c in new[lo:hi]])
+                kept.update(zip(new[lo:hi], np.split(hashes, ends[:-1])))
+            rows = [(x, y) for x, y in zip(a, b) if alike(kept[x], kept[y])]
+            yield pa.RecordBatch.from_arrays([pa.array([x for x, _ in rows], pa.int64()), pa.array([y for _, y in rows], pa.int64())], ["a", "b"])
 
     return both.mapInArrow(judge, "a bigint, b bigint")
 

@@ -42,14 +42,8 @@ class Units:
 
     def __call__(self, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
         """(text number, first word, past the last word, key) of each unit."""
-        get, words, counts = self.words.known.get, [], []
-        for t in texts:
-            own = t.lower().split()
-            counts.append(len(own))
-            words += [get(w) or self.words._word(w) for w in own]
-        counts = np.array(counts, np.int64)
-        starts = np.cumsum(counts) - counts
-        h, w = np.array(words, np.uint64), self.span
+        h, counts = self.words.words(texts)
+        starts, w = np.cumsum(counts) - counts, self.span
         n = len(h)
         empty = np.zeros(0, np.int64)
         if not n:

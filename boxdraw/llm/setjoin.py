@@ -25,13 +25,15 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import partitions, table, written
-from .neardup import Shingler, class_key, linked, mix, multiple, slabs, small
+from .neardup import Shingler, class_key, linked, mix, multiple, slabs, small, sort_parts
 
 HOT = 1 << 17
 HOT_FROM = 16
 LIST_ROWS = 20_000
 MOST_LIGHT = 12
 TOKEN_BITS = 44
+#: A token holds the rank of a shingle by frequency above this bit, its hash below: sorting tokens sorts by both.
+RANK_FROM = 46
 
 
 def need(s: int, t: int) -> int:
@@ -165,23 +167,28 @@ def _postings(docs: DataFrame, hot: tuple[np.ndarray, np.ndarray], light: int) -
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingles, (values, df) = Shingler(), shared.value
+        rank = np.zeros(len(values) + 1, np.uint64)  # by frequency from 1, and 0 for all that are not hot
+        rank[np.lexsort((values, df))] = np.arange(1, len(values) + 1)
+        often = np.concatenate(([0], np.sort(df)))
         for batch in small(batches):
             for _, hashes, ends in _sets(shingles, batch.column(0).to_pylist()):
                 starts = np.concatenate(([0], ends[:-1]))
                 sizes = ends - starts
                 keys = np.array([class_key(hashes[a:b]) for a, b in zip(starts, ends)], np.int64)
-                owner = np.repeat(np.arange(len(ends)), sizes)
                 top = (hashes >> np.uint64(32)).astype(np.uint32)
-                place = np.minimum(np.searchsorted(values, top), max(len(values) - 1, 0))
-                often = np.where(values[place] == top, df[place], 0) if len(values) else np.zeros(len(top), np.int64)
-                order = np.lexsort((hashes, often, owner))
-                pos = np.arange(len(hashes)) - np.repeat(starts, sizes)
-                wanted = pos < np.repeat(sizes - (3 * sizes + 3) // 4 + 1, sizes)
-                wanted &= np.repeat((sizes > light) | (4 * sizes // 3 > light), sizes)
-                at = order[wanted]
-                salts = -(-often[at] // LIST_ROWS)
+                place = np.searchsorted(values, top)
+                if len(values):
+                    place[values[np.minimum(place, len(values) - 1)] != top] = len(values)
+                tokens = rank[place] << np.uint64(RANK_FROM) | hashes >> np.uint64(64 - RANK_FROM)
+                sort_parts(tokens, ends)
+                owner = np.repeat(np.arange(len(ends)), sizes)
+                pos = np.arange(len(hashes)) - starts[owner]
+                wanted = pos < (sizes - (3 * sizes + 3) // 4 + 1)[owner]
+                wanted &= ((sizes > light) | (4 * sizes // 3 > light))[owner]
+                at = np.flatnonzero(wanted)
+                salts = -(-often[(tokens[at] >> np.uint64(RANK_FROM)).astype(np.int64)] // LIST_ROWS)
                 salt = np.where(salts > 1, (keys[owner[at]].astype(np.uint64) % np.maximum(salts, 1).astype(np.uint64)).astype(np.int64) + 1, 0)
-                parts = [((mix(hashes[at]) & mask).astype(np.int64), salt, keys[owner[at]], sizes[owner[at]], pos[wanted])]
+                parts = [((mix(tokens[at]) & mask).astype(np.int64), salt, keys[owner[at]], sizes[owner[at]], pos[at])]
                 for i in np.flatnonzero((sizes > 1) & (sizes <= light)).tolist():
                     own = hashes[starts[i] : ends[i]]
                     for t, c in subset_sizes(int(sizes[i]), light):
