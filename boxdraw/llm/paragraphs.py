@@ -3,14 +3,18 @@
 Passages that repeat begin and end anywhere, in the middle of lines too, so paragraphs are not taken from
 line breaks.  Every run of ``SPAN`` shingles (five words each) is a sliding paragraph and its MinHash is
 the smallest shingle hash in it; neighbours mostly share it, so each distinct minimum is noted once, with
-its place (an anchor).  Two equal passages of ``SPAN + 4`` words or more share an anchor whatever surrounds
-them, so one row to a band gives full recall.  The text between two anchors next to each other is the
-unit that is joined: its key is a hash of all its shingles, so units that collide have a Jaccard
-similarity of 1 and an edit distance of 0; there is nothing left to verify by fetching texts.
+its place (an anchor).  The text between two anchors next to each other is a unit, known by a hash of its
+shingles; 24 equal words or more hold a whole unit wherever they stand.  Units that collide across
+documents are the bands: a passage of 50 words or more that resembles another at a Jaccard similarity of
+0.75, by single words changed, has 24 equal words in a row somewhere and so collides at least once.
+
+Around each chain of colliding units of two documents, the texts of both (``REACH`` words more on either
+side) are fetched, and the longest stretches that begin and end with a shared shingle and whose exact
+Jaccard similarity is 0.75 or more are verified.  A unit is compared with the smallest document that holds it.
 
 A unit that occurs in two documents or more stays in the one with the smallest doc_id.  In the others,
-units that follow each other are put together, and a run of ``LEAST`` words or more is removed: a passage
-of over 50 words keeps at most ``SPAN`` words at either end.  Removals are clustered by the connected
+units and verified stretches that overlap or touch are put together, and a run of ``LEAST`` words or more is
+removed.  Removals are clustered by the connected
 components of the documents they tie together.
 
 Null and blank texts have no units.  A unit that repeats only within one document stays.
@@ -18,7 +22,6 @@ Null and blank texts have no units.  A unit that repeats only within one documen
 
 from __future__ import annotations
 
-import re
 from collections.abc import Iterator
 
 import numpy as np
@@ -27,11 +30,16 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .common import table, written
-from .neardup import N_WORDS, Shingler, _ODD, bloom, components, mix, passes, slabs, small
+from .neardup import N_WORDS, Shingler, _ODD, _SPACE, alike, bloom, components, mix, passes, slabs, small
 
 SPAN = 10
 LEAST = 30
-_WORD = re.compile("[^\x20\x09-\x0d]+")
+#: Words around a unit that are compared: the rest of its run, a changed word and a run too short for a unit.
+REACH = 34
+#: Code points between the units of one chain, at most, and by how much their distance may change.
+GAP = 320
+#: Failing steps that a growing passage looks past.
+LOOK = 8
 
 
 class Units:
@@ -68,50 +76,141 @@ class Units:
         key = mix((sums[b + 1] - sums[a]) ^ mix((b - a).astype(np.uint64))).astype(np.int64)
         return doc, a - starts[doc], b + N_WORDS - starts[doc], key
 
+    def spans(self, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(starts, stops) of all words in code points of their text, and the number of words before each text."""
+        data = np.frombuffer(b" ".join([b"", *texts, b""]), np.uint8)
+        space = _SPACE[data]
+        edges = np.flatnonzero(space[1:] != space[:-1]) + 1
+        point = np.cumsum((data & 0xC0) != 0x80) - 1
+        bounds = np.cumsum([1] + [len(t) + 1 for t in texts])
+        before = np.searchsorted(edges[::2], bounds)
+        base = np.repeat(point[bounds[:-1]], np.diff(before))
+        return point[edges[::2]] - base, point[edges[1::2]] - base, before
+
+    def shingles(self, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        """(shingle hashes by place, number of them) of all texts one after another."""
+        h, counts = self.words.words(texts)
+        padded = np.concatenate((h, np.zeros(N_WORDS, np.uint64)))
+        rolled = mix(sum(padded[j : j + len(h)] * _ODD[j] for j in range(N_WORDS)))
+        good = np.arange(len(h)) <= np.repeat(np.cumsum(counts), counts) - N_WORDS
+        return rolled[good], np.maximum(counts - N_WORDS + 1, 0)
+
+
+def stretches(a: np.ndarray, b: np.ndarray, shared: np.ndarray, least: int) -> list[tuple[int, int]]:
+    """(first, past the last word) of what a, as shingles by place, has in common with b."""
+    edges = np.flatnonzero(np.diff(np.concatenate(([0], shared.astype(np.int8), [0]))))
+    first, last = edges[::2].tolist(), (edges[1::2] - 1).tolist()
+    order = np.argsort(b, kind="stable")
+    held = b[order]
+
+    def found(x: np.uint64) -> np.ndarray:
+        return order[np.searchsorted(held, x) : np.searchsorted(held, x, "right")]
+
+    out, i = [], 0
+    while i < len(first):
+        best, fails = None, 0
+        begins = found(a[first[i]])
+        for j in range(i, len(first)):
+            ends, n = found(a[last[j]]), last[j] - first[i]
+            at = np.searchsorted(ends, begins + n)
+            pairs = [(abs(int(y - x) - n), int(x), int(y)) for k in (at - 1, at) for x, y in zip(begins, ends[np.clip(k, 0, len(ends) - 1)]) if y >= x]
+            if pairs and alike(np.unique(a[first[i] : last[j] + 1]), np.unique(b[min(pairs)[1] : min(pairs)[2] + 1])):
+                best, fails = j, 0
+            elif (fails := fails + 1) > LOOK:
+                break
+        if best is not None and last[best] + N_WORDS - first[i] >= least:
+            out.append((first[i], last[best] + N_WORDS))
+            i = best
+        i += 1
+    return out
+
 
 def _bytes(texts: list) -> list[bytes]:
     return [(t or "").encode() for t in texts]
 
 
 def repeated_units(docs: DataFrame) -> DataFrame:
-    """(doc_id, first, last, start, stop, keeper): units to drop, by words and by code points; written."""
+    """Units to drop, by words (first, last) and code points (start, stop), the document that keeps them and
+    where they start there (kstart), and the text around them (from word w, points lo to hi); written."""
 
     def keys(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         units = Units()
         for batch in small(batches):
             texts, ids = _bytes(batch.column(1).to_pylist()), np.array(batch.column(0).to_pylist(), object)
             for lo, hi in slabs(texts):
-                doc, _, _, key = units(texts[lo:hi])
-                yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(ids[lo:hi][doc], pa.int64())], ["k", "doc_id"])
+                doc, first, _, key = units(texts[lo:hi])
+                start, _, before = units.spans(texts[lo:hi])
+                order = np.lexsort((first, key, doc))  # a unit's first place in each text
+                order = order[np.concatenate(([True], (key[order][1:] != key[order][:-1]) | (doc[order][1:] != doc[order][:-1])))] if len(order) else order
+                doc, first, key = doc[order], first[order], key[order]
+                yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(ids[lo:hi][doc], pa.int64()), pa.array(start[before[doc] + first].astype(np.int32))], ["k", "doc_id", "start"])
 
     rows = docs.where("doc_id is not null").select("doc_id", "text")
-    seen = rows.mapInArrow(keys, "k bigint, doc_id bigint").groupBy("k").agg(F.min("doc_id").alias("keeper"), F.max("doc_id").alias("other"))
-    seen = written(seen.where("keeper <> other").select("k", "keeper"), "repeated")
+    seen = rows.mapInArrow(keys, "k bigint, doc_id bigint, start int").groupBy("k").agg(F.min("doc_id").alias("keeper"), F.max("doc_id").alias("other"), F.min_by("start", "doc_id").alias("kstart"))
+    seen = written(seen.where("keeper <> other").select("k", "keeper", "kstart"), "repeated")
     held = docs.sparkSession.sparkContext.broadcast(bloom(seen, "k"))
+    names = ["first", "last", "start", "stop", "w", "lo", "hi"]
 
     def places(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         units = Units()
         for batch in small(batches):
-            ids, strings = batch.column(0).to_pylist(), batch.column(1).to_pylist()
-            texts = _bytes(strings)
+            ids, texts = np.array(batch.column(0).to_pylist(), object), _bytes(batch.column(1).to_pylist())
             for lo, hi in slabs(texts):
                 doc, first, last, key = units(texts[lo:hi])
                 hit = passes(held.value, key) if len(key) else np.zeros(0, bool)
                 doc, first, last, key = doc[hit], first[hit], last[hit], key[hit]
-                start, stop = np.zeros(len(doc), np.int64), np.zeros(len(doc), np.int64)
-                for i in np.unique(doc).tolist():
-                    spans = np.array([m.span() for m in _WORD.finditer(strings[lo + i])])
-                    own = np.flatnonzero(doc == i) if len(doc) < 64 else np.arange(*np.searchsorted(doc, [i, i + 1]))
-                    start[own], stop[own] = spans[first[own], 0], spans[last[own] - 1, 1]
-                yield pa.RecordBatch.from_arrays([pa.array(key), pa.array([ids[lo + i] for i in doc.tolist()], pa.int64()), *map(pa.array, (first, last, start, stop))], ["k", "doc_id", "first", "last", "start", "stop"])
-
-    found = rows.mapInArrow(places, "k bigint, doc_id bigint, first bigint, last bigint, start bigint, stop bigint")
+                start, stop, before = units.spans(texts[lo:hi])
+                base, words = before[doc], before[doc + 1] - before[doc]
+                w, to = np.maximum(first - REACH, 0), np.minimum(last + REACH, words)
+                found = (first, last, start[base + first], stop[base + last - 1], w, start[base + w], stop[base + to - 1])
+                yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(ids[lo:hi][doc], pa.int64()), *(pa.array(x.astype(np.int32)) for x in found)], ["k", "doc_id", *names])
+
+    found = rows.mapInArrow(places, "k bigint, doc_id bigint, " + ", ".join(f"{x} int" for x in names))
     return written(found.join(seen, "k").where("doc_id <> keeper").drop("k"), "units")
 
 
+def near_stretches(docs: DataFrame, units: DataFrame, least: int) -> DataFrame:
+    """(doc_id, first, last, start, stop, keeper): stretches around colliding units, verified by exact Jaccard."""
+    order = Window.partitionBy("doc_id", "keeper").orderBy("start", "stop", "kstart")
+    shift = F.col("start") - F.col("kstart")
+    new = (F.col("start") - F.lag("stop").over(order) > GAP) | (F.abs(shift - F.lag(shift).over(order)) > GAP)
+    chains = units.withColumn("new", F.coalesce(new, F.lit(False)).cast("int")).withColumn("chain", F.sum("new").over(order.rowsBetween(Window.unboundedPreceding, 0)))
+    least_of = {x: F.min(x).alias(x) for x in ("w", "lo", "start", "kstart")}
+    chains = chains.groupBy("doc_id", "keeper", "chain").agg(*least_of.values(), F.max("hi").alias("hi"), F.max("stop").alias("stop"), F.max(F.col("kstart") + F.col("stop") - F.col("start")).alias("kstop"))
+    klo = F.greatest(F.lit(0), F.col("kstart") - F.col("start") + F.col("lo") - 64)
+    chains = chains.select("doc_id", "w", "lo", "hi", "keeper", klo.alias("klo"), (F.col("kstop") - F.col("stop") + F.col("hi") + 64).alias("khi"))
+    chains = written(chains, "chains")
+    asked = chains.select("doc_id", "lo", "hi").union(chains.select("keeper", "klo", "khi")).distinct()
+    parts = written(asked.join(docs.select("doc_id", "text"), "doc_id").select("doc_id", "lo", "hi", F.expr("substring(text, lo + 1, hi - lo)").alias("part")), "parts")
+    both = chains.join(parts, ["doc_id", "lo", "hi"]).join(parts.toDF("keeper", "klo", "khi", "kpart"), ["keeper", "klo", "khi"])
+
+    def judge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        units = Units()
+        for batch in small(batches):
+            a, b = (_bytes(batch.column(i).to_pylist()) for i in (4, 5))
+            rows = []
+            ids, keepers, words, points = (batch.column(i).to_pylist() for i in range(4))
+            for lo, hi in slabs([x + y for x, y in zip(a, b)]):
+                (ha, na), (hb, nb) = units.shingles(a[lo:hi]), units.shingles(b[lo:hi])
+                tags = mix(np.arange(1, hi - lo + 1, dtype=np.uint64) * _ODD[0])
+                shared = np.isin(ha ^ np.repeat(tags, na), hb ^ np.repeat(tags, nb))
+                start, stop, before = units.spans(a[lo:hi])
+                ends_a, ends_b = np.cumsum(na), np.cumsum(nb)
+                for i in np.flatnonzero(np.bincount(np.repeat(np.arange(hi - lo), na), shared, hi - lo) > 0).tolist():
+                    own = slice(ends_a[i] - na[i], ends_a[i])
+                    for x, y in stretches(ha[own], hb[ends_b[i] - nb[i] : ends_b[i]], shared[own], least):
+                        rows.append((ids[lo + i], words[lo + i] + x, words[lo + i] + y, points[lo + i] + int(start[before[i] + x]), points[lo + i] + int(stop[before[i] + y - 1]), keepers[lo + i]))
+            kinds = [pa.int64(), *[pa.int32()] * 4, pa.int64()]
+            yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate(kinds)], ["doc_id", "first", "last", "start", "stop", "keeper"])
+
+    return both.select("doc_id", "keeper", "w", "lo", "part", "kpart").mapInArrow(judge, "doc_id bigint, first int, last int, start int, stop int, keeper bigint")
+
+
 def passages(docs: DataFrame, least: int = LEAST) -> DataFrame:
     """(doc_id, start, stop, n_words, kept_in): passages to remove; kept_in lists the documents that keep parts."""
     units = repeated_units(docs)
+    units = units.select("doc_id", "first", "last", "start", "stop", "keeper").union(near_stretches(docs, units, least))
+    units = written(units.withColumns({x: F.col(x).cast("bigint") for x in ("first", "last", "start", "stop")}), "stretches")
     order = Window.partitionBy("doc_id").orderBy("first", "last")
     new = (F.coalesce(F.max("last").over(order.rowsBetween(Window.unboundedPreceding, -1)), F.lit(-1)) < F.col("first")).cast("int")
     runs = units.withColumn("new", new).withColumn("run", F.sum("new").over(order.rowsBetween(Window.unboundedPreceding, 0)))

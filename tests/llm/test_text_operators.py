@@ -256,6 +256,26 @@ def test_passages_across_documents(spark, empty, odd):
     assert paragraphs.without_passages(odd).count() == odd.count() and paragraphs.passages(empty).count() == 0
 
 
+def test_passages_with_changed_words(spark):
+    rng = random.Random(8)
+    rows, near = [], set()
+    for i, (size, changes) in enumerate([(60, 1)] * 10 + [(55, 1)] * 10 + [(80, 2)] * 10 + [(100, 2)] * 10):
+        words = [f"p{i}w{j}" for j in range(size)]
+        other = list(words)
+        for j in rng.sample(range(5, size - 5), changes):
+            other[j] = "çhanged"
+        for d, passage in ((2 * i, words), (2 * i + 1, other)):
+            rows.append((d, " ".join([*(f"h{d}x{j}" for j in range(40)), *passage, *(f"t{d}x{j}" for j in range(40))]), "en", "s", 0))
+        near.add((2 * i + 1, 2 * i))
+    found = paragraphs.passages(spark.createDataFrame(rows, DOCS)).collect()
+    assert {(r["doc_id"], k) for r in found for k in r["kept_in"]} == near
+    for r in found:
+        hit = rows[r["doc_id"]][1][r["start"] : r["stop"]].split()
+        assert len(hit) == r["n_words"] and all(w.startswith(("p", "ç")) for w in hit)
+    far = [(0, " ".join(f"w{j}" for j in range(60)), "en", "s", 0), (1, " ".join("x" if j in (20, 40) else f"w{j}" for j in range(60)), "en", "s", 0)]
+    assert all(r["n_words"] < 56 for r in paragraphs.passages(spark.createDataFrame(far, DOCS)).collect())
+
+
 def test_warc_round_trip_and_faults(spark, tmp_path):
     rows = [(i, f"http://x/{i}", h) for i, h in enumerate(["<p>a</p>", None, "<p>a</p>", "", "é" * 50000, "<p>a</p>", "b\r\n\r\nc"])]
     pages = spark.createDataFrame(rows, "page_id bigint, url string, html string")
