@@ -111,6 +111,17 @@ def test_sanitise_removes_what_discloses(spark, odd, empty):
     assert sanitise.sanitise(odd).count() == odd.count() and sanitise.sanitise(empty).count() == 0
 
 
+def test_sanitise_cuts_far_and_repeated_terms(spark):
+    rows = [(i, prose(i, 30) + " Common ", "en", "s", 1) for i in range(40)]
+    rows += [(100, "Zebulon wrote. " + prose(50, 60) + " Common Zebulon at zeb@example.org " + prose(51, 60) + " Quillon", "en", "s", 1)]
+    rows += [(101, "only Quimby " + prose(52, 30) + " and Common", "en", "s", 1)]
+    out = {r["doc_id"]: r["text"] for r in sanitise.sanitise(spark.createDataFrame(rows, DOCS)).collect()}
+    assert "Zebulon" not in out[100] and "Quillon" not in out[100] and out[100].count("Common") == 1
+    assert out[101] == rows[-1][1] and all(out[i] == rows[i][1] for i in range(40))
+    text = "Anna a@b.co,c@d.co Bob x91"
+    assert [text[a:b] for _, a, b in sanitise.outside_terms(text, sanitise.base_spans(text))] == ["Anna", "Bob", "x91"]
+
+
 def test_bpe_equals_tiktoken(spark, odd, tmp_path):
     import tiktoken
 
