@@ -148,6 +148,7 @@ class Model:
         self.probs = np.vstack((probs, np.full((1, len(languages)), FLOOR)))  # the last row is for piece -1
         self.index: dict[str, int] = {}
         self.table = np.zeros((1024, len(languages)))
+        self.points = np.zeros(1024)
 
     def forward(self, words: list[str]) -> np.ndarray:
         """Log of the sum over all segmentations of each word, by language."""
@@ -177,11 +178,17 @@ class Model:
         at = len(self.index)
         while at + len(words) > len(self.table):
             self.table = np.concatenate((self.table, np.zeros_like(self.table)))
+            self.points = np.concatenate((self.points, np.zeros_like(self.points)))
         self.table[at : at + len(words)] = rows
+        self.points[at : at + len(words)] = [len(w) + 1 if any(map(str.isalpha, w)) else 0 for w in words]
         self.index.update(zip(words, range(at, at + len(words))))
 
     def score(self, texts: list[str | None]) -> list[tuple[str, float]]:
         """Language and its share for each text."""
+        return [x[:2] for x in self.fits(texts)]
+
+    def fits(self, texts: list[str | None]) -> list[tuple[str, float, np.ndarray]]:
+        """Language, its share, and the log-likelihood a code point of each word with a letter, for each text."""
         out = []
         for lo in range(0, len(texts), 64):
             good = [t if t and self.languages and any(map(str.isalpha, t)) else None for t in texts[lo : lo + 64]]
@@ -192,12 +199,14 @@ class Model:
                 self._learn(new)
             for t, words in zip(good, split):
                 if t is None:
-                    out.append((UNKNOWN, 0.0))
+                    out.append((UNKNOWN, 0.0, np.zeros(0)))
                     continue
-                total = self.table[[self.index[w] for w in words]].sum(axis=0)
+                at = [self.index[w] for w in words]
+                rows, points = self.table[at], self.points[at]
+                total = rows.sum(axis=0)
                 share = np.exp(total - total.max())
                 best = int(share.argmax())
-                out.append((self.languages[best], float(share[best] / share.sum())))
+                out.append((self.languages[best], float(share[best] / share.sum()), rows[points > 0, best] / points[points > 0]))
         return out
 
 
@@ -247,6 +256,32 @@ def sample(labelled: DataFrame, per_language: int = SAMPLE) -> list[tuple[str, s
     return sorted((r["lang"], r["text"]) for r in rows.collect())
 
 
+def reach(model: Model, held_out: list[tuple[str, str]]) -> tuple[float, float]:
+    """(what 95 of 100 held-out texts reach by the median word, spread of a word), in log-likelihood a code point."""
+    words = [x for _, _, x in model.fits([t for _, t in held_out]) if len(x)]
+    if not words:
+        return -np.inf, 0.0
+    every = np.concatenate(words)
+    return float(np.quantile([np.median(x) for x in words], 0.05)), float(every.std())
+
+
+def understood(docs: DataFrame, model: Model, bounds: tuple[float, float], margin: float) -> DataFrame:
+    """The rows of docs whose text is in a learnt language: the median word comes within margin of bounds.
+
+    The median of few words strays further, so short texts have three deviations of it besides.
+    """
+    shared = docs.sparkSession.sparkContext.broadcast((model.pieces, model.languages, model.probs[:-1]))
+    least, spread = bounds
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own = Model(*shared.value)
+        for batch in batches:
+            found = own.fits(batch.column(batch.schema.get_field_index("text")).to_pylist())
+            yield batch.filter(pa.array([lang != UNKNOWN and len(x) > 0 and bool(np.median(x) >= least - margin - 3 * spread / len(x) ** 0.5) for lang, _, x in found], pa.bool_()))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def predict(docs: DataFrame, model: Model) -> DataFrame:
     """Adds lang_pred and score to all columns of docs; only the text is looked at."""
     schema = docs.select("*", F.lit("").alias("lang_pred"), F.lit(0.0).alias("score")).schema

@@ -13,16 +13,19 @@ from pyspark.sql import functions as F
 from boxdraw.llm import langid, packing, paragraphs, sanitise, setjoin
 from boxdraw.llm.common import table, written
 
-#: A document is rejected if its language is unknown or scores below this share of the likelihoods.
-LEAST_SCORE = 0.5
+#: How far, in log-likelihood a code point, a document may fall below what held-out labelled texts reach.
+MARGIN = 1.0
 
 
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Drops documents whose language is unknown; learns from the labels of the documents themselves."""
+    """Drops documents in no learnt language; learns from the labels of the documents themselves.
+
+    Labels of the quarter that is not learnt from tell how likely a text of a learnt language is.
+    """
     labelled = docs.where(langid.part() != 2).select("doc_id", "lang", "text")
     model = langid.train(langid.sample(labelled), _tokenizer_assets.path(langid.VOCABULARY))
-    found = langid.predict(docs, model)
-    return found.where((F.col("lang_pred") != langid.UNKNOWN) & (F.col("score") >= LEAST_SCORE)).select(*docs.columns)
+    held_out = docs.where(langid.part() == 2).select("doc_id", "lang", "text")
+    return langid.understood(docs, model, langid.reach(model, langid.sample(held_out)), MARGIN)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

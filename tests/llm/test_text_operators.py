@@ -204,6 +204,19 @@ def test_languages(spark, odd, tmp_path):
     assert rows[1000]["lang_pred"] == rows[1001]["lang_pred"] == rows[1004]["lang_pred"] == "und"
 
 
+def test_pipeline_rejects_unlearnt_languages(spark):
+    import corpus_pipeline
+
+    words = {"aa": "the of and house tree water light stone".split(), "bb": "le la maison arbre eau lumière pierre été".split()}
+    rng = random.Random(6)
+    rows = [(i, " ".join(rng.choices(words[lang], k=20)), lang, "s", 1) for i, lang in enumerate(["aa", "bb"] * 60)]
+    finnish = "Tämä on pitkä suomenkielinen teksti, jonka tarkoituksena on osoittaa, että opettamaton kieli hylätään myös silloin. " * 3
+    noise = " ".join("".join(rng.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(rng.randrange(3, 9))) for _ in range(50))
+    rows += [(200, finnish, None, "s", 1), (201, noise, None, "s", 1), (202, "123 456", None, "s", 1), (203, "water", None, "s", 1), (204, "la maison", None, "s", 1)]
+    kept = {r["doc_id"] for r in corpus_pipeline.language(spark, spark.createDataFrame(rows, DOCS), "").collect()}
+    assert kept == {*range(120), 203, 204}
+
+
 def test_forward_sums_all_segmentations():
     pieces = {"a": 0, "b": 1, "ab": 2, "ba": 3, "aba": 4}
     probs = np.array([[0.1, 0.3], [0.2, 0.1], [0.3, 0.2], [0.05, 0.3], [0.35, 0.1]])
