@@ -28,15 +28,28 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return langid.understood(docs, model, langid.reach(model, langid.sample(held_out)), MARGIN)
 
 
+def _keyed(docs: DataFrame) -> DataFrame:
+    """docs with _row, a number of their own for each row; written, so that it stays."""
+    return written(docs.withColumn("_row", F.monotonically_increasing_id()), "keyed")
+
+
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps the document with the smallest doc_id of each component of the Jaccard join."""
-    gone = setjoin.join(docs).where("doc_id <> component_id").select("doc_id").distinct()
-    return docs.join(written(gone, "gone"), "doc_id", "left_anti").select(*docs.columns)
+    """Keeps one row of each component of the Jaccard join: that with the smallest doc_id.
+
+    Rows are told apart by a key of their own, so of rows that share this doc_id the first stays, and a row
+    without doc_id stays only if its component has none with one.
+    """
+    rows = _keyed(docs)
+    found = setjoin.join(rows.select(F.col("_row").alias("doc_id"), "text")).select(F.col("doc_id").alias("_row"), "component_id")
+    order = F.struct(F.col("doc_id").isNull().alias("a"), F.col("doc_id").alias("b"), F.col("_row").alias("c"))
+    kept = found.join(rows.select("_row", "doc_id"), "_row").groupBy("component_id").agg(F.min(order).alias("least"))
+    return rows.join(written(kept.select(F.col("least.c").alias("_row")), "kept"), "_row", "left_semi").select(*docs.columns)
 
 
 def repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Cuts passages that another document keeps."""
-    return paragraphs.without_passages(docs)
+    """Cuts passages that another row keeps, also of rows without doc_id or with a repeated one; the first row keeps."""
+    rows = _keyed(docs).withColumnsRenamed({"doc_id": "_doc_id", "_row": "doc_id"})
+    return paragraphs.without_passages(rows).drop("doc_id").withColumnRenamed("_doc_id", "doc_id").select(*docs.columns)
 
 
 def personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

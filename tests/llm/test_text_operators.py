@@ -300,6 +300,18 @@ def test_passages_with_changed_words(spark):
     assert all(r["n_words"] < 56 for r in paragraphs.passages(spark.createDataFrame(far, DOCS)).collect())
 
 
+def test_pipeline_keeps_one_row_of_a_group(spark):
+    import corpus_pipeline
+
+    same, passage = prose(5, 40), prose(6, 60)
+    ids = [7, 7, None, 9, 7]
+    docs = spark.createDataFrame([(i, same, "en", "s", 0) for i in ids] + [(None, prose(7, 40), "en", "s", 0)] * 2 + [(None, "", "en", "s", 0)] * 2, DOCS)
+    kept = [(r["doc_id"], r["text"]) for r in corpus_pipeline.near_duplicates(spark, docs, "").collect()]
+    assert sorted(kept, key=str) == sorted([(7, same), (None, prose(7, 40)), (None, ""), (None, "")], key=str)
+    docs = spark.createDataFrame([(None, prose(20 + i, 40) + " " + passage, "en", "s", 0) for i in range(3)], DOCS)
+    assert [passage in r["text"] for r in corpus_pipeline.repeated_passages(spark, docs, "").collect()].count(True) == 1
+
+
 def test_warc_round_trip_and_faults(spark, tmp_path):
     rows = [(i, f"http://x/{i}", h) for i, h in enumerate(["<p>a</p>", None, "<p>a</p>", "", "é" * 50000, "<p>a</p>", "b\r\n\r\nc"])]
     pages = spark.createDataFrame(rows, "page_id bigint, url string, html string")
