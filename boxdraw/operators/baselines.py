@@ -103,6 +103,10 @@ def tree_buffer(idx: Index, boxes: DataFrame, seed: int = 1, mode: str = "portab
     entry: with refill, entries go on from where earlier queries stopped (a spent buffer is drawn anew,
     which is what entry number ``slot`` beyond ``size`` stands for); without, every query starts at the
     first entry and wraps around, so queries over the same nodes repeat each other.
+
+    Boxes that are short of draws get further rounds, in which candidates and entries go on from where the
+    round before stopped, until every box with a point in it is full.  Later rounds do not wrap around, as
+    a fixed buffer may hold no point of a box.
     """
     covered = cover(idx, boxes)
     if frontier_level is not None:
@@ -113,19 +117,38 @@ def tree_buffer(idx: Index, boxes: DataFrame, seed: int = 1, mode: str = "portab
     items = covered.select("qid", "node", (F.col("hi") - F.col("lo")).alias("m"))
     d = idx.d
     rate = in_box(idx.layout, boxes, d).groupBy("qid").agg(F.count("*").alias("a")).join(items.groupBy("qid").agg(F.sum("m").alias("b")), "qid").select("qid", (F.col("a") / F.col("b")).alias("rate"))
-    need = boxes.select("qid", "k").join(rate, "qid").withColumn("cand", F.ceil(F.col("k") * 1.5 / F.col("rate")) + 32)
-    js = need.withColumn("j", F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("cand") - 1)))
-    rows = alias.draw(js.select("qid", "k", "j"), alias.build_sql(items, "qid", "node", "m"), "qid", seed, ["qid", "j"], "frontier", mode).withColumnRenamed("item", "node")
-    order = Window.partitionBy("node").orderBy("qid", "j") if refill else Window.partitionBy("node", "qid").orderBy("j")
-    rows = written(rows.withColumn("use", (F.row_number().over(order) - 1).cast("bigint")), "uses")
-    rows = rows.withColumn("slot", F.col("use") if refill else F.col("use") % size)
+    table = written(alias.build_sql(items, "qid", "node", "m"), "frontier_alias")
     spans = idx.nodes.select("node", F.col("lo").alias("n_lo"), F.col("hi").alias("n_hi"))
-    rows = rows.join(spans, "node").withColumn("pos", F.col("n_lo") + below(F.col("n_hi") - F.col("n_lo"), seed, "node", "slot", purpose="buffer", mode=mode))
     own = boxes.select("qid", *(f"{m}{i}" for i in range(d) for m in ("lo", "hi")))
-    rows = points_of(idx, rows).join(F.broadcast(own), "qid").where(Box(d).holds())
+    keys = ["node"] if refill else ["node", "qid"]
+    order = Window.partitionBy(*keys).orderBy("qid", "j") if refill else Window.partitionBy(*keys).orderBy("j")
     rank = Window.partitionBy("qid").orderBy("j")
-    rows = rows.withColumn("draw", F.row_number().over(rank).cast("bigint") - 1).where("draw < k").withColumn("tries", F.col("j") - F.coalesce(F.lag("j").over(rank), F.lit(-1)))
-    return rows.select(*_columns(idx))
+    todo = boxes.select("qid", "k").join(rate, "qid").withColumns({"got": F.lit(0).cast("bigint"), "start": F.lit(0).cast("bigint"), "last": F.lit(-1).cast("bigint")})
+    done = spent = None
+    while True:
+        todo = written(todo.withColumn("cand", F.ceil((F.col("k") - F.col("got")) * 1.5 / F.col("rate")) + 32), "todo")
+        js = todo.withColumn("j", F.explode(F.sequence(F.col("start"), F.col("start") + F.col("cand") - 1)))
+        rows = alias.draw(js.select("qid", "k", "got", "last", "j"), table, "qid", seed, ["qid", "j"], "frontier", mode).withColumnRenamed("item", "node")
+        use = F.row_number().over(order) - 1
+        if spent is None:
+            rows = rows.withColumn("use", use.cast("bigint"))
+        else:
+            rows = rows.join(spent, keys, "left").withColumn("use", (use + F.coalesce("spent", F.lit(0))).cast("bigint")).drop("spent")
+        uses = written(rows, "uses")
+        rows = uses.withColumn("slot", F.col("use") if refill or spent is not None else F.col("use") % size)
+        rows = rows.join(spans, "node").withColumn("pos", F.col("n_lo") + below(F.col("n_hi") - F.col("n_lo"), seed, "node", "slot", purpose="buffer", mode=mode))
+        rows = points_of(idx, rows).join(F.broadcast(own), "qid").where(Box(d).holds())
+        rows = rows.withColumn("draw", F.col("got") + F.row_number().over(rank).cast("bigint") - 1).where("draw < k").withColumn("tries", F.col("j") - F.coalesce(F.lag("j").over(rank), F.col("last")))
+        found = written(rows.select(*_columns(idx), "j"), "accepted")
+        done = found.select(*_columns(idx)) if done is None else done.unionByName(found.select(*_columns(idx)))
+        more = found.groupBy("qid").agg(F.count("*").alias("more"), F.max("j").alias("newest"))
+        todo = todo.join(more, "qid", "left").withColumn("got", F.col("got") + F.coalesce("more", F.lit(0))).where("got < k")
+        todo = todo.select("qid", "k", "rate", "got", (F.col("start") + F.col("cand")).alias("start"), F.coalesce("newest", "last").alias("last"))
+        todo = written(todo, "todo")
+        if todo.isEmpty():
+            return done
+        now = uses.groupBy(*keys).agg((F.max("use") + 1).alias("spent"))
+        spent = written(now if spent is None else now.union(spent).groupBy(*keys).agg(F.max("spent").alias("spent")), "spent")
 
 
 def refills(idx: Index, boxes: DataFrame, size: int = BUFFER, **kw) -> DataFrame:

@@ -121,6 +121,16 @@ def test_fixed_buffers_repeat_and_refills_do_not(spark, points):
     assert same(False) == 60 and same(True) < 20
 
 
+@pytest.mark.parametrize("how", [{}, {"refill": False, "size": 2}, {"frontier_level": 1}])
+def test_buffers_fill_narrow_boxes(spark, how):
+    points = spark.createDataFrame([(i, i % 64, i // 64, 1) for i in range(4096)], SCHEMA)
+    idx = layouts.median(points, 2, 64)
+    b = boxes(spark, {q: ((q % 60, q % 60), (q // 4 % 60, q // 4 % 60)) for q in range(1, 161)}, 1)
+    rows = baselines.tree_buffer(idx, b, mode="fast", **how).collect()
+    assert sorted((r["qid"], r["draw"]) for r in rows) == [(q, 0) for q in range(1, 161)]
+    assert all((r["c0"], r["c1"]) == (r["qid"] % 60, r["qid"] // 4 % 60) and r["tries"] > 0 for r in rows)
+
+
 def test_lca_and_planner(spark, points, some_boxes):
     idx = layouts.median(points, 2, 16)
     assert {r["qid"]: r["level"] for r in lca(idx, some_boxes).collect()}[2] == 0
