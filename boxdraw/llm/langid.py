@@ -6,8 +6,9 @@ of expectation-maximisation over all segmentations of the words seen.  The likel
 sum over all its segmentations (forward algorithm), that of a text the product over its words; all
 languages are scored at once and the score is the winner's share of the likelihoods.
 
-Parameters: at most ``SAMPLE`` texts for each language, chosen by a hash of doc_id, are learnt from; at
-most ``LANGUAGES`` languages, the commonest.  Words longer than ``LONGEST`` points are scored in parts.
+Parameters: at most ``SAMPLE`` texts for each language, chosen by a hash of doc_id, are learnt from,
+and of these the ``TRAINED_WORDS`` commonest words.  All labelled languages are learnt, and scored ``COLUMNS``
+at a time.  Words longer than ``LONGEST`` points are scored in parts.
 A text that is null or holds no letter is ``und`` with score 0.  With nothing to learn from, all are ``und``.
 """
 
@@ -25,7 +26,7 @@ from .common import table
 
 VOCABULARY = "piece_bpe_32k.model"
 SAMPLE = 400
-LANGUAGES = 64
+COLUMNS = 64
 LONGEST = 48
 TRAINED_WORDS = 15_000
 FLOOR = 1e-9
@@ -153,7 +154,8 @@ class Model:
     def forward(self, words: list[str]) -> np.ndarray:
         """Log of the sum over all segmentations of each word, by language."""
         lattice = Lattice(self.trie, words)
-        last = lattice.ahead(self.probs[lattice.piece])[lattice.last]
+        blocks = range(0, max(len(self.languages), 1), COLUMNS)
+        last = np.hstack([lattice.ahead(self.probs[lattice.piece, lo : lo + COLUMNS])[lattice.last] for lo in blocks])
         return np.where(last > 0, np.log(np.maximum(last, 1e-300)), -700.0)
 
     def expected(self, words: list[str], times: list[int], language: int) -> np.ndarray:
@@ -193,7 +195,7 @@ class Model:
         for lo in range(0, len(texts), 64):
             good = [t if t and self.languages and any(map(str.isalpha, t)) else None for t in texts[lo : lo + 64]]
             split = [words_of(t) if t else [] for t in good]
-            if len(self.index) > CACHE:
+            if len(self.index) * max(len(self.languages), COLUMNS) > CACHE * COLUMNS:
                 self.index.clear()
             if new := list(set().union(*split).difference(self.index)):
                 self._learn(new)
@@ -244,7 +246,7 @@ def _smooth(counts: np.ndarray) -> np.ndarray:
 def sample(labelled: DataFrame, per_language: int = SAMPLE) -> list[tuple[str, str]]:
     """At most about per_language whole texts of each language, by a hash of doc_id."""
     labelled = labelled.where("lang is not null and text is not null")
-    counts = sorted(labelled.groupBy("lang").count().collect(), key=lambda r: (-r["count"], r["lang"]))[:LANGUAGES]
+    counts = sorted(labelled.groupBy("lang").count().collect(), key=lambda r: (-r["count"], r["lang"]))
     if not counts:
         return []
     share = F.create_map(*[x for r in counts for x in (F.lit(r["lang"]), F.lit(min(1.0, per_language / r["count"])))])

@@ -217,6 +217,14 @@ def test_pipeline_rejects_unlearnt_languages(spark):
     assert kept == {*range(120), 203, 204}
 
 
+def test_every_labelled_language_is_learnt(spark):
+    word = lambda k: chr(97 + k // 10) * 3 + chr(107 + k % 10) * 3
+    rows = [(i, " ".join([word(i % 70)] * 30), f"l{i % 70:02}", "s", 1) for i in range(139)]
+    model = langid.train(langid.sample(spark.createDataFrame(rows, DOCS)), _tokenizer_assets.path(langid.VOCABULARY))
+    assert len(model.languages) == 70
+    assert [x for x, _ in model.score([" ".join([word(k)] * 30) for k in range(70)])] == [f"l{k:02}" for k in range(70)]
+
+
 def test_forward_sums_all_segmentations():
     pieces = {"a": 0, "b": 1, "ab": 2, "ba": 3, "aba": 4}
     probs = np.array([[0.1, 0.3], [0.2, 0.1], [0.3, 0.2], [0.05, 0.3], [0.35, 0.1]])
