@@ -1,60 +1,107 @@
-"""Document fingerprints by winnowing, in DataFrame functions alone.
-
-A text is read as tokens: runs of up to ``PIECE`` code points without white space.  Every run of ``k``
-tokens is hashed; in every window of ``w`` consecutive hashes the smallest is kept, the rightmost
-among equals, with its position (number of its first token, from 0).  Two texts that share a run of
-``k + w - 1`` or more tokens therefore share a kept hash.  A text with fewer than ``k`` tokens has one
-hash, of all of them; with fewer than ``w`` hashes there is one window; a text that is null, empty or
-blank has no fingerprint.
-
-A kept hash is one BIGINT: 31 bits of hash above 31 bits of complemented position, so the smallest
-number is the smallest hash and, among ties, the rightmost.
+"""Document fingerprints by winnowing over code points, in DataFrame functions alone.
+
+Every run of ``k`` code points is hashed; in every window of ``w`` consecutive hashes the smallest is kept,
+the rightmost among equals, with its position (number of its first code point, from 0).  Two texts that
+share ``k + w - 1`` or more code points in a row therefore share a kept hash, wherever they stand.  A text
+with fewer than ``k`` code points has one hash, of all of them; with fewer than ``w`` hashes there is one
+window; a null or empty text has no fingerprint.
+
+The runs roll along the text in one pass of a pattern and each is hashed by itself: making each hash from
+the one before needs a running value, which Spark's array functions lack, and making it from those of its
+two halves costs more (README).  Inside a chunk of ``CHUNK`` code points a hash is one BIGINT, 47 bits above
+16 bits of complemented position, so the smallest number is the smallest hash and, among ties, the
+rightmost.  A long text goes chunk by chunk, each with as much of its neighbours as its windows reach into,
+so memory for hashes does not follow the length of a text.
 """
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .common import partitions, plain_text, table
 
-K = 4
-W = 8
-PIECE = 20
-_LOW = (1 << 31) - 1
+K = 16
+W = 16
+CHUNK = 1 << 15
+_LOW = (1 << 16) - 1
+_HIGH = ((1 << 63) - 1) & ~_LOW
 _MAX = (1 << 63) - 1
 
 
-def with_winnow(df: DataFrame, text: str, out: str, k: int = K, w: int = W) -> DataFrame:
-    """Adds the kept hashes of a text column, in order of position, as ARRAY<BIGINT>.
+def _bound(value: Column, use: Callable[[Column], Column]) -> Column:
+    """use(value), with value computed once."""
+    return F.element_at(F.transform(F.array(value), use), 1)
+
+
+def _least(values: Column, w: int) -> Column:
+    """The least of each w neighbours, by doubling."""
+
+    def beside(step: int) -> Callable[[Column], Column]:
+        return lambda v: F.zip_with(v, F.slice(v, F.lit(step + 1), F.size(v)), lambda a, b: F.least(a, b))
 
-    Each step is a column of its own, so Spark holds one flat array at a time for a step.
-    """
-    tokens, hashes = f"_{out}_tokens", f"_{out}_hashes"
-    grams = F.greatest(F.size(tokens) - (k - 1), F.lit(1))
-    number = F.sequence(F.lit(1), grams)
-    df = df.withColumn(tokens, F.regexp_extract_all(text, F.lit(rf"\S{{1,{PIECE}}}"), 0))
-    df = df.withColumn(hashes, F.transform(number, lambda i: F.shiftleft(F.xxhash64(F.slice(tokens, i, k)).bitwiseAND(F.lit(_LOW)), 32).bitwiseOR((F.lit(_LOW + 1) - i).cast("bigint"))))
     span = 1
-    while span < w:  # element j becomes the least of the elements from j on, as many as span says
+    while span < w:
         step = min(span, w - span)
-        df = df.withColumn(hashes, F.zip_with(hashes, F.slice(hashes, F.lit(step + 1), F.size(hashes)), lambda a, b: F.least(a, b)))
+        values = _bound(values, beside(step))
         span += step
-    kept = F.array_distinct(F.slice(hashes, F.lit(1), F.greatest(grams - (w - 1), F.lit(1))))
-    return df.withColumn(out, F.when(F.size(tokens) == 0, F.array().cast("array<bigint>")).otherwise(kept)).drop(tokens, hashes)
+    # the last windows are not whole
+    return _bound(values, lambda v: F.slice(v, F.lit(1), F.size(v) - (w - 1)))
+
 
+def _kept(piece: Column, k: int, w: int) -> Column:
+    """Kept numbers of one piece of text, in order of position."""
+    every = F.regexp_extract_all(piece, F.lit(rf"(?s)(?=(.{{{k}}}))."), 1)
+    number = lambda gram, i: F.xxhash64(gram).bitwiseAND(F.lit(_HIGH)).bitwiseOR((F.lit(_LOW) - i).cast("bigint"))
+    grams = F.transform(F.when(F.char_length(piece) < k, F.array(piece)).otherwise(every), number)
+    return F.array_distinct(_bound(grams, lambda g: F.when(F.size(g) <= w, F.array(F.array_min(g))).otherwise(_least(g, w))))
 
-def position(kept: Column) -> Column:
-    return F.lit(_LOW) - kept.bitwiseAND(F.lit(_LOW))
 
+def _placed(kept: Column, base: Column, first: Column | int = 0, last: int = _LOW) -> Column:
+    """Kept numbers with local positions first to last, as structs (hash, pos) from base on."""
+    at = lambda x: F.lit(_LOW) - x.bitwiseAND(F.lit(_LOW))
+    some = F.filter(kept, lambda x: (at(x) >= first) & (at(x) <= last))
+    return F.transform(some, lambda x: F.struct(F.shiftright(x, 16).alias("hash"), (at(x) + base).alias("pos")))
 
-def hash_of(kept: Column) -> Column:
-    return F.shiftright(kept, 32)
+
+def winnow(text: Column, k: int = K, w: int = W) -> Column:
+    """The kept hashes of a text that is not null, in order of position, as ARRAY<STRUCT<hash BIGINT, pos BIGINT>>."""
+    before, after = w - 1, k + w - 2
+
+    def one(chunks: Column) -> Column:
+        def kept(c: Column, i: Column) -> Column:
+            left = F.when(i > 0, F.right(F.element_at(chunks, F.greatest(i, F.lit(1))), F.lit(before))).otherwise("")
+            right = F.coalesce(F.substring(F.get(chunks, i + 1), 1, after), F.lit(""))
+            skip = F.when(i > 0, F.lit(before)).otherwise(0)
+            base = i.cast("bigint") * CHUNK - skip
+            return _bound(skip, lambda s: _placed(_bound(F.concat(left, c, right), lambda p: _kept(p, k, w)), base, s, s + (CHUNK - 1)))
+
+        return F.flatten(F.transform(chunks, kept))
+
+    short = _placed(_bound(text, lambda t: _kept(t, k, w)), F.lit(0).cast("bigint"))
+    nothing = F.array().cast("array<struct<hash:bigint,pos:bigint>>")
+    long = _bound(F.regexp_extract_all(text, F.lit(rf"(?s).{{1,{CHUNK}}}"), 0), one)
+    return F.when(text == "", nothing).when(F.char_length(text) <= CHUNK, short).otherwise(long)
+
+
+def winnow_spliced(kept: Column, text: Column, cut: Column, tail: Column, k: int = K, w: int = W) -> Column:
+    """Kept hashes of the first cut code points of text followed by tail, from the kept hashes of text.
+
+    Windows that end before the cut are those of text; only what may differ is hashed again.
+    """
+    same = cut - (k + w - 2)  # the number of first positions that only windows before the cut choose
+    begin = same - (w - 1)
+    again = winnow(F.concat(F.substring(text, begin + 1, cut - begin), tail), k, w)
+    rest = F.transform(F.filter(again, lambda x: x["pos"] >= w - 1), lambda x: F.struct(x["hash"].alias("hash"), (x["pos"] + begin).alias("pos")))
+    both = F.concat(F.filter(kept, lambda x: x["pos"] < same), rest)
+    return F.when(begin > 0, both).otherwise(winnow(F.concat(F.substring(text, F.lit(1), cut), tail), k, w))
 
 
 def as_string(kept: Column) -> Column:
     """hash@position, in order of position, joined by commas."""
-    return F.array_join(F.transform(kept, lambda x: F.concat(F.lower(F.hex(hash_of(x))), F.lit("@"), position(x).cast("string"))), ",")
+    return F.array_join(F.transform(kept, lambda x: F.concat(F.lower(F.hex(x["hash"])), F.lit("@"), x["pos"].cast("string"))), ",")
 
 
 def likeness(a: Column, b: Column) -> Column:
@@ -65,9 +112,9 @@ def likeness(a: Column, b: Column) -> Column:
 
 
 def fingerprints(docs: DataFrame, k: int = K, w: int = W) -> DataFrame:
-    """Adds n_chars and kept (ARRAY<BIGINT>) to (doc_id, text); null text counts as empty."""
+    """(doc_id, text, n_chars, kept) from (doc_id, text); null text counts as empty."""
     rows = docs.select("doc_id", plain_text().alias("text")).withColumn("n_chars", F.char_length("text").cast("bigint"))
-    return with_winnow(rows, "text", "kept", k, w)
+    return rows.withColumn("kept", winnow(F.col("text"), k, w))
 
 
 def _cuts(ids: DataFrame, buckets: int) -> list[int]:
@@ -77,12 +124,13 @@ def _cuts(ids: DataFrame, buckets: int) -> list[int]:
     return sorted(set(found or []))
 
 
-def with_next(df: DataFrame, order: str, carry: list[str], tie: list[Column]) -> DataFrame:
-    """Adds struct ``next`` with the carried columns of the following row by ``order``; the last gets the first.
+def with_next(df: DataFrame, order: str, carry: list[str], tie: list[str], prepare: Callable[[DataFrame], DataFrame] = lambda x: x) -> DataFrame:
+    """Adds struct ``_next`` with the carried columns of the following row by ``order``; the last gets the first.
 
     Rows are dealt by ranges of the order column into buckets of about equal size; the first row of
     each bucket also goes, as a guard, to the end of the bucket before it.  So one shuffle is enough
-    and no task sees more than a bucket.  Null comes last; equal keys follow ``tie``.
+    and no task sees more than a bucket.  Null comes last; equal keys follow ``tie``.  prepare adds columns
+    to the rows after the shuffle, so that they need not travel.  Rows of equal keys share a bucket.
     """
     spark = df.sparkSession
     key = F.coalesce(F.col(order).cast("bigint"), F.lit(_MAX))
@@ -101,27 +149,33 @@ def with_next(df: DataFrame, order: str, carry: list[str], tie: list[Column]) ->
 
     firsts = dict(ids.groupBy(bucket(F.col("key")).alias("b")).agg(F.min("key")).collect())
     if not firsts:
-        return df.withColumn("next", F.struct(*carry))
+        return prepare(df).withColumn("_next", F.struct(*carry))
     held = sorted(firsts)
     before = {b: held[i - 1] for i, b in enumerate(held)}
     first_of = F.lit([firsts.get(b, _MAX) for b in range(room + 1)]).cast("array<bigint>")
     last_of = F.lit([before.get(b, 0) for b in range(room + 1)])
-    dealt = df.withColumns({"_key": key, "_b": bucket(key)}).withColumn("_at", F.explode(F.when(F.col("_key") == F.element_at(first_of, F.col("_b") + 1), F.array(F.struct(F.col("_b").alias("b"), F.lit(0).alias("guard")), F.struct(F.element_at(last_of, F.col("_b") + 1).alias("b"), F.lit(1).alias("guard")))).otherwise(F.array(F.struct(F.col("_b").alias("b"), F.lit(0).alias("guard"))))))
-    follows = Window.partitionBy("_at.b").orderBy("_at.guard", "_key", *tie)
-    return dealt.withColumn("next", F.struct(*(F.lead(c).over(follows).alias(c) for c in carry))).where("_at.guard = 0").drop("_key", "_b", "_at")
+    at = lambda b, guard: F.struct(b.cast("int").alias("b"), F.lit(guard).alias("guard"))
+    first = F.col("_key") == F.element_at(first_of, F.col("_b") + 1)
+    places = F.when(first, F.array(at(F.col("_b"), 0), at(F.element_at(last_of, F.col("_b") + 1), 1))).otherwise(F.array(at(F.col("_b"), 0)))
+    dealt = df.withColumns({"_key": key, "_b": bucket(key)}).withColumn("_at", F.explode(places)).withColumns({"_b": F.col("_at.b"), "_guard": F.col("_at.guard")}).drop("_at")
+    rows = prepare(dealt.repartition("_b").sortWithinPartitions("_b", "_guard", "_key", *tie))
+    follows = Window.partitionBy("_b").orderBy("_guard", "_key", *tie)
+    return rows.withColumn("_next", F.struct(*(F.lead(c).over(follows).alias(c) for c in carry))).where("_guard = 0").drop("_key", "_b", "_guard")
 
 
 def op1_winnow(spark: SparkSession, sf_dir: str, k: int = K, w: int = W) -> DataFrame:
     """Fingerprints of all documents, and their likeness to an edited text and to the next document."""
-    docs = fingerprints(table(spark, sf_dir, "documents"), k, w)
-    df = with_next(docs, "doc_id", ["text", "kept"], [F.xxhash64("text"), F.col("text")])
-    n, tail = F.col("n_chars").cast("int"), F.floor(F.col("n_chars") / 4).cast("int")
-    df = df.withColumn("edited", F.concat(F.substring("text", F.lit(1), n - tail), F.substring(F.col("next.text"), F.lit(1), tail)))
-    df = with_winnow(df, "edited", "edited_kept", k, w)
-    hashes = {c: F.array_distinct(F.transform(c, hash_of)) for c in ("kept", "edited_kept", "next.kept")}
-    df = df.withColumns({"h": hashes["kept"], "eh": hashes["edited_kept"], "nh": hashes["next.kept"]})
+    hashes = lambda c: F.array_distinct(F.transform(c, lambda x: x["hash"]))
+    docs = table(spark, sf_dir, "documents").select("doc_id", plain_text().alias("text"))
+    docs = docs.withColumn("_same", F.xxhash64("text"))
+    df = with_next(docs, "doc_id", ["text", "hashes"], ["_same", "text"], lambda x: x.withColumn("kept", winnow(F.col("text"), k, w)).withColumn("hashes", hashes("kept")))
+    df = df.withColumn("n_chars", F.char_length("text"))
+    tail = F.floor(F.col("n_chars") / 4).cast("int")
+    df = df.withColumns({"cut": F.col("n_chars") - tail, "tail": F.substring(F.col("_next.text"), F.lit(1), tail)})
+    df = df.withColumn("edited_kept", winnow_spliced(F.col("kept"), F.col("text"), F.col("cut"), F.col("tail"), k, w))
+    edited = F.concat(F.substring("text", F.lit(1), F.col("cut")), F.col("tail"))
     return df.select(
-        "doc_id", "n_chars", F.sha2(F.encode("edited", "UTF-8"), 256).alias("edited_sha256"),
+        "doc_id", F.col("n_chars").cast("bigint").alias("n_chars"), F.sha2(F.encode(edited, "UTF-8"), 256).alias("edited_sha256"),
         as_string(F.col("kept")).alias("fingerprint"), as_string(F.col("edited_kept")).alias("edited_fingerprint"),
-        likeness(F.col("h"), F.col("eh")).alias("near_edited"), likeness(F.col("h"), F.col("nh")).alias("near_next"),
+        likeness(F.col("hashes"), hashes("edited_kept")).alias("near_edited"), likeness(F.col("hashes"), F.col("_next.hashes")).alias("near_next"),
     )

@@ -39,17 +39,9 @@ def write(spark, tmp_path, **tables):
 def brute_winnow(text, k=fingerprints.K, w=fingerprints.W):
     import xxhash
 
-    tokens = re.findall(r"\S{1,20}", text)
-    if not tokens:
-        return []
-    hashes = []
-    for i in range(max(len(tokens) - k + 1, 1)):
-        h = 42
-        for t in tokens[i : i + k]:
-            h = xxhash.xxh64_intdigest(t.encode(), seed=h)
-        hashes.append(h & (2**31 - 1))
+    hashes = [(xxhash.xxh64_intdigest(text[i : i + k].encode(), seed=42) & (2**63 - 1)) >> 16 for i in range(max(len(text) - k + 1, 1))] if text else []
     kept = []
-    for j in range(max(len(hashes) - w + 1, 1)):
+    for j in range(max(len(hashes) - w + 1, 1) if hashes else 0):
         window = hashes[j : j + w]
         at = j + max(i for i, h in enumerate(window) if h == min(window))
         if at not in kept:
@@ -57,12 +49,28 @@ def brute_winnow(text, k=fingerprints.K, w=fingerprints.W):
     return [(hashes[i], i) for i in kept]
 
 
-def test_winnow_equals_brute_force(spark):
-    texts = [prose(1), prose(2, 3), "a a a a a a a a a a a a a a a a a a", "", "one", None]
+@pytest.mark.parametrize("chunk", [64, fingerprints.CHUNK])
+def test_winnow_equals_brute_force(spark, monkeypatch, chunk):
+    monkeypatch.setattr(fingerprints, "CHUNK", chunk)
+    rng = random.Random(1)
+    texts = ["".join(rng.choice("ab é中\U0001f600") for _ in range(n)) for n in (0, 1, 15, 16, 17, 30, 31, 32, 63, 64, 65, 79, 80, 95, 128, 129, 300)]
+    texts += [prose(1), "a" * 200, "abab" * 60, None]
     rows = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
     got = {r["doc_id"]: r["f"] for r in fingerprints.fingerprints(rows).select("doc_id", fingerprints.as_string(F.col("kept")).alias("f")).collect()}
     for i, t in enumerate(texts):
         assert got[i] == ",".join(f"{h:x}@{p}" for h, p in brute_winnow(t or ""))
+    rows = [(t or "", c, u) for i, t in enumerate(texts) for c in {len(t or "") // 2, len(t or "") - len(t or "") // 4} for u in ("", (texts[i * 7 % 20] or "")[:40])]
+    spliced = spark.createDataFrame(rows, "text string, cut int, tail string").withColumn("kept", fingerprints.winnow(F.col("text")))
+    for r in spliced.withColumn("e", fingerprints.winnow_spliced(F.col("kept"), F.col("text"), F.col("cut"), F.col("tail"))).collect():
+        assert [(x["hash"], x["pos"]) for x in r["e"]] == brute_winnow(r["text"][: r["cut"]] + r["tail"])
+
+
+def test_winnow_finds_shared_runs_anywhere(spark):
+    run = prose(4, 10)[: fingerprints.K + fingerprints.W - 1].replace(" ", "")
+    run += "中" * (fingerprints.K + fingerprints.W - 1 - len(run))
+    rows = spark.createDataFrame([(i, "文" * (i * 3 + i % 2) + run + "字" * i) for i in range(20)], "doc_id bigint, text string")
+    sets = [{x["hash"] for x in r["kept"]} for r in fingerprints.fingerprints(rows).collect()]
+    assert all(a & b for a in sets for b in sets)
 
 
 def test_op1_edits_and_neighbours(spark, tmp_path):
