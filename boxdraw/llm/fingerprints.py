@@ -59,11 +59,13 @@ def _kept(piece: Column, k: int, w: int) -> Column:
     return F.array_distinct(_bound(grams, lambda g: F.when(F.size(g) <= w, F.array(F.array_min(g))).otherwise(_least(g, w))))
 
 
-def _placed(kept: Column, base: Column, first: Column | int = 0, last: int = _LOW) -> Column:
-    """Kept numbers with local positions first to last, as structs (hash, pos) from base on."""
-    at = lambda x: F.lit(_LOW) - x.bitwiseAND(F.lit(_LOW))
-    some = F.filter(kept, lambda x: (at(x) >= first) & (at(x) <= last))
-    return F.transform(some, lambda x: F.struct(F.shiftright(x, 16).alias("hash"), (at(x) + base).alias("pos")))
+def _at(kept: Column) -> Column:
+    return F.lit(_LOW) - kept.bitwiseAND(F.lit(_LOW))
+
+
+def _placed(kept: Column, base: Column) -> Column:
+    """Kept numbers as structs (hash, pos), positions counted on from base."""
+    return F.transform(kept, lambda x: F.struct(F.shiftright(x, 16).alias("hash"), (_at(x) + base).alias("pos")))
 
 
 def winnow(text: Column, k: int = K, w: int = W) -> Column:
@@ -75,8 +77,9 @@ def winnow(text: Column, k: int = K, w: int = W) -> Column:
             left = F.when(i > 0, F.right(F.element_at(chunks, F.greatest(i, F.lit(1))), F.lit(before))).otherwise("")
             right = F.coalesce(F.substring(F.get(chunks, i + 1), 1, after), F.lit(""))
             skip = F.when(i > 0, F.lit(before)).otherwise(0)
-            base = i.cast("bigint") * CHUNK - skip
-            return _bound(skip, lambda s: _placed(_bound(F.concat(left, c, right), lambda p: _kept(p, k, w)), base, s, s + (CHUNK - 1)))
+            found = _bound(F.concat(left, c, right), lambda p: _kept(p, k, w))
+            own = _bound(skip, lambda s: F.filter(found, lambda x: _at(x).between(s, s + (CHUNK - 1))))
+            return _placed(own, i.cast("bigint") * CHUNK - skip)
 
         return F.flatten(F.transform(chunks, kept))
 
@@ -100,8 +103,8 @@ def winnow_spliced(kept: Column, text: Column, cut: Column, tail: Column, k: int
 
 
 def as_string(kept: Column) -> Column:
-    """hash@position, in order of position, joined by commas."""
-    return F.array_join(F.transform(kept, lambda x: F.concat(F.lower(F.hex(x["hash"])), F.lit("@"), x["pos"].cast("string"))), ",")
+    """hash@position, hashes in hexadecimal, in order of position, joined by commas."""
+    return F.array_join(F.transform(kept, lambda x: F.concat(F.hex(x["hash"]), F.lit("@"), x["pos"].cast("string"))), ",")
 
 
 def likeness(a: Column, b: Column) -> Column:

@@ -58,7 +58,7 @@ def test_winnow_equals_brute_force(spark, monkeypatch, chunk):
     rows = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
     got = {r["doc_id"]: r["f"] for r in fingerprints.fingerprints(rows).select("doc_id", fingerprints.as_string(F.col("kept")).alias("f")).collect()}
     for i, t in enumerate(texts):
-        assert got[i] == ",".join(f"{h:x}@{p}" for h, p in brute_winnow(t or ""))
+        assert got[i] == ",".join(f"{h:X}@{p}" for h, p in brute_winnow(t or ""))
     rows = [(t or "", c, u) for i, t in enumerate(texts) for c in {len(t or "") // 2, len(t or "") - len(t or "") // 4} for u in ("", (texts[i * 7 % 20] or "")[:40])]
     spliced = spark.createDataFrame(rows, "text string, cut int, tail string").withColumn("kept", fingerprints.winnow(F.col("text")))
     for r in spliced.withColumn("e", fingerprints.winnow_spliced(F.col("kept"), F.col("text"), F.col("cut"), F.col("tail"))).collect():
