@@ -6,10 +6,14 @@ of expectation-maximisation over all segmentations of the words seen.  The likel
 sum over all its segmentations (forward algorithm), that of a text the product over its words; all
 languages are scored at once and the score is the winner's share of the likelihoods.
 
-Parameters: at most ``SAMPLE`` texts for each language, chosen by a hash of doc_id, are learnt from,
-and of these the ``TRAINED_WORDS`` commonest words.  All labelled languages are learnt, and scored ``COLUMNS``
-at a time.  Words longer than ``LONGEST`` points are scored in parts.
+Parameters of fitting: at most ``SAMPLE`` different texts for each language, those with the smallest hash of
+doc_id and text, are learnt from, and of their words of up to ``LONGEST`` points the ``TRAINED_WORDS`` commonest;
+words are counted in the tasks, so the driver gets these words alone.  All labelled languages are learnt, and
+scored ``COLUMNS`` at a time.  In scoring, all words count; those of more than ``LONGEST`` points go in parts.
+
 A text that is null or holds no letter is ``und`` with score 0.  With nothing to learn from, all are ``und``.
+Rows with a null or repeated doc_id are predicted like any other.  ``predict`` replaces columns named lang_pred
+or score.
 """
 
 from __future__ import annotations
@@ -19,10 +23,10 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import table, written
 
 VOCABULARY = "piece_bpe_32k.model"
 SAMPLE = 400
@@ -151,6 +155,10 @@ class Model:
         self.table = np.zeros((1024, len(languages)))
         self.points = np.zeros(1024)
 
+    def parts(self) -> tuple[dict[str, int], list[str], np.ndarray]:
+        """What makes the same model in a task."""
+        return self.pieces, self.languages, self.probs[:-1]
+
     def forward(self, words: list[str]) -> np.ndarray:
         """Log of the sum over all segmentations of each word, by language."""
         lattice = Lattice(self.trie, words)
@@ -212,28 +220,23 @@ class Model:
         return out
 
 
-def train(rows: list[tuple[str, str]], path: str) -> Model:
-    """A model from (lang, text) rows."""
+def train(words: dict[str, dict[str, int]], path: str) -> Model:
+    """A model from the words of each language with their counts."""
     import sentencepiece
 
-    pieces = pieces_of(path)
-    languages = sorted({lang for lang, _ in rows})
-    words = {lang: Counter() for lang in languages}
-    for lang, text in rows:
-        words[lang].update(w for w in words_of(text) if len(w) <= LONGEST)
+    pieces, languages = pieces_of(path), sorted(words)
     sp = sentencepiece.SentencePieceProcessor(model_file=path)
     counts = np.zeros((len(pieces), len(languages)))
     for k, lang in enumerate(languages):
-        for w, n in words[lang].most_common(TRAINED_WORDS):
+        for w, n in words[lang].items():
             for p in sp.encode(w, out_type=str):
                 if (i := pieces.get(p)) is not None:
                     counts[i, k] += n
-    probs = _smooth(counts)
+    model = Model(pieces, languages, _smooth(counts))
     again = np.zeros_like(counts)
-    model = Model(pieces, languages, probs)
     for k, lang in enumerate(languages):
-        if known := words[lang].most_common(TRAINED_WORDS):
-            again[:, k] = model.expected(["▁" + w for w, _ in known], [n for _, n in known], k)
+        if words[lang]:
+            again[:, k] = model.expected(["▁" + w for w in words[lang]], list(words[lang].values()), k)
     return Model(pieces, languages, _smooth(again))
 
 
@@ -243,59 +246,97 @@ def _smooth(counts: np.ndarray) -> np.ndarray:
     return (counts + 2000 * prior) / (counts.sum(axis=0) + 2000)
 
 
-def sample(labelled: DataFrame, per_language: int = SAMPLE) -> list[tuple[str, str]]:
-    """At most about per_language whole texts of each language, by a hash of doc_id."""
-    labelled = labelled.where("lang is not null and text is not null")
-    counts = sorted(labelled.groupBy("lang").count().collect(), key=lambda r: (-r["count"], r["lang"]))
-    if not counts:
-        return []
-    share = F.create_map(*[x for r in counts for x in (F.lit(r["lang"]), F.lit(min(1.0, per_language / r["count"])))])
-    drawn = F.pmod(F.xxhash64(F.col("doc_id"), F.lit("sample")), F.lit(1 << 30)) < F.element_at(share, F.col("lang")) * (1 << 30)
-    rows = labelled.where(drawn).select("lang", "text")
-    few = rows.groupBy("lang").count().collect()
-    if missing := {r["lang"] for r in counts} - {r["lang"] for r in few}:
-        rows = rows.unionByName(labelled.where(F.col("lang").isin(*missing)).dropDuplicates(["lang"]).select("lang", "text"))
-    return sorted((r["lang"], r["text"]) for r in rows.collect())
+def sample(labelled: DataFrame, per_language: int = SAMPLE) -> DataFrame:
+    """(lang, text): at most per_language different whole texts of each language, by a hash of doc_id and text."""
+    rows = labelled.where("lang is not null and text is not null").select("lang", F.xxhash64("doc_id", "text").alias("h"), "text")
+    keys = rows.select("lang", "h").dropDuplicates()
+    least = keys.withColumn("i", F.row_number().over(Window.partitionBy("lang").orderBy("h"))).where(F.col("i") <= per_language)
+    bound = written(least.groupBy("lang").agg(F.max("h").alias("most")), "bounds")
+    return written(rows.join(F.broadcast(bound), "lang").where("h <= most").dropDuplicates(["lang", "h"]).select("lang", "text"), "sample")
+
+
+def words_by_language(texts: DataFrame, most: int = TRAINED_WORDS) -> dict[str, dict[str, int]]:
+    """The commonest words of (lang, text) rows with their counts; languages without words are in it too."""
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            seen: dict[str, Counter] = {}
+            for lang, text in zip(*(c.to_pylist() for c in batch.columns)):
+                seen.setdefault(lang, Counter()).update(w for w in words_of(text) if len(w) <= LONGEST)
+            rows = [(lang, w, n) for lang, c in seen.items() for w, n in [*c.items(), (None, 0)]]
+            yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(zip(*rows), (pa.string(), pa.string(), pa.int64()))], ["lang", "word", "n"])
 
+    counts = texts.select("lang", "text").mapInArrow(count, "lang string, word string, n bigint").groupBy("lang", "word").agg(F.sum("n").alias("n"))
+    first = Window.partitionBy("lang").orderBy(F.col("word").isNotNull(), F.desc("n"), "word")
+    out: dict[str, dict[str, int]] = {}
+    for lang, word, n in counts.withColumn("i", F.row_number().over(first)).where(F.col("i") <= most + 1).drop("i").orderBy("lang", F.desc("n"), "word").collect():
+        out.setdefault(lang, {})
+        if word is not None:
+            out[lang][word] = n
+    return out
 
-def reach(model: Model, held_out: list[tuple[str, str]]) -> tuple[float, float]:
-    """(what 95 of 100 held-out texts reach by the median word, spread of a word), in log-likelihood a code point."""
-    words = [x for _, _, x in model.fits([t for _, t in held_out]) if len(x)]
-    if not words:
-        return -np.inf, 0.0
-    every = np.concatenate(words)
-    return float(np.quantile([np.median(x) for x in words], 0.05)), float(every.std())
+
+def learnt(labelled: DataFrame, path: str) -> Model:
+    """The model of (doc_id, lang, text) rows; rows without lang or text teach nothing."""
+    return train(words_by_language(sample(labelled)), path)
+
+
+def _batches(texts: pa.Array, rows: int = 256) -> Iterator[list[str | None]]:
+    for lo in range(0, len(texts), rows):
+        yield texts.slice(lo, rows).to_pylist()
+
+
+def reach(model: Model, held_out: DataFrame) -> tuple[float, float]:
+    """(what 95 of 100 held-out (lang, text) rows reach by the median word, spread of a word), in log-likelihood a code point."""
+    shared = held_out.sparkSession.sparkContext.broadcast(model.parts())
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own = Model(*shared.value)
+        for batch in batches:
+            found = [x for texts in _batches(batch.column(0)) for _, _, x in own.fits(texts) if len(x)]
+            rows = [(float(np.median(x)), float(x.sum()), float((x * x).sum()), len(x)) for x in found]
+            yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate((pa.float64(), pa.float64(), pa.float64(), pa.int64()))], ["m", "s", "q", "n"])
+
+    rows = held_out.select("text").mapInArrow(run, "m double, s double, q double, n bigint")
+    least, s, q, n = rows.agg(F.percentile("m", 0.05), F.sum("s"), F.sum("q"), F.sum("n")).first()
+    return (-np.inf, 0.0) if not n else (least, max(q / n - (s / n) ** 2, 0.0) ** 0.5)
 
 
 def understood(docs: DataFrame, model: Model, bounds: tuple[float, float], margin: float) -> DataFrame:
     """The rows of docs whose text is in a learnt language: the median word comes within margin of bounds.
 
-    The median of few words strays further, so short texts have three deviations of it besides.
+    The median of few words strays further, so short texts have three deviations of it besides.  Only the
+    texts go through Python.
     """
-    shared = docs.sparkSession.sparkContext.broadcast((model.pieces, model.languages, model.probs[:-1]))
+    shared = docs.sparkSession.sparkContext.broadcast(model.parts())
     least, spread = bounds
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def good(lang: str, x: np.ndarray) -> bool:
+        return lang != UNKNOWN and len(x) > 0 and bool(np.median(x) >= least - margin - 3 * spread / len(x) ** 0.5)
+
+    @F.arrow_udf("boolean")
+    def known(columns: Iterator[pa.Array]) -> Iterator[pa.Array]:
         own = Model(*shared.value)
-        for batch in batches:
-            found = own.fits(batch.column(batch.schema.get_field_index("text")).to_pylist())
-            yield batch.filter(pa.array([lang != UNKNOWN and len(x) > 0 and bool(np.median(x) >= least - margin - 3 * spread / len(x) ** 0.5) for lang, _, x in found], pa.bool_()))
+        for texts in columns:
+            yield pa.array([good(lang, x) for some in _batches(texts) for lang, _, x in own.fits(some)], pa.bool_())
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.where(known("text"))
 
 
 def predict(docs: DataFrame, model: Model) -> DataFrame:
-    """Adds lang_pred and score to all columns of docs; only the text is looked at."""
-    schema = docs.select("*", F.lit("").alias("lang_pred"), F.lit(0.0).alias("score")).schema
-    shared = docs.sparkSession.sparkContext.broadcast((model.pieces, model.languages, model.probs[:-1]))
+    """docs with lang_pred and score; only the text is looked at."""
+    shared = docs.sparkSession.sparkContext.broadcast(model.parts())
+    kind = pa.struct([("lang", pa.string()), ("score", pa.float64())])
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    @F.arrow_udf("lang string, score double")
+    def scored(columns: Iterator[pa.Array]) -> Iterator[pa.Array]:
         own = Model(*shared.value)
-        for batch in batches:
-            found = own.score(batch.column(batch.schema.get_field_index("text")).to_pylist())
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array([x for x, _ in found], pa.string()), pa.array([y for _, y in found], pa.float64())], [*batch.schema.names, "lang_pred", "score"])
+        for texts in columns:
+            found = [x for some in _batches(texts) for x in own.score(some)]
+            yield pa.StructArray.from_arrays([pa.array([x for x, _ in found], pa.string()), pa.array([y for _, y in found], pa.float64())], fields=list(kind))
 
-    return docs.mapInArrow(run, schema)
+    found = docs.withColumn("_found", scored("text"))
+    return found.withColumns({"lang_pred": F.col("_found.lang"), "score": F.col("_found.score")}).drop("_found")
 
 
 def part() -> Column:
@@ -307,6 +348,6 @@ def op7_langid(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Languages of all documents, learnt from three quarters of the labels."""
     from boxdraw import _tokenizer_assets
 
-    docs = table(spark, sf_dir, "documents")
-    model = train(sample(docs.where(part() != 2).select("doc_id", "lang", "text")), _tokenizer_assets.path(VOCABULARY))
-    return predict(docs.select("doc_id", "text"), model).select("doc_id", (part() == 2).alias("held_out"), "lang_pred", "score")
+    docs = table(spark, sf_dir, "documents").select("doc_id", "lang", "text")
+    model = learnt(docs.where(part() != 2), _tokenizer_assets.path(VOCABULARY))
+    return predict(docs.select("doc_id", "text"), model).select("doc_id", F.coalesce(part() == 2, F.lit(False)).alias("held_out"), "lang_pred", "score")

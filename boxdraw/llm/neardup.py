@@ -23,6 +23,9 @@ from .common import written
 
 N_WORDS = 5
 BLOOM_BITS_MOST = 1 << 27
+#: Keys that a join of a hot key broadcasts, at most, and the fewest rows of such a key.
+HUBS = 10_000
+HUB_FROM = 512
 
 
 def mix(x: np.ndarray) -> np.ndarray:
@@ -40,6 +43,9 @@ _ODD = mix(np.arange(1, 33, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) |
 _SPACE = np.isin(np.arange(256), (0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D))
 _BYTE = mix(np.arange(1, 257, dtype=np.uint64) * np.uint64(0xD1B54A32D192ED03))
 _BASE = 0x9E3779B97F4A7C15 | 3
+_BLANKS = b" \t\n\x0b\x0c\r"
+#: Bytes that are looked at together; a single word of more is taken whole.
+PART = 1 << 19
 
 
 class Shingler:
@@ -54,16 +60,34 @@ class Shingler:
 
     def words(self, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
         """(hashes of all words, A-Z lower-cased, one text after another; number of words of each text)."""
-        data = np.frombuffer(b" ".join([b"", *texts, b""]).lower(), np.uint8)
+        data = b" ".join([b"", *texts, b""]).lower()
+        hashes, starts, lo = [], [], 0
+        while lo < len(data) - 1:  # parts end where a word does, so what is held beside the bytes has a bound
+            hi = min(len(data), lo + PART)
+            while hi < len(data) and data[hi - 1] not in _BLANKS:
+                hi = min(len(data), hi + PART // 16)
+                cut = max(data.rfind(c, lo + 1, hi) for c in _BLANKS)
+                if cut > lo:
+                    hi = cut + 1
+            h, first = self._words(np.frombuffer(data, np.uint8, hi - lo, lo))
+            hashes.append(h)
+            starts.append(first + lo)
+            lo = hi - 1  # a blank, or the end
+        first = np.concatenate(starts) if starts else np.zeros(0, np.int64)
+        bounds = np.cumsum([1] + [len(t) + 1 for t in texts])
+        return np.concatenate(hashes) if hashes else np.zeros(0, np.uint64), np.diff(np.searchsorted(first, bounds)).astype(np.int64)
+
+    def _words(self, data: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(hashes, places) of the words of bytes that begin and end with a blank."""
         if len(data) > len(self.powers):
             self.powers, self.inverse = (np.cumprod(np.concatenate((np.ones(1, np.uint64), np.full(len(data), x & (1 << 64) - 1, np.uint64)))) for x in (_BASE, pow(_BASE, -1, 1 << 64)))
         space = _SPACE[data]
         edges = np.flatnonzero(space[1:] != space[:-1]) + 1
         first, last = edges[::2], edges[1::2]
-        sums = np.cumsum(_BYTE[data] * self.powers[: len(data)])
-        hashes = mix((sums[last - 1] - sums[first - 1]) * self.inverse[first] ^ mix((last - first).astype(np.uint64)))
-        bounds = np.cumsum([1] + [len(t) + 1 for t in texts])
-        return hashes, np.diff(np.searchsorted(first, bounds)).astype(np.int64)
+        sums = _BYTE[data]
+        sums *= self.powers[: len(data)]
+        np.cumsum(sums, out=sums)
+        return mix((sums[last - 1] - sums[first - 1]) * self.inverse[first] ^ mix((last - first).astype(np.uint64))), first
 
     def __call__(self, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
         """(hashes, ends): sorted distinct hashes of all texts one after another, and where each text's end."""
@@ -217,22 +241,37 @@ def verified(docs: DataFrame, units: Callable[[], Units], signs: DataFrame, pair
     return both.mapInArrow(judge, "a bigint, b bigint")
 
 
+def hub_join(rows: DataFrame, facts: DataFrame, key: str) -> DataFrame:
+    """rows joined with facts, which has one row a key and the number _n of rows that hold it.
+
+    Keys with more than a ``HUBS``-th of all rows are at most HUBS, so they are broadcast and their rows stay
+    where they are; the others are dealt by key.
+    """
+    total = facts.agg(F.sum("_n")).first()[0] or 0
+    many = F.col("_n") > max(HUB_FROM, total // HUBS)
+    hubs = F.broadcast(facts.where(many).drop("_n"))
+    rest = rows.join(hubs.select(key), key, "left_anti").join(facts.where(~many).drop("_n"), key)
+    return rows.join(hubs, key).unionByName(rest)
+
+
 def components(edges: DataFrame) -> DataFrame:
     """(node, component): the smallest node reachable, for every node of an edge (a, b).
 
     Each round sends a node's larger neighbours to its smallest one, then its smaller ones too, until
-    every node hangs on the smallest of its component.
+    every node hangs on the smallest of its component.  Nodes with many neighbours are looked up by
+    broadcast, so no task holds all of them.
     """
 
     def minima(e: DataFrame) -> DataFrame:
-        return e.groupBy("u").agg(F.min("v").alias("m"))
+        return written(e.groupBy("u").agg(F.min("v").alias("m"), F.count("*").alias("_n")), "minima")
 
     e = written(edges.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), "edges")
     state = None
     while True:
         both = e.union(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        large = both.join(minima(both).select("u", F.least("u", "m").alias("m")), "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
-        small = large.join(minima(large), "u")
+        least = minima(both).select("u", F.least("u", "m").alias("m"), "_n")
+        large = written(hub_join(both, least, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct(), "large")
+        small = hub_join(large, minima(large), "u")
         near = small.select(F.col("v").alias("u"), F.col("m").alias("v")).union(small.select("u", F.col("m").alias("v"))).where("u <> v").distinct()
         e = written(near, "edges")
         now = tuple(e.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(20,0)"))).first())
@@ -249,9 +288,9 @@ def linked(docs: DataFrame, units: Callable[[], Units], signs: DataFrame, lists:
     of a list that stand next to each other in a shuffled order are: in a large group of near copies this
     leaves few outside the main component.
     """
-    lead = lists.groupBy("h").agg(F.min("c").alias("leader"))
+    lead = written(lists.groupBy("h").agg(F.min("c").alias("leader"), F.count("*").alias("_n")), "leaders")
     size = lists.groupBy("c").agg(F.min("n").alias("n"))
-    stars = lists.join(lead, "h").where("c <> leader").groupBy(F.col("c").alias("a"), F.col("leader").alias("b")).agg(F.min("n").alias("n"))
+    stars = hub_join(lists, lead, "h").where("c <> leader").groupBy(F.col("c").alias("a"), F.col("leader").alias("b")).agg(F.min("n").alias("n"))
     stars = stars.join(size.select(F.col("c").alias("b"), F.col("n").alias("n2")), "b").where(sizes_allow(F.col("n"), F.col("n2")))
     tried = written(stars.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")), "tried")
     edges = written(verified(docs, units, signs, tried), "links")
@@ -259,7 +298,8 @@ def linked(docs: DataFrame, units: Callable[[], Units], signs: DataFrame, lists:
 
     def unsettled() -> DataFrame:
         placed = written(lists.join(found.withColumnRenamed("node", "c"), "c", "left").select("h", "salt", "c", "n", "pos", F.coalesce("component", "c").alias("k")), "placed")
-        return placed.join(placed.groupBy("h").agg(F.min("k").alias("lo"), F.max("k").alias("hi")).where("lo <> hi").select("h"), "h", "left_semi")
+        open_lists = written(placed.groupBy("h").agg(F.min("k").alias("lo"), F.max("k").alias("hi"), F.count("*").alias("_n")).where("lo <> hi").select("h", "_n"), "open")
+        return hub_join(placed, open_lists, "h")
 
     rest = unsettled()
     shuffled = Window.partitionBy("h", "salt").orderBy(F.xxhash64("c", F.lit("next")))

@@ -3,21 +3,24 @@
 Passages that repeat begin and end anywhere, in the middle of lines too, so paragraphs are not taken from
 line breaks.  Every run of ``SPAN`` shingles (five words each) is a sliding paragraph and its MinHash is
 the smallest shingle hash in it; neighbours mostly share it, so each distinct minimum is noted once, with
-its place (an anchor).  The text between two anchors next to each other is a unit, known by a hash of its
-shingles; 24 equal words or more hold a whole unit wherever they stand.  Units that collide across
-documents are the bands: a passage of 50 words or more that resembles another at a Jaccard similarity of
-0.75, by single words changed, has 24 equal words in a row somewhere and so collides at least once.
-
-Around each chain of colliding units of two documents, the texts of both (``REACH`` words more on either
+its place (an anchor).  A paragraph reaches from one anchor to the next, and its band is made of these two
+MinHashes: paragraphs of two documents collide if both are equal, whatever stands between.  SPAN is tuned for
+recall: 24 equal words or more hold a whole paragraph wherever they stand, and a passage of 50 words or more
+that resembles another at a Jaccard similarity of 0.75, by single words changed, put in or left out, has
+24 equal words in a row somewhere and so collides at least once.
+
+Colliding paragraphs are verified.  Those with the same shingles, known by a hash, are equal.  Around each
+chain of collisions of two documents, equal or not, the texts of both (``REACH`` words more on either
 side) are fetched, and the longest stretches that begin and end with a shared shingle and whose exact
-Jaccard similarity is 0.75 or more are verified.  A unit is compared with the smallest document that holds it.
+Jaccard similarity is 0.75 or more are taken.  A paragraph is compared with the smallest document of its band.
 
-A unit that occurs in two documents or more stays in the one with the smallest doc_id.  In the others,
-units and verified stretches that overlap or touch are put together, and a run of ``LEAST`` words or more is
-removed.  Removals are clustered by the connected
-components of the documents they tie together.
+What is verified stays in the document with the smallest doc_id.  In the others, paragraphs and stretches
+that overlap or touch are put together, and a run of ``LEAST`` words or more is removed.  Removals are
+clustered by the connected components of the documents they tie together.
 
-Null and blank texts have no units.  A unit that repeats only within one document stays.
+Null and blank texts have no paragraphs.  One that repeats only within a document stays.  Rows without
+doc_id take no part; rows with equal doc_id count as one document, so callers that want them apart give
+each row an id of its own.  ``without_passages`` keeps all rows and columns, whatever their names.
 """
 
 from __future__ import annotations
@@ -30,7 +33,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .common import table, written
-from .neardup import N_WORDS, Shingler, _ODD, _SPACE, alike, bloom, components, mix, passes, slabs, small
+from .neardup import N_WORDS, Shingler, _ODD, _SPACE, alike, bloom, components, hub_join, mix, passes, slabs, small
 
 SPAN = 10
 LEAST = 30
@@ -43,22 +46,22 @@ LOOK = 8
 
 
 class Units:
-    """In a task: the units of many texts at once."""
+    """In a task: the paragraphs (units) of many texts at once."""
 
     def __init__(self, span: int = SPAN):
         self.span, self.words = span, Shingler()
 
-    def __call__(self, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-        """(text number, first word, past the last word, key) of each unit."""
+    def __call__(self, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """(text number, first word, past the last word, band, hash of all shingles) of each unit."""
         h, counts = self.words.words(texts)
         starts, w = np.cumsum(counts) - counts, self.span
         n = len(h)
         empty = np.zeros(0, np.int64)
         if not n:
-            return empty, empty, empty, empty
+            return empty, empty, empty, empty, empty
         padded = np.concatenate((h, np.zeros(N_WORDS, np.uint64)))
         rolled = mix(sum(padded[j : j + n] * _ODD[j] for j in range(N_WORDS)))
-        low = np.uint64((1 << 24) - 1)
+        low = np.uint64((1 << max(24, n.bit_length())) - 1)
         least = (rolled & ~low) | (low - np.arange(n, dtype=np.uint64))
         reach = 1
         while reach < w:
@@ -73,8 +76,9 @@ class Units:
         same = owner[1:] == owner[:-1]
         a, b, doc = anchors[:-1][same], anchors[1:][same], owner[:-1][same]
         sums = np.concatenate((np.zeros(1, np.uint64), np.cumsum(rolled, dtype=np.uint64)))
-        key = mix((sums[b + 1] - sums[a]) ^ mix((b - a).astype(np.uint64))).astype(np.int64)
-        return doc, a - starts[doc], b + N_WORDS - starts[doc], key
+        band = mix(rolled[a] * _ODD[0] + rolled[b] * _ODD[1]).astype(np.int64)
+        content = mix((sums[b + 1] - sums[a]) ^ mix((b - a).astype(np.uint64))).astype(np.int64)
+        return doc, a - starts[doc], b + N_WORDS - starts[doc], band, content
 
     def spans(self, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """(starts, stops) of all words in code points of their text, and the number of words before each text."""
@@ -130,24 +134,26 @@ def _bytes(texts: list) -> list[bytes]:
 
 
 def repeated_units(docs: DataFrame) -> DataFrame:
-    """Units to drop, by words (first, last) and code points (start, stop), the document that keeps them and
-    where they start there (kstart), and the text around them (from word w, points lo to hi); written."""
+    """Units that collide with one of another document: words (first, last) and code points (start, stop), that
+    document (keeper), where the unit starts there (kstart), whether both are equal, and the text around (from
+    word w, points lo to hi); written."""
 
     def keys(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         units = Units()
         for batch in small(batches):
             texts, ids = _bytes(batch.column(1).to_pylist()), np.array(batch.column(0).to_pylist(), object)
             for lo, hi in slabs(texts):
-                doc, first, _, key = units(texts[lo:hi])
+                doc, first, _, key, content = units(texts[lo:hi])
                 start, _, before = units.spans(texts[lo:hi])
-                order = np.lexsort((first, key, doc))  # a unit's first place in each text
+                order = np.lexsort((first, key, doc))  # a band's first place in each text
                 order = order[np.concatenate(([True], (key[order][1:] != key[order][:-1]) | (doc[order][1:] != doc[order][:-1])))] if len(order) else order
-                doc, first, key = doc[order], first[order], key[order]
-                yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(ids[lo:hi][doc], pa.int64()), pa.array(start[before[doc] + first].astype(np.int32))], ["k", "doc_id", "start"])
+                doc, first, key, content = doc[order], first[order], key[order], content[order]
+                yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(ids[lo:hi][doc], pa.int64()), pa.array(start[before[doc] + first].astype(np.int32)), pa.array(content)], ["k", "doc_id", "start", "content"])
 
     rows = docs.where("doc_id is not null").select("doc_id", "text")
-    seen = rows.mapInArrow(keys, "k bigint, doc_id bigint, start int").groupBy("k").agg(F.min("doc_id").alias("keeper"), F.max("doc_id").alias("other"), F.min_by("start", "doc_id").alias("kstart"))
-    seen = written(seen.where("keeper <> other").select("k", "keeper", "kstart"), "repeated")
+    first = F.min(F.struct("doc_id", "start", "content")).alias("least")
+    seen = rows.mapInArrow(keys, "k bigint, doc_id bigint, start int, content bigint").groupBy("k").agg(first, F.max("doc_id").alias("other"), F.count("*").alias("_n")).where("least.doc_id <> other")
+    seen = written(seen.select("k", F.col("least.doc_id").alias("keeper"), F.col("least.start").alias("kstart"), F.col("least.content").alias("kcontent"), "_n"), "repeated")
     held = docs.sparkSession.sparkContext.broadcast(bloom(seen, "k"))
     names = ["first", "last", "start", "stop", "w", "lo", "hi"]
 
@@ -156,17 +162,18 @@ def repeated_units(docs: DataFrame) -> DataFrame:
         for batch in small(batches):
             ids, texts = np.array(batch.column(0).to_pylist(), object), _bytes(batch.column(1).to_pylist())
             for lo, hi in slabs(texts):
-                doc, first, last, key = units(texts[lo:hi])
+                doc, first, last, key, content = units(texts[lo:hi])
                 hit = passes(held.value, key) if len(key) else np.zeros(0, bool)
-                doc, first, last, key = doc[hit], first[hit], last[hit], key[hit]
+                doc, first, last, key, content = doc[hit], first[hit], last[hit], key[hit], content[hit]
                 start, stop, before = units.spans(texts[lo:hi])
                 base, words = before[doc], before[doc + 1] - before[doc]
                 w, to = np.maximum(first - REACH, 0), np.minimum(last + REACH, words)
                 found = (first, last, start[base + first], stop[base + last - 1], w, start[base + w], stop[base + to - 1])
-                yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(ids[lo:hi][doc], pa.int64()), *(pa.array(x.astype(np.int32)) for x in found)], ["k", "doc_id", *names])
+                yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(ids[lo:hi][doc], pa.int64()), pa.array(content), *(pa.array(x.astype(np.int32)) for x in found)], ["k", "doc_id", "content", *names])
 
-    found = rows.mapInArrow(places, "k bigint, doc_id bigint, " + ", ".join(f"{x} int" for x in names))
-    return written(found.join(seen, "k").where("doc_id <> keeper").drop("k"), "units")
+    found = written(rows.mapInArrow(places, "k bigint, doc_id bigint, content bigint, " + ", ".join(f"{x} int" for x in names)), "places")
+    found = hub_join(found, seen, "k").where("doc_id <> keeper").withColumn("equal", F.col("content") == F.col("kcontent"))
+    return written(found.drop("k", "content", "kcontent"), "units")
 
 
 def near_stretches(docs: DataFrame, units: DataFrame, least: int) -> DataFrame:
@@ -209,7 +216,7 @@ def near_stretches(docs: DataFrame, units: DataFrame, least: int) -> DataFrame:
 def passages(docs: DataFrame, least: int = LEAST) -> DataFrame:
     """(doc_id, start, stop, n_words, kept_in): passages to remove; kept_in lists the documents that keep parts."""
     units = repeated_units(docs)
-    units = units.select("doc_id", "first", "last", "start", "stop", "keeper").union(near_stretches(docs, units, least))
+    units = units.where("equal").select("doc_id", "first", "last", "start", "stop", "keeper").union(near_stretches(docs, units, least))
     units = written(units.withColumns({x: F.col(x).cast("bigint") for x in ("first", "last", "start", "stop")}), "stretches")
     order = Window.partitionBy("doc_id").orderBy("first", "last")
     new = (F.coalesce(F.max("last").over(order.rowsBetween(Window.unboundedPreceding, -1)), F.lit(-1)) < F.col("first")).cast("int")
@@ -226,16 +233,21 @@ def clustered(found: DataFrame) -> DataFrame:
 
 def without_passages(docs: DataFrame, least: int = LEAST) -> DataFrame:
     """docs with the passages cut out of the texts; n_chars follows.  All rows stay."""
-    spans = written(passages(docs, least), "passages").groupBy("doc_id").agg(F.array_sort(F.collect_list(F.struct("start", "stop"))).alias("_spans"))
+    spans = written(passages(docs, least), "passages").groupBy(F.col("doc_id").alias("_id")).agg(F.array_sort(F.collect_list(F.struct("start", "stop"))).alias("_cuts"))
+    # the texts are the rows' own, so both sides hold the columns of docs as one struct and no name clashes
+    rows = docs.select(F.col("doc_id").alias("_id"), F.struct(*docs.columns).alias("_row")).join(spans, "_id", "left")
+    text = F.col("_row")["text"]
     cut = F.aggregate(
-        "_spans", F.struct(F.lit("").alias("text"), F.lit(0).cast("bigint").alias("at")),
-        lambda acc, x: F.struct(F.concat(acc["text"], F.substring(F.col("text"), (acc["at"] + 1).cast("int"), (x["start"] - acc["at"]).cast("int"))).alias("text"), x["stop"].alias("at")),
-        lambda acc: F.concat(acc["text"], F.substring(F.col("text"), (acc["at"] + 1).cast("int"), F.char_length("text"))),
+        "_cuts", F.struct(F.lit("").alias("text"), F.lit(0).cast("bigint").alias("at")),
+        lambda acc, x: F.struct(F.concat(acc["text"], F.substring(text, (acc["at"] + 1).cast("int"), (x["start"] - acc["at"]).cast("int"))).alias("text"), x["stop"].alias("at")),
+        lambda acc: F.concat(acc["text"], F.substring(text, (acc["at"] + 1).cast("int"), F.char_length(text))),
     )
-    out = docs.join(spans, "doc_id", "left").withColumn("text", F.when(F.col("_spans").isNotNull(), cut).otherwise(F.col("text")))
+    hit = F.col("_cuts").isNotNull()
+    new = {"text": F.when(hit, F.col("_cut")).otherwise(text)}
     if "n_chars" in docs.columns:
-        out = out.withColumn("n_chars", F.when(F.col("_spans").isNotNull(), F.char_length("text").cast(docs.schema["n_chars"].dataType)).otherwise(F.col("n_chars")))
-    return out.select(*docs.columns)
+        new["n_chars"] = F.when(hit, F.char_length("_cut").cast(docs.schema["n_chars"].dataType)).otherwise(F.col("_row")["n_chars"])
+    rows = rows.withColumn("_cut", F.when(hit, cut))
+    return rows.select(*(new.get(c, F.col("_row")[c]).alias(c) for c in docs.columns))
 
 
 def op10_paragraphs(spark: SparkSession, sf_dir: str) -> DataFrame:

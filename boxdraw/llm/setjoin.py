@@ -25,11 +25,13 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import partitions, table, written
-from .neardup import Shingler, class_key, linked, mix, multiple, slabs, small, sort_parts
+from .neardup import Shingler, class_key, hub_join, linked, mix, multiple, slabs, small, sort_parts
 
 HOT = 1 << 17
 HOT_FROM = 16
 LIST_ROWS = 20_000
+#: Hashes that a task holds before it hands their counts on.
+COUNTED = 1_000_000
 MOST_LIGHT = 12
 TOKEN_BITS = 44
 #: A token holds the rank of a shingle by frequency above this bit, its hash below: sorting tokens sorts by both.
@@ -117,7 +119,7 @@ def _scan(docs: DataFrame, buckets: int) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([ids.slice(lo, k), pa.array(ends - starts, pa.int64()), pa.array(keys, pa.int64()), *(pa.nulls(k, t) for t in kinds[3:])], names)
                 held.append((hashes >> np.uint64(32)).astype(np.uint32))
                 size += len(hashes)
-                if size > 4_000_000:
+                if size > COUNTED:
                     yield counted()
                     size = 0
         if held:
@@ -217,12 +219,12 @@ def join(docs: DataFrame) -> DataFrame:
     light = boundary(small, mean_list)
     lists = multiple(_postings(docs, (values, df), light))
     found = linked(docs, document_units, signs.where("n_shingles > 0").select("doc_id", "c"), lists)
-    classes = signs.where("n_shingles > 0").groupBy("c").agg(F.min("doc_id").alias("first"))
-    classes = classes.join(found.withColumnRenamed("node", "c"), "c", "left").select("c", "first", F.coalesce("component", "c").alias("k"))
+    classes = signs.where("n_shingles > 0").groupBy("c").agg(F.min("doc_id").alias("first"), F.count("*").alias("n"))
+    classes = classes.join(found.withColumnRenamed("node", "c"), "c", "left").select("c", "first", "n", F.coalesce("component", "c").alias("k"))
     classes = written(classes, "classes")
-    least = classes.groupBy("k").agg(F.min("first").alias("component_id"))
-    named = classes.join(least, "k").select("c", "component_id")
-    full = signs.where("n_shingles > 0").join(named, "c").select("doc_id", "n_shingles", "component_id")
+    least = written(classes.groupBy("k").agg(F.min("first").alias("component_id"), F.count("*").alias("_n")), "least")
+    named = written(hub_join(classes, least, "k").select("c", "component_id", F.col("n").alias("_n")), "named")
+    full = hub_join(signs.where("n_shingles > 0"), named, "c").select("doc_id", "n_shingles", "component_id")
     return full.unionByName(signs.where("n_shingles = 0").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id")))
 
 

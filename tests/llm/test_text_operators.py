@@ -225,10 +225,22 @@ def test_pipeline_rejects_unlearnt_languages(spark):
     assert kept == {*range(120), 203, 204}
 
 
+def test_languages_of_odd_rows(spark, odd, empty):
+    words = {"aa": {"the": 5, "of": 3}, "bb": {"le": 5, "la": 3}}
+    model = langid.train(words, _tokenizer_assets.path(langid.VOCABULARY))
+    rows = odd.withColumns({"score": F.lit("own"), "lang_pred": F.lit(1), "_x": F.lit(2)})
+    got = langid.predict(rows, model).collect()
+    assert len(got) == len(ODD) + 1 and {r["lang_pred"] for r in got} <= {"aa", "bb", "und"} and all(0 <= r["score"] <= 1 and r["_x"] == 2 for r in got)
+    assert langid.predict(empty, model).count() == 0 and langid.learnt(empty, _tokenizer_assets.path(langid.VOCABULARY)).languages == []
+    same = spark.createDataFrame([(7, f"text {i % 900}", "aa", "s", 0) for i in range(3000)], DOCS)
+    assert langid.sample(same).count() == langid.SAMPLE
+    assert langid.words_by_language(langid.sample(same))["aa"]["text"] == langid.SAMPLE
+
+
 def test_every_labelled_language_is_learnt(spark):
     word = lambda k: chr(97 + k // 10) * 3 + chr(107 + k % 10) * 3
     rows = [(i, " ".join([word(i % 70)] * 30), f"l{i % 70:02}", "s", 1) for i in range(139)]
-    model = langid.train(langid.sample(spark.createDataFrame(rows, DOCS)), _tokenizer_assets.path(langid.VOCABULARY))
+    model = langid.learnt(spark.createDataFrame(rows, DOCS), _tokenizer_assets.path(langid.VOCABULARY))
     assert len(model.languages) == 70
     assert [x for x, _ in model.score([" ".join([word(k)] * 30) for k in range(70)])] == [f"l{k:02}" for k in range(70)]
 
