@@ -22,10 +22,9 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
     Labels of the quarter that is not learnt from tell how likely a text of a learnt language is.
     """
-    labelled = docs.where(langid.part() != 2).select("doc_id", "lang", "text")
-    model = langid.train(langid.sample(labelled), _tokenizer_assets.path(langid.VOCABULARY))
-    held_out = docs.where(langid.part() == 2).select("doc_id", "lang", "text")
-    return langid.understood(docs, model, langid.reach(model, langid.sample(held_out)), MARGIN)
+    labelled = docs.select("doc_id", "lang", "text")
+    model = langid.learnt(labelled.where(langid.part() != 2), _tokenizer_assets.path(langid.VOCABULARY))
+    return langid.understood(docs, model, langid.reach(model, langid.sample(labelled.where(langid.part() == 2))), MARGIN)
 
 
 def _keyed(docs: DataFrame) -> DataFrame:
