@@ -110,10 +110,13 @@ def test_base_spans_equal_plain_patterns():
 
 def test_sanitise_removes_what_discloses(spark, odd, empty):
     rows = [(i, prose(i, 30) + " Common ", "en", "s", 1) for i in range(40)]
-    rows += [(100, "write to Zebulon at zeb@example.org or +1 (555) 010-9999 today Common", "en", "s", 1)]
+    rows += [(100 + i, f"write to Zebulon at zeb@example.org or +1 (555) 010-9999 on a Quarterly{i} day Common", "en", "s", 1) for i in range(2)]
+    rows += [(200, 'my password is hunter2secret and token = "04dbebab91ab85687d33eeaaf9ac699e1188f962" no token here', "en", "s", 1)]
     out = {r["doc_id"]: r for r in sanitise.sanitise(spark.createDataFrame(rows, DOCS)).collect()}
     text = out[100]["text"]
     assert "zeb@" not in text and "[EMAIL]" in text and "[PHONE]" in text and "Zebulon" not in text and "Common" in text
+    assert "Quarterly0" in text  # it stands with the entity in one document alone
+    assert out[200]["text"] == 'my password is [SECRET] and token = "[SECRET]" no token here'
     assert out[100]["n_chars"] == len(text)
     assert all(out[i]["text"] == rows[i][1] for i in range(40))
     assert sanitise.sanitise(odd).count() == odd.count() and sanitise.sanitise(empty).count() == 0
@@ -121,15 +124,56 @@ def test_sanitise_removes_what_discloses(spark, odd, empty):
 
 def test_sanitise_cuts_far_and_repeated_terms(spark):
     rows = [(i, prose(i, 30) + " Common ", "en", "s", 1) for i in range(40)]
-    rows += [(100, "Zebulon wrote. " + prose(50, 60) + " Common Zebulon at zeb@example.org " + prose(51, 60) + " Quillon", "en", "s", 1)]
-    rows += [(101, "only Quimby " + prose(52, 30) + " and Common", "en", "s", 1)]
+    rows += [(100 + i, "Zebulon wrote. " + prose(50 + i, 60) + " Common Zebulon at zeb@example.org " + prose(60 + i, 60) + " Quillon", "en", "s", 1) for i in range(3)]
+    rows += [(110, "only Quimby " + prose(52, 30) + " and Common", "en", "s", 1)]
     out = {r["doc_id"]: r["text"] for r in sanitise.sanitise(spark.createDataFrame(rows, DOCS)).collect()}
-    assert "Zebulon" not in out[100] and "Quillon" not in out[100] and out[100].count("Common") == 1
-    assert out[101] == rows[-1][1] and all(out[i] == rows[i][1] for i in range(40))
+    assert all("Zebulon" not in out[100 + i] and "Quillon" not in out[100 + i] and out[100 + i].count("Common") == 1 for i in range(3))
+    assert out[110] == rows[-1][1] and all(out[i] == rows[i][1] for i in range(40))
     text = "Anna a@b.co,c@d.co Bob x91"
     assert [text[a:b] for _, a, b in sanitise.outside_terms(text, sanitise.base_spans(text))] == ["Anna", "Bob", "x91"]
 
 
+def test_disclosure_equals_brute_force(spark):
+    from math import log
+
+    rng = random.Random(12)
+    names, mails = [f"Name{chr(97 + i)}" for i in range(12)], [f"m{i}@x.org" for i in range(6)]
+    texts = [" ".join(rng.sample(names, rng.randrange(4)) + (rng.sample(mails, rng.randrange(1, 3)) if rng.random() < 0.4 else [])) for _ in range(200)]
+    for i in range(3):
+        texts += [f"Only{chr(97 + i)} m{i}@x.org"] * (i + 1)
+    texts += ["Halfa m3@x.org"] * 3 + ["Halfa alone"]
+    docs = spark.createDataFrame([(i, t, "en", "s", 0) for i, t in enumerate(texts)], DOCS).coalesce(1)
+    n, want = len(texts), set()
+    held = [({w.lower() for w in t.split() if "@" not in w}, {w for w in t.split() if "@" in w}) for t in texts]
+    for d, (terms, entities) in enumerate(held):
+        for t in terms:
+            for e in entities:
+                both, nt, ne = (sum(f(x) for x in held) for f in (lambda x: t in x[0] and e in x[1], lambda x: t in x[0], lambda x: e in x[1]))
+                share = log(n * both / (nt * ne)) / log(n / ne)
+                if both >= 2 and share >= 0.5 - 1e-9:
+                    want.add((d, t, share >= 1 - 1e-9))
+    want = {(d, t, r) for d, t, r in want if r or (d, t, True) not in want}
+    scanned = sanitise.scan(docs)
+    ids = {sanitise._hash(t.lower()): t.lower() for t in [*names, "Onlya", "Onlyb", "Onlyc", "Halfa"]}
+    got = {(r["row"], ids[r["term"]], r["removed"]) for r in sanitise.disclosing(scanned, 0.5).collect()}
+    assert got == want and any(r for *_, r in got) and not all(r for *_, r in got)
+
+
+def test_sanitise_is_linear():
+    import time
+
+    def seconds(n):
+        text = "Anna a@b.co x91 " * n
+        start = time.process_time()
+        spans = sanitise.base_spans(text)
+        spans = sorted(spans + sanitise.secret_spans(text, spans))
+        assert len(spans) == n and len(sanitise.outside_terms(text, spans)) == 2 * n
+        return time.process_time() - start
+
+    seconds(1000)
+    assert seconds(100_000) < 40 * max(seconds(10_000), 0.01)
+
+
 def test_bpe_equals_tiktoken(spark, odd, tmp_path):
     import tiktoken
 
