@@ -22,7 +22,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
-from .common import table
+from .common import small_batches, table
 
 RANKS = "byte_bpe_multi_50k.tiktoken"
 CACHE = 300_000
@@ -232,6 +232,7 @@ def decode(tokens: DataFrame, path: str) -> DataFrame:
 
 def op5_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All documents encoded and decoded again; digests of both."""
+    small_batches(spark)
     from boxdraw import _tokenizer_assets
 
     path = _tokenizer_assets.path(RANKS)

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from ..plans.storage import shared_dir, written
 
-__all__ = ["partitions", "plain_text", "shared_path", "table", "written"]
+__all__ = ["partitions", "plain_text", "small_batches", "shared_path", "table", "written"]
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -24,5 +24,11 @@ def partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions", "200"))
 
 
+def small_batches(spark: SparkSession) -> None:
+    """Hands rows to Python in batches of a few megabytes, however long the texts; a setting of the running session."""
+    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", "4m")
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "2000")
+
+
 def plain_text(col: str = "text") -> Column:
     return F.coalesce(F.col(col), F.lit(""))

@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import table, written
+from .common import small_batches, table, written
 
 VOCABULARY = "piece_bpe_32k.model"
 SAMPLE = 400
@@ -248,6 +248,7 @@ def _smooth(counts: np.ndarray) -> np.ndarray:
 
 def sample(labelled: DataFrame, per_language: int = SAMPLE) -> DataFrame:
     """(lang, text): at most per_language different whole texts of each language, by a hash of doc_id and text."""
+    small_batches(labelled.sparkSession)
     rows = labelled.where("lang is not null and text is not null").select("lang", F.xxhash64("doc_id", "text").alias("h"), "text")
     keys = rows.select("lang", "h").dropDuplicates()
     least = keys.withColumn("i", F.row_number().over(Window.partitionBy("lang").orderBy("h"))).where(F.col("i") <= per_language)
@@ -308,6 +309,7 @@ def understood(docs: DataFrame, model: Model, bounds: tuple[float, float], margi
     The median of few words strays further, so short texts have three deviations of it besides.  Only the
     texts go through Python.
     """
+    small_batches(docs.sparkSession)
     shared = docs.sparkSession.sparkContext.broadcast(model.parts())
     least, spread = bounds
 
@@ -325,6 +327,7 @@ def understood(docs: DataFrame, model: Model, bounds: tuple[float, float], margi
 
 def predict(docs: DataFrame, model: Model) -> DataFrame:
     """docs with lang_pred and score; only the text is looked at."""
+    small_batches(docs.sparkSession)
     shared = docs.sparkSession.sparkContext.broadcast(model.parts())
     kind = pa.struct([("lang", pa.string()), ("score", pa.float64())])
 

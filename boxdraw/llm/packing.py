@@ -7,6 +7,9 @@ and what remains opens a window of its own.  At the end of a task its open windo
 so at most one is not full; these last ones of all tasks are poured together again by groups, and what
 stays at the end of a group is cut at powers of two, where nothing is padded.
 
+The contract of a piece allows a cut anywhere, and topping up is where this method cuts instead of leaving
+the fullest window with padding.
+
 Null and empty texts have the end id alone.  Each row is one piece; rows with equal doc_id are packed
 each on its own.
 """
@@ -15,6 +18,7 @@ from __future__ import annotations
 
 import re
 import zlib
+from array import array
 from collections.abc import Iterator
 from unicodedata import is_normalized
 
@@ -24,12 +28,12 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import table, written
+from .common import small_batches, table, written
 
 SIZE = 2048
 OPEN = 16
 END_ID = 1
-CACHE = 250_000
+CACHE = 400_000
 LEFT_PER_GROUP = 256
 VOCABULARY = "word_bpe_49k.json"
 #: What str.split() takes for white space and the tokenizer does not.
@@ -65,16 +69,22 @@ class WordTokens(dict):
 
     def _piece(self, piece: str) -> bytes:
         if (got := self.pieces.get(piece)) is None:
-            got = self.pieces[piece] = np.array([t.id for t in self.merges(piece.encode().decode("latin-1").translate(self.letters))], "<u4").tobytes()
+            letters = piece if piece.isascii() else piece.encode().decode("latin-1").translate(self.letters)
+            got = self.pieces[piece] = array("I", [t.id for t in self.merges(letters)]).tobytes()
         return got
 
     def __missing__(self, word: str) -> bytes:
         core = word.rstrip(".,;:!?")
-        low = core.replace("\u03a3", "\u03c3").lower()
-        if core.isalpha() and low.isalpha() and (word.isascii() or is_normalized("NFC", word)):
+        plain = core.isalpha()
+        if plain and core.isascii():
+            low = core.lower()
+        elif plain:
+            low = core.replace("\u03a3", "\u03c3").lower()
+            plain = low.isalpha() and is_normalized("NFC", word)
+        if plain:
             got = self._piece(low) + self._piece(word[len(core) :]) if len(core) < len(word) else self._piece(low)
         else:
-            got = np.array(self.tokenizer.encode(word, add_special_tokens=False).ids, "<u4").tobytes()
+            got = array("I", self.tokenizer.encode(word, add_special_tokens=False).ids).tobytes()
         self[word] = got
         return got
 
@@ -179,6 +189,7 @@ def _schema(with_ids: bool) -> pa.Schema:
 
 def pack(docs: DataFrame, path: str, size: int = SIZE, windows: int = OPEN, end_id: int = END_ID) -> DataFrame:
     """One row per piece of a document (doc_id, text) in a sequence."""
+    small_batches(docs.sparkSession)
     spark = docs.sparkSession
     end = np.array([end_id], "<u4").tobytes()
 

@@ -32,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import table, written
+from .common import small_batches, table, written
 from .neardup import N_WORDS, Shingler, _ODD, _SPACE, alike, bloom, components, hub_join, mix, passes, slabs, small
 
 SPAN = 10
@@ -137,6 +137,7 @@ def repeated_units(docs: DataFrame) -> DataFrame:
     """Units that collide with one of another document: words (first, last) and code points (start, stop), that
     document (keeper), where the unit starts there (kstart), whether both are equal, and the text around (from
     word w, points lo to hi); written."""
+    small_batches(docs.sparkSession)
 
     def keys(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         units = Units()

@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import partitions, plain_text, shared_path, table, written
+from .common import partitions, plain_text, shared_path, small_batches, table, written
 
 # fixed values of the formats
 SKIPPABLE = 0x184D2A5D
@@ -164,6 +164,7 @@ def classified(pages: DataFrame, least: int = 0) -> DataFrame:
 
 def write_archives(pages: DataFrame, folder: str, least: int = 0, archive_bytes: int = ARCHIVE_BYTES) -> DataFrame:
     """Writes archives of about archive_bytes below folder; returns the manifest (path, records, bytes)."""
+    small_batches(pages.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         files, root = filesystem(folder)
