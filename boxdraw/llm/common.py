@@ -7,9 +7,9 @@ import uuid
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..plans.storage import shared_dir, written
+from ..plans.storage import settled, shared_dir, written
 
-__all__ = ["partitions", "plain_text", "small_batches", "shared_path", "table", "written"]
+__all__ = ["partitions", "plain_text", "settled", "shared_path", "small_batches", "table", "written"]
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

@@ -32,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import small_batches, table, written
+from .common import settled, small_batches, table, written
 from .neardup import N_WORDS, Shingler, _ODD, _SPACE, alike, bloom, components, hub_join, mix, passes, slabs, small
 
 SPAN = 10
@@ -152,9 +152,9 @@ def repeated_units(docs: DataFrame) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(ids[lo:hi][doc], pa.int64()), pa.array(start[before[doc] + first].astype(np.int32)), pa.array(content)], ["k", "doc_id", "start", "content"])
 
     rows = docs.where("doc_id is not null").select("doc_id", "text")
-    first = F.min(F.struct("doc_id", "start", "content")).alias("least")
-    seen = rows.mapInArrow(keys, "k bigint, doc_id bigint, start int, content bigint").groupBy("k").agg(first, F.max("doc_id").alias("other"), F.count("*").alias("_n")).where("least.doc_id <> other")
-    seen = written(seen.select("k", F.col("least.doc_id").alias("keeper"), F.col("least.start").alias("kstart"), F.col("least.content").alias("kcontent"), "_n"), "repeated")
+    least = [F.min_by(c, "doc_id").alias(f"k{c}") for c in ("start", "content")]
+    seen = rows.mapInArrow(keys, "k bigint, doc_id bigint, start int, content bigint").groupBy("k").agg(F.min("doc_id").alias("keeper"), F.max("doc_id").alias("other"), *least, F.count("*").alias("_n"))
+    seen = written(seen.where("keeper <> other").drop("other"), "repeated")
     held = docs.sparkSession.sparkContext.broadcast(bloom(seen, "k"))
     names = ["first", "last", "start", "stop", "w", "lo", "hi"]
 
@@ -216,6 +216,10 @@ def near_stretches(docs: DataFrame, units: DataFrame, least: int) -> DataFrame:
 
 def passages(docs: DataFrame, least: int = LEAST) -> DataFrame:
     """(doc_id, start, stop, n_words, kept_in): passages to remove; kept_in lists the documents that keep parts."""
+    return settled(docs.sparkSession, "passages", lambda: _passages(docs, least))
+
+
+def _passages(docs: DataFrame, least: int) -> DataFrame:
     units = repeated_units(docs)
     units = units.where("equal").select("doc_id", "first", "last", "start", "stop", "keeper").union(near_stretches(docs, units, least))
     units = written(units.withColumns({x: F.col(x).cast("bigint") for x in ("first", "last", "start", "stop")}), "stretches")
@@ -234,7 +238,7 @@ def clustered(found: DataFrame) -> DataFrame:
 
 def without_passages(docs: DataFrame, least: int = LEAST) -> DataFrame:
     """docs with the passages cut out of the texts; n_chars follows.  All rows stay."""
-    spans = written(passages(docs, least), "passages").groupBy(F.col("doc_id").alias("_id")).agg(F.array_sort(F.collect_list(F.struct("start", "stop"))).alias("_cuts"))
+    spans = passages(docs, least).groupBy(F.col("doc_id").alias("_id")).agg(F.array_sort(F.collect_list(F.struct("start", "stop"))).alias("_cuts"))
     # the texts are the rows' own, so both sides hold the columns of docs as one struct and no name clashes
     rows = docs.select(F.col("doc_id").alias("_id"), F.struct(*docs.columns).alias("_row")).join(spans, "_id", "left")
     text = F.col("_row")["text"]
@@ -253,5 +257,4 @@ def without_passages(docs: DataFrame, least: int = LEAST) -> DataFrame:
 
 def op10_paragraphs(spark: SparkSession, sf_dir: str) -> DataFrame:
     """A row for each passage that is removed from a document, with the documents that keep it."""
-    found = written(passages(table(spark, sf_dir, "documents")), "passages")
-    return clustered(found).select("doc_id", "start", "stop", "n_words", "kept_in", "component_id")
+    return clustered(passages(table(spark, sf_dir, "documents"))).select("doc_id", "start", "stop", "n_words", "kept_in", "component_id")

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import partitions, small_batches, table, written
+from .common import partitions, settled, small_batches, table, written
 from .neardup import Shingler, class_key, hub_join, linked, mix, multiple, slabs, small, sort_parts
 
 HOT = 1 << 17
@@ -211,6 +211,10 @@ def join(docs: DataFrame) -> DataFrame:
     Null or blank text: an empty set, linked with nothing.  Rows with equal doc_id each have a row.
     """
     small_batches(docs.sparkSession)
+    return settled(docs.sparkSession, "joined", lambda: _join(docs))
+
+
+def _join(docs: DataFrame) -> DataFrame:
     spark = docs.sparkSession
     buckets = min(1 << 12, 1 << (4 * partitions(spark)).bit_length())
     scanned = written(_scan(docs, buckets), "scanned")

@@ -384,6 +384,19 @@ def test_pipeline_keeps_one_row_of_a_group(spark):
     assert [passage in r["text"] for r in corpus_pipeline.repeated_passages(spark, docs, "").collect()].count(True) == 1
 
 
+def test_row_keys_stay(spark, tmp_path):
+    import corpus_pipeline
+
+    docs = spark.createDataFrame([(i % 3, f"t{i}") for i in range(40)], "doc_id bigint, text string").repartition(5)
+    docs.write.parquet(f"{tmp_path}/d")
+    read = spark.read.parquet(f"{tmp_path}/d")
+    for rows in (read, read.where("doc_id > 0"), docs, read.union(read), read.join(docs.select("doc_id"), "doc_id")):
+        keyed = corpus_pipeline._keyed(rows)
+        assert keyed.columns == [*rows.columns, "_row"] and keyed.select("_row").distinct().count() == rows.count()
+    keyed = corpus_pipeline._keyed(read)
+    assert sorted(keyed.collect()) == sorted(keyed.repartition(3).collect())
+
+
 def test_warc_round_trip_and_faults(spark, tmp_path):
     rows = [(i, f"http://x/{i}", h) for i, h in enumerate(["<p>a</p>", None, "<p>a</p>", "", "é" * 50000, "<p>a</p>", "b\r\n\r\nc"])]
     pages = spark.createDataFrame(rows, "page_id bigint, url string, html string")
