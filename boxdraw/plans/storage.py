@@ -3,22 +3,29 @@
 from __future__ import annotations
 
 import atexit
+import gc
 import os
 import shutil
 import tempfile
 import uuid
+from collections.abc import Callable
+from contextvars import ContextVar
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 _own: list[str] = []
 _kept: dict[tuple, object] = {}
+_scope: ContextVar[str | None] = ContextVar("scope", default=None)
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder in spark.checkpoint.dir; a temporary one only where that is unset."""
+    """The folder in spark.checkpoint.dir; only in local mode a temporary one where that is unset."""
     if folder := spark.conf.get("spark.checkpoint.dir", None):
         return folder.rstrip("/")
+    master = spark.sparkContext.master
+    if not master.startswith("local") or master.startswith("local-cluster"):
+        raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     if not _own:
         _own.append(tempfile.mkdtemp(prefix="boxdraw-"))
         atexit.register(lambda pid: os.getpid() == pid and shutil.rmtree(_own[0], ignore_errors=True), os.getpid())
@@ -27,11 +34,30 @@ def shared_dir(spark: SparkSession) -> str:
 
 def written(df: DataFrame, name: str) -> DataFrame:
     """The rows as a table in the shared folder: computed once, and read again after a loss."""
-    path = f"{shared_dir(df.sparkSession)}/{name}-{uuid.uuid4().hex[:12]}"
+    path = f"{_scope.get() or shared_dir(df.sparkSession)}/{name}-{uuid.uuid4().hex[:12]}"
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def settled(spark: SparkSession, name: str, make: Callable[[], DataFrame]) -> DataFrame:
+    """The rows of make() as a written table; all tables that make() wrote on the way are deleted."""
+    folder = f"{_scope.get() or shared_dir(spark)}/work-{uuid.uuid4().hex[:12]}"
+    token = _scope.set(folder)
+    try:
+        rows = make()
+        _scope.reset(token)
+        token = None
+        return written(rows, name)
+    finally:
+        if token is not None:
+            _scope.reset(token)
+        path = spark._jvm.org.apache.hadoop.fs.Path(folder)
+        path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+        rows = None
+        gc.collect()
+        spark._jvm.System.gc()  # shuffle files go once the driver has dropped what refers to them
+
+
 def kept(spark: SparkSession, key: tuple, make):
     """make() once for each session and key; what it returns should rest on written tables."""
     key = (spark.sparkContext.applicationId, *key)
