@@ -250,7 +250,10 @@ def sample(labelled: DataFrame, per_language: int = SAMPLE) -> DataFrame:
     """(lang, text): at most per_language different whole texts of each language, by a hash of doc_id and text."""
     small_batches(labelled.sparkSession)
     rows = labelled.where("lang is not null and text is not null").select("lang", F.xxhash64("doc_id", "text").alias("h"), "text")
-    keys = rows.select("lang", "h").dropDuplicates()
+    sizes = written(rows.groupBy("lang").agg(F.count("*").alias("n")), "sizes")
+    # about four times as many as asked for; what is too few after that is a language of few different texts
+    rows = rows.withColumn("h", F.struct(F.pmod("h", F.lit(1 << 30)).alias("m"), "h"))
+    keys = rows.select("lang", "h").join(F.broadcast(sizes), "lang").where("h.m * n < " + str(4 * per_language * (1 << 30))).select("lang", "h").dropDuplicates()
     least = keys.withColumn("i", F.row_number().over(Window.partitionBy("lang").orderBy("h"))).where(F.col("i") <= per_language)
     bound = written(least.groupBy("lang").agg(F.max("h").alias("most")), "bounds")
     return written(rows.join(F.broadcast(bound), "lang").where("h <= most").dropDuplicates(["lang", "h"]).select("lang", "text"), "sample")

@@ -199,15 +199,15 @@ Units = Callable[[list], tuple[np.ndarray, list[bytes]]]
 def verified(docs: DataFrame, units: Callable[[], Units], signs: DataFrame, pairs: DataFrame) -> DataFrame:
     """Pairs (a, b) of class keys whose shingle sets are alike.
 
-    signs is (doc_id, c) of all documents.  Only one document of each class that occurs in a pair is looked
-    at, and its text travels compressed.  units() gives, in a task, a function from texts to (class keys,
+    signs is (doc_id, c) with one document of each class; only those of classes in a pair are looked at,
+    and their texts travel compressed.  units() gives, in a task, a function from texts to (class keys,
     unit texts).
     """
     import zstandard
 
     spark = docs.sparkSession
     needed = pairs.select(F.col("a").alias("c")).union(pairs.select(F.col("b").alias("c"))).distinct()
-    needed = written(signs.join(needed, "c").groupBy("c").agg(F.min("doc_id").alias("doc_id")), "needed")
+    needed = written(signs.join(needed, "c").select("c", "doc_id"), "needed")
     held = spark.sparkContext.broadcast(bloom(needed.where("doc_id is not null"), "doc_id"))
 
     def pick(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

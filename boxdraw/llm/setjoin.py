@@ -223,8 +223,8 @@ def _join(docs: DataFrame) -> DataFrame:
     small = {r["n_shingles"]: r["count"] for r in signs.where(F.col("n_shingles").between(1, 64)).groupBy("n_shingles").count().collect()}
     light = boundary(small, mean_list)
     lists = multiple(_postings(docs, (values, df), light))
-    found = linked(docs, document_units, signs.where("n_shingles > 0").select("doc_id", "c"), lists)
-    classes = signs.where("n_shingles > 0").groupBy("c").agg(F.min("doc_id").alias("first"), F.count("*").alias("n"))
+    classes = written(signs.where("n_shingles > 0").groupBy("c").agg(F.min("doc_id").alias("first"), F.count("*").alias("n")), "sets")
+    found = linked(docs, document_units, classes.select(F.col("first").alias("doc_id"), "c"), lists)
     classes = classes.join(found.withColumnRenamed("node", "c"), "c", "left").select("c", "first", "n", F.coalesce("component", "c").alias("k"))
     classes = written(classes, "classes")
     least = written(classes.groupBy("k").agg(F.min("first").alias("component_id"), F.count("*").alias("_n")), "least")
