@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 import atexit
-import gc
 import os
 import shutil
 import tempfile
@@ -16,6 +15,7 @@ from pyspark.sql import functions as F
 
 _own: list[str] = []
 _kept: dict[tuple, object] = {}
+_CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 _scope: ContextVar[str | None] = ContextVar("scope", default=None)
 
 
@@ -33,9 +33,17 @@ def shared_dir(spark: SparkSession) -> str:
 
 
 def written(df: DataFrame, name: str) -> DataFrame:
-    """The rows as a table in the shared folder: computed once, and read again after a loss."""
-    path = f"{_scope.get() or shared_dir(df.sparkSession)}/{name}-{uuid.uuid4().hex[:12]}"
-    df.write.parquet(path)
+    """The rows as a table in the shared folder: computed once, and read again after a loss.
+
+    The shuffle files of the write go when it ends, as nothing reads them again.
+    """
+    path, conf = f"{_scope.get() or shared_dir(df.sparkSession)}/{name}-{uuid.uuid4().hex[:12]}", df.sparkSession.conf
+    before = conf.get(_CLEANUP)
+    conf.set(_CLEANUP, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        conf.set(_CLEANUP, before)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
@@ -53,9 +61,6 @@ def settled(spark: SparkSession, name: str, make: Callable[[], DataFrame]) -> Da
             _scope.reset(token)
         path = spark._jvm.org.apache.hadoop.fs.Path(folder)
         path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
-        rows = None
-        gc.collect()
-        spark._jvm.System.gc()  # shuffle files go once the driver has dropped what refers to them
 
 
 def kept(spark: SparkSession, key: tuple, make):
