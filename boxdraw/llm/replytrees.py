@@ -6,8 +6,9 @@ d takes about log2(d) joins.  Leaves are ranked by the mean score of their branc
 chosen branches are listed by following the jumps from the longest to the shortest.  Each chosen branch
 becomes one conversation.
 
-A node whose parent is null or absent is a root.  Nodes that reach no root (a cycle) belong to no
-branch.  Null text and null role count as empty.  Equal rows stay as separate nodes.
+A node whose parent is null or absent is a root.  Nodes that reach no root (a cycle) and nodes without
+tree_id belong to no branch.  Null text and null role count as empty.  Equal rows stay as separate nodes.
+Turns without conv_id make one conversation, whose conv_id is null.
 
 The template marks a turn as ``<s>`` role ``[INST]`` text ``[/INST]</s>``.  Inside a role or a text each
 control string gets one backslash after its first character, on top of any that stand there already;
@@ -97,10 +98,14 @@ def read_back(formatted: Column) -> Column:
 
 
 def linear_messages(convs: DataFrame) -> DataFrame:
-    """A table of turns as trees without forks: each turn replies to the one before it."""
+    """A table of turns as trees without forks: each turn replies to the one before it.
+
+    tree_id is a struct of conv_id and whether it is null, so that turns without conv_id are kept.
+    """
     order = Window.partitionBy("conv_id").orderBy("turn", F.coalesce("role", F.lit("")), F.coalesce("text", F.lit("")))
     rows = convs.select("conv_id", "role", "text", F.row_number().over(order).cast("bigint").alias("node_id"))
-    return rows.select(F.col("conv_id").alias("tree_id"), "node_id", F.when(F.col("node_id") > 1, F.col("node_id") - 1).alias("parent_id"), "role", "text", F.lit(0.0).alias("score"))
+    tree = F.struct(F.col("conv_id").isNull().alias("none"), F.coalesce("conv_id", F.lit(0)).alias("id")).alias("tree_id")
+    return rows.select(tree, "node_id", F.when(F.col("node_id") > 1, F.col("node_id") - 1).alias("parent_id"), "role", "text", F.lit(0.0).alias("score"))
 
 
 def op3_reply_trees(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -111,7 +116,7 @@ def op3_reply_trees(spark: SparkSession, sf_dir: str) -> DataFrame:
     messages = written(linear_messages(convs.unionByName(extra)), "messages")
     out = conversations(messages)
     loss = F.transform("loss", lambda x: unescape(F.substring(F.col("formatted"), x["start"] + 1, x["length"])))
-    out = out.select(F.col("tree_id").alias("conv_id"), "formatted", read_back(F.col("formatted")).alias("turns"), F.array_join(loss, "").alias("learned"))
+    out = out.select(F.when(~F.col("tree_id.none"), F.col("tree_id.id")).alias("conv_id"), "formatted", read_back(F.col("formatted")).alias("turns"), F.array_join(loss, "").alias("learned"))
     return out.select(
         "conv_id", F.size("turns").cast("bigint").alias("n_turns"),
         F.sha2(F.encode(F.array_join(F.transform("turns", lambda x: F.concat(x["role"], F.lit("\n"), x["text"], F.lit("\n"))), ""), "UTF-8"), 256).alias("turns_sha256"),

@@ -30,10 +30,11 @@ def test_branches_by_score(spark):
 
 def test_long_chain_and_empty(spark, tmp_path):
     schema = "conv_id bigint, turn bigint, role string, text string"
-    rows = [(1, i, "assistant" if i % 2 else "user", f"t{i}\n</s>") for i in range(150)] + [(2, 0, None, None), (2, 0, None, None)]
+    rows = [(1, i, "assistant" if i % 2 else "user", f"t{i}\n</s>") for i in range(150)] + [(2, 0, None, None), (2, 0, None, None), (None, 1, "assistant", "b"), (None, 0, "user", "a"), (0, 0, "user", "zero")]
     spark.createDataFrame(rows, schema).write.parquet(f"{tmp_path}/a/conversations.parquet")
     got = {r["conv_id"]: r for r in replytrees.op3_reply_trees(spark, f"{tmp_path}/a").collect()}
     assert got[1]["n_turns"] == 150 and got[2]["n_turns"] == 2 and got[1]["loss_chars"] == sum(len(t) for _, i, _, t in rows[:150] if i % 2)
+    assert set(got) == {1, 2, -7, None, 0} and got[None]["n_turns"] == 2 and got[None]["loss_chars"] == 1 and got[0]["n_turns"] == 1
     spark.createDataFrame([], schema).write.parquet(f"{tmp_path}/b/conversations.parquet")
     assert [r["conv_id"] for r in replytrees.op3_reply_trees(spark, f"{tmp_path}/b").collect()] == [-7]
 
@@ -45,6 +46,8 @@ def test_nearest_equals_brute_force(spark):
     rows += [(2000, None), (2001, [0.0] * 12), (2002, [float("nan")] * 12), (2003, [1.0] * 5), (2020, [2.0] * 5)]
     df = spark.createDataFrame(rows, "vec_id bigint, embedding array<double>")
     got = {}
+    df = df.unionByName(spark.createDataFrame([(3000, [5e-324] * 12)], df.schema))  # denormal components count as not zero
+    rows.append((3000, [5e-324] * 12))
     for r in blockknn.nearest(df, F.col("vec_id") % 20 == 0, 20, 16, 64).collect():
         got.setdefault(r["query_id"], []).append((r["rank"], r["vec_id"], r["score"]))
     good = [(i, v) for i, v in rows if v and i not in (2001, 2002)]
