@@ -4,8 +4,10 @@ Vectors are coded as int8 with one scale each.  A tile is the product of a block
 block of candidate codes; with the scales it gives every inner product up to a bound on the error of
 coding.  A candidate whose upper bound lies below the k-th best lower bound of its query cannot be among
 the k nearest; the others are computed again from the original vectors in double precision (components
-added in order).  Each task keeps the k best of a query block over all its tiles, and the survivors of
-all tasks are merged by rank.
+added in order) and go through a heap of k for each query.  The blocks form a grid of cells: a task walks
+the query blocks of a cell one after another, each over all candidate blocks of the cell, and hands on what
+the heaps hold; these are merged by rank.  The sides of the grid follow the sizes of both sets, so that few
+bytes are copied.
 
 Null vectors, vectors with a null or non-finite component and zero vectors take no part.  A query meets
 only candidates of its own length.  Rows that share the query's vec_id count as the query's own.
@@ -14,6 +16,7 @@ only candidates of its own length.  Rows that share the query's vec_id count as
 from __future__ import annotations
 
 from collections.abc import Iterator
+from heapq import heappush, heapreplace
 
 import numpy as np
 import pyarrow as pa
@@ -24,7 +27,6 @@ from .common import partitions, table, written
 
 QUERY_BLOCK = 512
 BLOCK = 4096
-HELD_BLOCKS = 32
 
 _BLOCKS = "dim int, block bigint, ids binary, vectors binary"
 
@@ -72,7 +74,7 @@ def blocks(vectors: DataFrame, size: int) -> DataFrame:
 
 def code(x: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """int8 codes, scale of each row, and its sum of absolute values."""
-    scale = np.abs(x).max(axis=1) / 127.0
+    scale = np.maximum(np.abs(x).max(axis=1) / 127.0, np.finfo(np.float64).tiny)  # of denormal rows it would be 0
     return np.rint(x / scale[:, None]).astype(np.int8), scale, np.abs(x).sum(axis=1)
 
 
@@ -85,7 +87,7 @@ def exact(q: np.ndarray, x: np.ndarray) -> np.ndarray:
 
 
 class Best:
-    """The k best (score, id) of each query of one block so far."""
+    """A heap of the k best (score, -id) of each query of one block so far."""
 
     def __init__(self, ids: np.ndarray, q: np.ndarray, k: int):
         self.ids, self.q, self.k = ids, q, k
@@ -93,7 +95,7 @@ class Best:
         self.coded_mass = np.abs(self.codes.astype(np.float64)).sum(axis=1) * self.scale
         self.wide = self.codes.astype(np.float32 if q.shape[1] <= 1000 else np.float64)
         self.least = np.full(len(ids), -np.inf)
-        self.found = (np.zeros(0, np.int64), np.zeros(0), np.zeros(0, np.int64))
+        self.heaps: list[list[tuple[float, int]]] = [[] for _ in ids]
 
     def tile(self, ids: np.ndarray, x: np.ndarray, coded: tuple) -> None:
         codes, scale, mass = coded
@@ -109,47 +111,51 @@ class Best:
         if not len(a):
             return
         score = np.concatenate([exact(self.q[a[i : i + 65536]], x[b[i : i + 65536]]) for i in range(0, len(a), 65536)])
-        at, s, v = (np.concatenate(z) for z in zip(self.found, (a, score, ids[b])))
-        order = np.lexsort((v, -s, at))
-        at, s, v = at[order], s[order], v[order]
-        first = np.searchsorted(at, np.arange(len(self.ids)))
-        rank = np.arange(len(at)) - first[at]
-        keep = rank < self.k
-        self.found = (at[keep], s[keep], v[keep])
-        last = rank == self.k - 1
-        self.least[at[last]] = s[last]
+        beats = score >= self.least[a]
+        for i, item in zip(a[beats].tolist(), zip(score[beats].tolist(), (-ids[b[beats]]).tolist())):
+            heap = self.heaps[i]
+            if len(heap) < self.k:
+                heappush(heap, item)
+            elif item > heap[0]:
+                heapreplace(heap, item)
+            if len(heap) == self.k:
+                self.least[i] = heap[0][0]
 
     def rows(self) -> pa.RecordBatch:
-        at, s, v = self.found
-        return pa.RecordBatch.from_arrays([pa.array(self.ids[at]), pa.array(v), pa.array(s)], ["query_id", "vec_id", "score"])
+        found = [(q, -v, s) for q, heap in zip(self.ids.tolist(), self.heaps) for s, v in heap]
+        return pa.RecordBatch.from_arrays([pa.array([r[i] for r in found], t) for i, t in enumerate((pa.int64(), pa.int64(), pa.float64()))], ["query_id", "vec_id", "score"])
 
 
 def nearest(vectors: DataFrame, is_query: Column, k: int, query_block: int = QUERY_BLOCK, block: int = BLOCK) -> DataFrame:
     """(query_id, rank, vec_id, score): the k largest inner products of each query among all other rows."""
     spark = vectors.sparkSession
     every = usable(vectors)
-    groups = partitions(spark)
-    c = written(blocks(every, block), "candidates").withColumn("g", F.pmod(F.xxhash64("block"), F.lit(groups)).cast("int"))
-    q = written(blocks(every.where(is_query), query_block), "queries")
-    q = q.select("dim", F.col("block").alias("q"), F.col("ids").alias("q_ids"), F.col("vectors").alias("q_vectors"), F.explode(F.sequence(F.lit(0), F.lit(groups - 1))).alias("g"))
+    c, q = written(blocks(every, block), "candidates"), written(blocks(every.where(is_query), query_block), "queries")
+    cells = partitions(spark)
+    share = (q.count() * query_block + 1) / (c.count() * block + 1)
+    q_side = max(1, min(cells, round((cells * share) ** 0.5)))
+    c_side = -(-cells // q_side)
+    own = lambda side: F.pmod(F.xxhash64("block"), F.lit(side)).cast("int")
+    c = c.withColumn("g", F.explode(F.sequence(F.lit(0), F.lit(q_side - 1)))).withColumn("g", F.col("g") * c_side + own(c_side))
+    q = q.select("dim", F.col("block").alias("q"), F.col("ids").alias("q_ids"), F.col("vectors").alias("q_vectors"), own(q_side).alias("_row"), F.explode(F.sequence(F.lit(0), F.lit(c_side - 1))).alias("g"))
+    q = q.withColumn("g", F.col("_row") * c_side + F.col("g")).drop("_row")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: dict[int, Best] = {}
-        coded: tuple = (None, None)
+        now, best = None, None
         for batch in batches:
-            for row in batch.to_pylist():
-                if row["q"] not in held:
-                    if len(held) >= HELD_BLOCKS:
-                        yield held.pop(next(iter(held))).rows()
-                    held[row["q"]] = Best(np.frombuffer(row["q_ids"], "i8"), np.frombuffer(row["q_vectors"]).reshape(-1, row["dim"]), k)
-                if coded[0] != row["block"]:
-                    x = np.frombuffer(row["vectors"]).reshape(-1, row["dim"])
-                    coded = (row["block"], (np.frombuffer(row["ids"], "i8"), x, code(x)))
-                held[row["q"]].tile(*coded[1])
-        for best in held.values():
+            for i in range(batch.num_rows):
+                row = batch.slice(i, 1).to_pylist()[0]
+                if now != row["q"]:
+                    if best is not None:
+                        yield best.rows()
+                    now, best = row["q"], Best(np.frombuffer(row["q_ids"], "i8"), np.frombuffer(row["q_vectors"]).reshape(-1, row["dim"]), k)
+                x = np.frombuffer(row["vectors"]).reshape(-1, row["dim"])
+                best.tile(np.frombuffer(row["ids"], "i8"), x, code(x))
+        if best is not None:
             yield best.rows()
 
-    tiles = c.join(q, ["g", "dim"]).select("dim", "block", "ids", "vectors", "q", "q_ids", "q_vectors")
+    # the left side of a merge join is walked once: each query block meets all candidates of its cell in a row
+    tiles = q.join(c.hint("merge"), ["g", "dim"]).select("dim", "block", "ids", "vectors", "q", "q_ids", "q_vectors")
     found = tiles.mapInArrow(run, "query_id bigint, vec_id bigint, score double")
     best = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     return found.withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
