@@ -281,25 +281,31 @@ def components(edges: DataFrame) -> DataFrame:
 
 
 def linked(docs: DataFrame, units: Callable[[], Units], signs: DataFrame, lists: DataFrame) -> DataFrame:
-    """(node, component) of the classes that lists (h, salt, c, n, pos) bring together and that are alike.
+    """(node, component) of the classes that lists (h, salt, c, n, pos, lo) bring together and that are alike.
 
-    A class without a link has no row.  lists is a written table; n is the size of the class and pos the
-    place of h in its order (-1: unknown).  Before all pairs of different components are tried, members
-    of a list that stand next to each other in a shuffled order are: in a large group of near copies this
-    leaves few outside the main component.
+    A class without a link has no row.  lists is a written table; n is the size of the class, pos the
+    place of h in its order (-1: unknown) and lo the leader of the part (h, salt).  Long lists come in
+    parts with salts from 1; the leaders of the parts are linked with each other.  Before all pairs of
+    different components are tried, members of a part that stand next to each other in a shuffled order
+    are: in a large group of near copies this leaves few outside the main component.
     """
-    lead = written(lists.groupBy("h").agg(F.min("c").alias("leader"), F.count("*").alias("_n")), "leaders")
     size = lists.groupBy("c").agg(F.min("n").alias("n"))
-    stars = hub_join(lists, lead, "h").where("c <> leader").groupBy(F.col("c").alias("a"), F.col("leader").alias("b")).agg(F.min("n").alias("n"))
-    stars = stars.join(size.select(F.col("c").alias("b"), F.col("n").alias("n2")), "b").where(sizes_allow(F.col("n"), F.col("n2")))
-    tried = written(stars.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")), "tried")
+    stars = lists.where("c <> lo").select(F.col("c").alias("a"), F.col("lo").alias("b"), "n")
+    parts = lists.where("salt > 0 and c = lo").select("h", "c", "n")  # one row for a part, so few
+    chief = parts.groupBy("h").agg(F.min("c").alias("b"))
+    stars = stars.unionByName(parts.join(chief, "h").where("c <> b").select(F.col("c").alias("a"), "b", "n"))
+    stars = stars.groupBy("a", "b").agg(F.min("n").alias("n")).join(size.select(F.col("c").alias("b"), F.col("n").alias("n2")), "b").where(sizes_allow(F.col("n"), F.col("n2")))
+    tried = written(stars.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "tried")
     edges = written(verified(docs, units, signs, tried), "links")
     found = written(components(edges), "components")
 
     def unsettled() -> DataFrame:
-        placed = written(lists.join(found.withColumnRenamed("node", "c"), "c", "left").select("h", "salt", "c", "n", "pos", F.coalesce("component", "c").alias("k")), "placed")
-        open_lists = written(placed.groupBy("h").agg(F.min("k").alias("lo"), F.max("k").alias("hi"), F.count("*").alias("_n")).where("lo <> hi").select("h", "_n"), "open")
-        return hub_join(placed, open_lists, "h")
+        placed = lists.join(found.withColumnRenamed("node", "c"), "c", "left").select("h", "salt", "c", "n", "pos", F.coalesce("component", "c").alias("k"))
+        part = Window.partitionBy("h", "salt")
+        placed = written(placed.withColumns({"lo": F.min("k").over(part), "hi": F.max("k").over(part)}).where("lo <> hi or salt > 0"), "open")
+        hot = placed.where("salt > 0").groupBy("h").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi")).where("lo <> hi")
+        long = placed.where("salt > 0").join(F.broadcast(hot.select("h")), "h", "left_semi")  # at most one h for each LIST_ROWS rows
+        return placed.where("salt = 0").unionByName(long).drop("lo", "hi")
 
     rest = unsettled()
     shuffled = Window.partitionBy("h", "salt").orderBy(F.xxhash64("c", F.lit("next")))
@@ -325,7 +331,7 @@ def linked(docs: DataFrame, units: Callable[[], Units], signs: DataFrame, lists:
 
 
 def multiple(rows: DataFrame) -> DataFrame:
-    """Rows (h, salt, c, n, pos) of lists that hold two classes or more; written."""
+    """Rows (h, salt, c, n, pos, lo) of lists that hold two classes or more, with the leader of the part; written."""
     same = Window.partitionBy("h", "salt")
     kept = rows.withColumns({"lo": F.min("c").over(same), "hi": F.max("c").over(same)}).where("lo <> hi or salt > 0")
-    return written(kept.select("h", "salt", "c", "n", "pos").distinct(), "lists")
+    return written(kept.select("h", "salt", "c", "n", "pos", "lo").distinct(), "lists")

@@ -30,6 +30,8 @@ from .neardup import Shingler, class_key, hub_join, linked, mix, multiple, slabs
 HOT = 1 << 17
 HOT_FROM = 16
 LIST_ROWS = 20_000
+#: Classes that a task remembers as listed; a class listed again costs rows and changes nothing.
+LISTED = 200_000
 #: Hashes that a task holds before it hands their counts on.
 COUNTED = 1_000_000
 MOST_LIGHT = 12
@@ -172,11 +174,19 @@ def _postings(docs: DataFrame, hot: tuple[np.ndarray, np.ndarray], light: int) -
         rank = np.zeros(len(values) + 1, np.uint64)  # by frequency from 1, and 0 for all that are not hot
         rank[np.lexsort((values, df))] = np.arange(1, len(values) + 1)
         often = np.concatenate(([0], np.sort(df)))
+        seen: set[int] = set()  # classes that this task has listed: copies are listed once
         for batch in small(batches):
             for _, hashes, ends in _sets(shingles, batch.column(0).to_pylist()):
                 starts = np.concatenate(([0], ends[:-1]))
                 sizes = ends - starts
                 keys = np.array([class_key(hashes[a:b]) for a, b in zip(starts, ends)], np.int64)
+                fresh = np.zeros(len(keys), bool)
+                for i, key in enumerate(keys.tolist()):
+                    if key not in seen:
+                        fresh[i] = True
+                        seen.add(key)
+                if len(seen) > LISTED:
+                    seen.clear()
                 top = (hashes >> np.uint64(32)).astype(np.uint32)
                 place = np.searchsorted(values, top)
                 if len(values):
@@ -186,12 +196,12 @@ def _postings(docs: DataFrame, hot: tuple[np.ndarray, np.ndarray], light: int) -
                 owner = np.repeat(np.arange(len(ends)), sizes)
                 pos = np.arange(len(hashes)) - starts[owner]
                 wanted = pos < (sizes - (3 * sizes + 3) // 4 + 1)[owner]
-                wanted &= ((sizes > light) | (4 * sizes // 3 > light))[owner]
+                wanted &= (fresh & ((sizes > light) | (4 * sizes // 3 > light)))[owner]
                 at = np.flatnonzero(wanted)
                 salts = -(-often[(tokens[at] >> np.uint64(RANK_FROM)).astype(np.int64)] // LIST_ROWS)
                 salt = np.where(salts > 1, (keys[owner[at]].astype(np.uint64) % np.maximum(salts, 1).astype(np.uint64)).astype(np.int64) + 1, 0)
                 parts = [((mix(tokens[at]) & mask).astype(np.int64), salt, keys[owner[at]], sizes[owner[at]], pos[at])]
-                for i in np.flatnonzero((sizes > 1) & (sizes <= light)).tolist():
+                for i in np.flatnonzero(fresh & (sizes > 1) & (sizes <= light)).tolist():
                     own = hashes[starts[i] : ends[i]]
                     for t, c in subset_sizes(int(sizes[i]), light):
                         tag = np.uint64(min(sizes[i], t) * 64 + max(sizes[i], t) + 1)
