@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import written
+from .common import settled, written
 
 N_WORDS = 5
 BLOOM_BITS_MOST = 1 << 27
@@ -289,6 +289,7 @@ def linked(docs: DataFrame, units: Callable[[], Units], signs: DataFrame, lists:
     different components are tried, members of a part that stand next to each other in a shuffled order
     are: in a large group of near copies this leaves few outside the main component.
     """
+    spark = docs.sparkSession
     size = lists.groupBy("c").agg(F.min("n").alias("n"))
     stars = lists.where("c <> lo").select(F.col("c").alias("a"), F.col("lo").alias("b"), "n")
     parts = lists.where("salt > 0 and c = lo").select("h", "c", "n")  # one row for a part, so few
@@ -296,7 +297,7 @@ def linked(docs: DataFrame, units: Callable[[], Units], signs: DataFrame, lists:
     stars = stars.unionByName(parts.join(chief, "h").where("c <> b").select(F.col("c").alias("a"), "b", "n"))
     stars = stars.groupBy("a", "b").agg(F.min("n").alias("n")).join(size.select(F.col("c").alias("b"), F.col("n").alias("n2")), "b").where(sizes_allow(F.col("n"), F.col("n2")))
     tried = written(stars.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "tried")
-    edges = written(verified(docs, units, signs, tried), "links")
+    edges = settled(spark, "links", lambda: verified(docs, units, signs, tried))
     found = written(components(edges), "components")
 
     def unsettled() -> DataFrame:
@@ -315,7 +316,7 @@ def linked(docs: DataFrame, units: Callable[[], Units], signs: DataFrame, lists:
     pairs = pairs.select(F.least("c", "b").alias("a"), F.greatest("c", "b").alias("b")).distinct().join(tried, ["a", "b"], "left_anti")
     pairs = written(pairs, "tried")
     if not pairs.isEmpty():
-        edges = edges.union(written(verified(docs, units, signs, pairs), "links"))
+        edges = edges.union(settled(spark, "links", lambda: verified(docs, units, signs, pairs)))
         tried = tried.union(pairs)
         found = written(components(edges), "components")
         rest = unsettled()
@@ -326,7 +327,7 @@ def linked(docs: DataFrame, units: Callable[[], Units], signs: DataFrame, lists:
     cross = written(cross.select(F.col("c").alias("a"), "b").distinct().join(tried, ["a", "b"], "left_anti"), "tried")
     if cross.isEmpty():
         return found
-    last = written(verified(docs, units, signs, cross), "links")
+    last = settled(spark, "links", lambda: verified(docs, units, signs, cross))
     return found if last.isEmpty() else components(edges.union(last))
 
 

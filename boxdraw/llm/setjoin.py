@@ -227,9 +227,15 @@ def join(docs: DataFrame) -> DataFrame:
 def _join(docs: DataFrame) -> DataFrame:
     spark = docs.sparkSession
     buckets = min(1 << 12, 1 << (4 * partitions(spark)).bit_length())
-    scanned = written(_scan(docs, buckets), "scanned")
-    values, df, mean_list = _hot(scanned.where("bucket is not null").select("bucket", "counts", "lows", "often"), buckets)
-    signs = scanned.where("bucket is null").select("doc_id", "n_shingles", "c")
+    hot: list = []
+
+    def signed() -> DataFrame:
+        scanned = written(_scan(docs, buckets), "scanned")
+        hot.extend(_hot(scanned.where("bucket is not null").select("bucket", "counts", "lows", "often"), buckets))
+        return scanned.where("bucket is null").select("doc_id", "n_shingles", "c")
+
+    signs = settled(spark, "signs", signed)
+    values, df, mean_list = hot
     small = {r["n_shingles"]: r["count"] for r in signs.where(F.col("n_shingles").between(1, 64)).groupBy("n_shingles").count().collect()}
     light = boundary(small, mean_list)
     lists = multiple(_postings(docs, (values, df), light))
