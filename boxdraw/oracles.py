@@ -107,7 +107,7 @@ draws AS (SELECT qid, draw, pid, c0, c1, w, tries FROM first_k WHERE draw < k)""
 
 def uniform(merge: bool = False) -> str:
     """CTEs up to draws(qid, draw, pid, c0, c1, w, tries) of uniform draws over layout, nodes and boxes."""
-    runs = "runs AS (SELECT qid, lo, hi, interior FROM cover)"
+    runs = merged() if merge else "runs AS (SELECT qid, lo, hi, interior FROM cover)"
     return ", ".join([cover(), runs, alias("top", "(SELECT qid, lo, hi - lo AS m FROM runs)", "qid", "lo", "m"), stream(), drawn("pick", "js", "top", "qid", "run"),
         f"spot AS (SELECT k.*, r.interior, r.lo + {u(chr(39) + '1' + chr(39), chr(39) + 'place' + chr(39), 'k.qid', 'k.j')} % (r.hi - r.lo) AS pos FROM pick k JOIN runs r ON r.qid = k.qid AND r.lo = k.item)",
         "accepted AS (SELECT s.qid, s.j, s.k, l.pid, l.c0, l.c1, l.w FROM spot s JOIN layout l USING (pos) WHERE s.interior OR (l.c0 BETWEEN s.lo0 AND s.hi0 AND l.c1 BETWEEN s.lo1 AND s.hi1))", ACCEPTED])
@@ -157,7 +157,34 @@ def ranged(weighted: bool) -> str:
 
 
 def q(*parts: str, tail: str) -> str:
-    return "WITH " + ", ".join(parts) + " " + tail
+    return "WITH " + ", ".join(parts).replace(" AS (SELECT", " AS MATERIALIZED (SELECT") + " " + tail
+
+
+def steps_down(levels: int) -> list[str]:
+    """CTEs d1 .. d<levels> and f, spot: from d0 (with node) by the child tables kid to a leaf, by pts to pos."""
+    out = []
+    for v in range(levels):
+        out.append(f"e{v} AS (SELECT d.*, {u(_SEED, chr(39) + f'child{v}' + chr(39), 'd.qid', 'd.j')} % s.slots AS cell_at FROM d{v} d LEFT JOIN (SELECT DISTINCT grp, slots FROM kid) s ON s.grp = d.node)")
+        out.append(f"d{v + 1} AS (SELECT d.* EXCLUDE (cell_at, node), CASE WHEN t.item IS NULL THEN d.node WHEN {u(_SEED, chr(39) + f'coin{v}' + chr(39), 'd.qid', 'd.j')} % t.total < t.own THEN t.item ELSE t.alias END AS node FROM e{v} d LEFT JOIN kid t ON t.grp = d.node AND t.slot = d.cell_at)")
+    out.append(f"f AS (SELECT d.*, {u(_SEED, chr(39) + 'leaf' + chr(39), 'd.qid', 'd.j')} % s.slots AS cell_at FROM d{levels} d LEFT JOIN (SELECT DISTINCT grp, slots FROM pts) s ON s.grp = d.node)")
+    out.append(f"spot AS (SELECT f.*, CASE WHEN t.item IS NULL THEN NULL WHEN {u(_SEED, chr(39) + 'leafcoin' + chr(39), 'f.qid', 'f.j')} % t.total < t.own THEN t.item ELSE t.alias END AS pos FROM f LEFT JOIN pts t ON t.grp = f.node AND t.slot = f.cell_at)")
+    return out
+
+
+def weighted_scan(levels: int) -> str:
+    """Up to draws: whole runs and single boundary points by weight, runs walked down to a point."""
+    return ", ".join([cover(), "mixed AS (SELECT qid, lo AS item, wsum AS m, node FROM cover WHERE interior AND wsum > 0 UNION ALL SELECT c.qid, l.pos, l.w, NULL FROM cover c JOIN layout l ON l.leaf = c.node JOIN boxes ON boxes.qid = c.qid WHERE NOT c.interior AND c.wsum > 0 AND " + holds(2, "l") + ")",
+        alias("top", "mixed", "qid", "item", "m"), alias("kid", "(SELECT parent, node, wsum FROM nodes WHERE level > 0)", "parent", "node", "wsum"), alias("pts", "layout", "leaf", "pos", "w"),
+        "js AS (SELECT qid, k, unnest(range(0, k)) AS j FROM boxes)", drawn("pick", "js", "top", "qid", "run"), "d0 AS (SELECT k.*, r.node FROM pick k JOIN mixed r ON r.qid = k.qid AND r.item = k.item)", *steps_down(levels),
+        "draws AS (SELECT s.qid, s.j AS draw, l.pid, l.c0, l.c1, l.w, 1 AS tries FROM spot s JOIN layout l ON l.pos = coalesce(s.pos, s.item))"])
+
+
+def merged() -> str:
+    """Neighbouring runs of one kind of a cover as one run."""
+    return "broken AS (SELECT *, CASE WHEN lag(hi) OVER w = lo AND lag(interior) OVER w = interior THEN 0 ELSE 1 END AS new FROM cover WINDOW w AS (PARTITION BY qid ORDER BY lo)), numbered AS (SELECT *, sum(new) OVER (PARTITION BY qid ORDER BY lo) AS run FROM broken), runs AS (SELECT qid, min(lo) AS lo, max(hi) AS hi, bool_and(interior) AS interior FROM numbered GROUP BY qid, run)"
+
+
+_SEED = "'1'"
 
 
 DRAWS = "SELECT qid, draw, pid, c0, c1, w, CAST(tries AS BIGINT) AS tries FROM draws"

@@ -80,7 +80,7 @@ for _kind, _sql in TREES.items():
     query(f"uniform_scan_{_kind}", o.q(o.P2, o.LINE, _sql, o.scan(), tail=o.DRAWS))(lambda s, d, k=_kind: draw.uniform(index(s, d, k), line_boxes(s), boundary_scan=True))
     query(f"weighted_combined_{_kind}", o.q(o.P2, o.LINE, _sql, o.combined({"median": 11, "morton": 16, "packed": 4}[_kind]), tail=o.DRAWS))(lambda s, d, k=_kind: draw.weighted(index(s, d, k), line_boxes(s)))
     query(f"weighted_dual_{_kind}")(lambda s, d, k=_kind: draw.weighted(index(s, d, k), line_boxes(s), inner="dual"))
-    query(f"weighted_scan_{_kind}")(lambda s, d, k=_kind: draw.weighted(index(s, d, k), line_boxes(s), boundary_scan=True))
+    query(f"weighted_scan_{_kind}", o.q(o.P2, o.LINE, _sql, o.weighted_scan({"median": 11, "morton": 16, "packed": 4}[_kind]), tail=o.DRAWS))(lambda s, d, k=_kind: draw.weighted(index(s, d, k), line_boxes(s), boundary_scan=True))
     query(f"expected_refusal_{_kind}", o.q(o.P2, o.LINE, _sql, o.cover(), tail="SELECT qid, cover_mass, coalesce(n, 0) AS box_mass FROM (SELECT qid, CAST(sum(wsum) AS BIGINT) AS cover_mass FROM cover GROUP BY qid) LEFT JOIN (SELECT qid, CAST(sum(w) AS BIGINT) AS n FROM boxes JOIN p ON " + o.holds() + " GROUP BY qid) USING (qid)"))(lambda s, d, k=_kind: draw.expected_refusal(index(s, d, k), line_boxes(s), "w"))
 
 MEDIAN, MORTON = TREES["median"], TREES["morton"]
@@ -99,11 +99,16 @@ def _morton_keys(spark, sf):
 query("morton_cover_merged", o.q(o.P2, o.LINE, MORTON, o.cover(), "b AS (SELECT *, CASE WHEN lag(hi) OVER w = lo AND lag(interior) OVER w = interior THEN 0 ELSE 1 END AS new FROM cover WINDOW w AS (PARTITION BY qid ORDER BY lo))", "r AS (SELECT *, sum(new) OVER (PARTITION BY qid ORDER BY lo) AS run FROM b)", tail="SELECT qid, CAST(run AS BIGINT) AS run, min(lo) AS lo, max(hi) AS hi, bool_and(interior) AS interior, count(*) AS pieces FROM r GROUP BY qid, run"))(lambda s, d: merge_adjacent(cover(index(s, d, "morton"), line_boxes(s))))
 query("hilbert_cover")(lambda s, d: cover(kept(s, ("hilbert", d), lambda: layouts.morton(pts.lineitem_plane(s, d), 2, LEAF, curve="hilbert")), line_boxes(s)))
 query("sharded_median_tightness")(lambda s, d: tightness(kept(s, ("sharded", d), lambda: layouts.median_sharded(pts.lineitem_plane(s, d), 2, LEAF, 8)), line_boxes(s)))
-query("ball_cover")(lambda s, d: cover(index(s, d), s.createDataFrame([(1, 3000000, 1000, 200000, 10), (2, 5000000, 1200, 900000, 10)], "qid bigint, m0 bigint, m1 bigint, r bigint, k bigint"), Ball(2)))
+_BALL = "boxes AS (SELECT * FROM (VALUES (1, 3000000, 1000, 200000), (2, 5000000, 1200, 900000)) t(qid, m0, m1, r))"
+_NEAR = " + ".join(f"pow(CAST(greatest(n.b_lo{i} - m{i}, 0, m{i} - n.b_hi{i}) AS DOUBLE), 2)" for i in (0, 1))
+_FAR = " + ".join(f"pow(CAST(greatest(abs(n.b_lo{i} - m{i}), abs(n.b_hi{i} - m{i})) AS DOUBLE), 2)" for i in (0, 1))
+_BALL_COVER = f"rel AS (SELECT CAST(qid AS BIGINT) AS qid, n.*, {_NEAR} <= pow(CAST(r AS DOUBLE), 2) AS met, {_FAR} <= pow(CAST(r AS DOUBLE), 2) AS inner_one FROM boxes, nodes n)"
+query("ball_cover", o.q(o.P2, _BALL, MEDIAN, _BALL_COVER, tail="SELECT a.qid, a.node, a.lo, a.hi, a.wsum, a.inner_one AS interior FROM rel a LEFT JOIN rel b ON b.qid = a.qid AND b.node = a.parent WHERE a.met AND NOT coalesce(b.inner_one, false) AND (a.inner_one OR a.is_leaf)"))(lambda s, d: cover(index(s, d), s.createDataFrame([(1, 3000000, 1000, 200000, 10), (2, 5000000, 1200, 900000, 10)], "qid bigint, m0 bigint, m1 bigint, r bigint, k bigint"), Ball(2)))
 query("lca_node", o.q(o.P2, o.LINE, MEDIAN, "met AS (SELECT qid, n.node, n.level FROM boxes JOIN nodes n ON " + o._rel(2, "n")[0] + ")", "alone AS (SELECT qid, level, min(node) AS node, count(*) AS c FROM met GROUP BY 1, 2)", tail="SELECT qid, node, CAST(level AS INTEGER) AS level FROM (SELECT *, bool_and(c = 1) OVER (PARTITION BY qid ORDER BY level) AS ok FROM alone) WHERE ok QUALIFY row_number() OVER (PARTITION BY qid ORDER BY level DESC) = 1"))(lambda s, d: lca(index(s, d), line_boxes(s)))
 query("cost_model", o.q(o.P2, o.LINE, MEDIAN, o.cover(), "met AS (SELECT qid, count(*) AS visited FROM boxes JOIN nodes n ON " + o._rel(2, "n")[0] + " LEFT JOIN nodes q ON q.node = n.parent WHERE NOT coalesce(" + o._rel(2, "q")[1] + ", false) GROUP BY qid)", tail="SELECT b.qid, k, coalesce(visited, 0) AS visited, coalesce(m, 0) AS m, coalesce(visited, 0) + coalesce(m, 0) + k AS cost FROM boxes b LEFT JOIN met USING (qid) LEFT JOIN (SELECT qid, count(*) AS m FROM cover GROUP BY qid) USING (qid)"))(lambda s, d: cost_model(index(s, d), line_boxes(s)))
 query("alias_cost", o.q(o.P2, o.LINE, MEDIAN, o.cover(), tail="SELECT qid, count(*) AS m, count(*) FILTER (interior) AS interior, count(*) FILTER (NOT interior) AS boundary, CAST(coalesce(sum(hi - lo) FILTER (NOT interior), 0) AS BIGINT) AS scanned FROM cover GROUP BY qid"))(lambda s, d: stats.alias_cost(index(s, d), line_boxes(s)))
-query("planner_choice")(lambda s, d: planner.choose(index(s, d), line_boxes(s, 1000)))
+_SIDES = "c AS (SELECT qid, CAST(coalesce(sum(hi - lo) FILTER (interior), 0) AS BIGINT) AS i, CAST(coalesce(sum(hi - lo) FILTER (NOT interior), 0) AS BIGINT) AS e FROM cover GROUP BY qid), r AS (SELECT qid, CAST(1000 AS BIGINT) AS k, coalesce(i, 0) AS i, coalesce(e, 0) AS e, coalesce(i, 0) + coalesce(e, 0) // 2 AS x FROM boxes LEFT JOIN c USING (qid))"
+query("planner_choice", o.q(o.P2, o.LINE, MEDIAN, o.cover(), _SIDES, tail="SELECT qid, k, x AS expected, e AS boundary, CASE WHEN i + e = 0 THEN 'empty' WHEN k <= 4 AND x >= 0.3 * (SELECT count(*) FROM p) THEN 'random_descent' WHEN k >= 0.5 * x THEN 'range_then_draw' WHEN k * (i + e) / CAST(greatest(x, 1) AS DOUBLE) - k > e THEN 'boundary_scan' ELSE 'cover' END AS method FROM r"))(lambda s, d: planner.choose(index(s, d), line_boxes(s, 1000)))
 
 # ---- alias tables
 
@@ -120,7 +125,7 @@ query("alias_mass", o.q(o.ORDERS, _ITEMS, tail="SELECT g AS grp, pid AS item, CA
 # ---- more draws
 
 query("uniform_draws_cdf", o.q(o.P2, o.LINE, MEDIAN, o.cdf(), tail=o.DRAWS))(lambda s, d: draw.uniform(index(s, d), line_boxes(s), chooser="cdf"))
-query("uniform_draws_merged")(lambda s, d: draw.uniform(index(s, d, "morton"), line_boxes(s), merge=True))
+query("uniform_draws_merged", o.q(o.P2, o.LINE, MORTON, o.uniform(True), tail=o.DRAWS))(lambda s, d: draw.uniform(index(s, d, "morton"), line_boxes(s), merge=True))
 query("uniform_draws_fast_rng")(lambda s, d: draw.uniform(index(s, d), line_boxes(s), mode="fast"))
 query("weighted_cumulative", o.q(o.P2, o.LINE, MEDIAN, o.cumulative(), tail=o.DRAWS))(lambda s, d: draw.weighted(index(s, d), line_boxes(s), inner="cumulative"))
 query("distinct_draws", o.q(o.P2, o.LINE, MEDIAN, o.scan(), "f AS (SELECT * FROM draws QUALIFY row_number() OVER (PARTITION BY qid, pid ORDER BY draw) = 1)", tail="SELECT qid, draw, pid, row_number() OVER (PARTITION BY qid ORDER BY draw) - 1 AS draw_distinct FROM f QUALIFY row_number() OVER (PARTITION BY qid ORDER BY draw) <= 10"))(lambda s, d: draw.distinct(draw.uniform(index(s, d), line_boxes(s), boundary_scan=True), 10).select("qid", "draw", "pid", F.col("draw_distinct").cast("bigint").alias("draw_distinct")))
@@ -187,8 +192,9 @@ _SHARD = "sh AS (SELECT (pos * 8) // (SELECT count(*) FROM p) AS shard, l.* FROM
 query("shard_route", o.q(o.P2, o.LINE, MEDIAN, _SHARD, f"sb AS (SELECT shard, {o._bounds(2)} FROM sh GROUP BY shard)", tail="SELECT qid, shard FROM boxes JOIN sb n ON " + o._rel(2, "n")[0]))(lambda s, d: shards.shard_route(index(s, d), line_boxes(s), 8))
 query("shard_masses", o.q(o.P2, o.LINE, MEDIAN, o.cover(), _SHARD, tail="SELECT qid, shard, count(*) AS mass FROM cover JOIN sh ON pos >= lo AND pos < hi GROUP BY 1, 2"))(lambda s, d: shards.shard_masses(index(s, d), line_boxes(s), 8))
 query("shard_scatter")(lambda s, d: shards.shard_scatter(index(s, d), line_boxes(s), 8))
-query("batched_blocks")(lambda s, d: blocks.touched_blocks(blocks.planned_places(index(s, d), line_boxes(s)), 1024))
-query("batched_draws")(lambda s, d: blocks.batched_draw(index(s, d), line_boxes(s)))
+_PLACES = f"runs AS (SELECT qid, lo, hi FROM cover), {o.alias('top', '(SELECT qid, lo, hi - lo AS m FROM runs)', 'qid', 'lo', 'm')}, js AS (SELECT qid, unnest(range(0, k * 3 + 32)) AS j FROM boxes), {o.drawn('pick', 'js', 'top', 'qid', 'run')}"
+query("batched_blocks", o.q(o.P2, o.LINE, MEDIAN, o.cover(), _PLACES, tail="SELECT CAST((r.lo + " + o.u("'1'", "'place'", "k.qid", "k.j") + " % (r.hi - r.lo)) // 1024 AS BIGINT) AS block, count(*) AS places FROM pick k JOIN runs r ON r.qid = k.qid AND r.lo = k.item GROUP BY 1"))(lambda s, d: blocks.touched_blocks(blocks.planned_places(index(s, d), line_boxes(s)), 1024))
+query("batched_draws", o.q(o.P2, o.LINE, MEDIAN, o.uniform(), tail=o.DRAWS))(lambda s, d: blocks.batched_draw(index(s, d), line_boxes(s)))
 query("block_reservoir")(lambda s, d: blocks.block_reservoir(index(s, d), line_boxes(s)))
 query("block_reservoir_weighted")(lambda s, d: blocks.block_reservoir(index(s, d), line_boxes(s), mass="w"))
 query("block_reservoir_distinct")(lambda s, d: blocks.block_reservoir(index(s, d), line_boxes(s), replacement=False))
