@@ -116,8 +116,11 @@ def boundary_points(idx: Index, boxes: DataFrame, covered: DataFrame) -> DataFra
     return idx.layout.join(edges.join(F.broadcast(own), "qid"), "leaf").where(Box(idx.d).holds()).select("qid", "pos", "w")
 
 
-def scanned(idx: Index, boxes: DataFrame, covered: DataFrame | None, seed: int, mode: str, mass: str = "n") -> DataFrame:
-    """Draws without refusal: interior runs and single boundary points in one alias table."""
+def scanned(idx: Index, boxes: DataFrame, covered: DataFrame | None, seed: int, mode: str, mass: str = "n", chooser: str = "alias", find: Callable[[DataFrame], DataFrame] | None = None) -> DataFrame:
+    """Draws without refusal: interior runs and single boundary points in one alias table.
+
+    find maps rows of chosen runs to rows with pos; by default runs are walked down the tree.
+    """
     covered = covered if covered is not None else written(cover(idx, boxes), "cover")
     m = F.col("wsum") if mass == "w" else F.col("hi") - F.col("lo")
     runs = covered.where("interior").select("qid", F.col("lo").alias("item"), F.col("hi").alias("to"), m.cast("bigint").alias("mass"), "node")
@@ -125,8 +128,11 @@ def scanned(idx: Index, boxes: DataFrame, covered: DataFrame | None, seed: int,
     single = edge.select("qid", F.col("pos").alias("item"), (F.col("pos") + 1).alias("to"), (F.col("w") if mass == "w" else F.lit(1)).cast("bigint").alias("mass"), F.lit(None).cast("bigint").alias("node"))
     items = written(runs.unionByName(single), "items")
     js = boxes.select("qid", "k").where("k > 0").withColumn("j", F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("k") - 1)))
-    rows = _choose(js, items, seed, mode, "alias")
-    if mass == "w":
+    rows = _choose(js, items, seed, mode, chooser)
+    if mass == "w" and find:
+        single = rows.where("node is null").select("qid", "j", F.col("item").alias("pos"))
+        rows = single.unionByName(find(rows.where("node is not null")).select("qid", "j", "pos"))
+    elif mass == "w":
         rows = descend(idx, rows.withColumnRenamed("item", "first"), seed, mode).withColumn("pos", F.coalesce("pos", "first"))
     else:
         rows = rows.withColumn("pos", F.col("item") + below(F.col("to") - F.col("item"), seed, "qid", "j", purpose="place", mode=mode))
@@ -179,17 +185,13 @@ def weighted(idx: Index, boxes: DataFrame, seed: int = 1, mode: str = "portable"
     from .line import dyadic_draw, running_draw
 
     covered = written(cover(idx, boxes).where("wsum > 0"), "cover")
+    find = {"combined": lambda rows: descend(idx, rows.drop("item"), seed, mode), "dual": lambda rows: dyadic_draw(idx, rows, seed, mode), "cumulative": lambda rows: running_draw(idx, rows, seed, mode)}[inner]
     if boundary_scan:
-        return scanned(idx, boxes, covered, seed, mode, "w")
+        return scanned(idx, boxes, covered, seed, mode, "w", chooser, None if inner == "combined" else find)
     items = written(items_of(covered, "w"), "items")
 
     def propose(js: DataFrame) -> DataFrame:
-        rows = _choose(js, items, seed, mode, chooser).withColumn("test", F.col("interior"))
-        if inner == "dual":
-            return dyadic_draw(idx, rows, seed, mode)
-        if inner == "cumulative":
-            return running_draw(idx, rows, seed, mode)
-        return descend(idx, rows.drop("item"), seed, mode)
+        return find(_choose(js, items, seed, mode, chooser).withColumn("test", F.col("interior")))
 
     return until_filled(idx, boxes, expected_rate(idx, boxes, covered, "w"), propose, lambda left: scanned(idx, left, None, seed, mode, "w"))
 

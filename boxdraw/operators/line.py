@@ -129,7 +129,7 @@ def dyadic_draw(idx: Index, rows: DataFrame, seed: int, mode: str) -> DataFrame:
     """The second half of a dual tree: a weighted place in the run [item, to) of each row."""
     levels = _levels(idx.n)
     nodes = kept(idx.layout.sparkSession, ("dyadic", idx.token), lambda: written(dyadic_nodes(idx.layout, levels), "dyadic"))
-    rows = rows.withColumns({"s": F.col("item"), "t": F.col("to"), "run": F.col("item") * F.lit(1 << 20) + (F.col("to") - F.col("item")) % (1 << 20)}).drop("item")
+    rows = rows.withColumns({"s": F.col("item"), "t": F.col("to"), "run": F.concat_ws(":", "item", "to")}).drop("item")
     rows = written(rows, "chosen")
     rows = _choose_piece(rows, rows, nodes, levels, "run", seed, mode)
     return _walk(rows, nodes, levels, seed, mode)

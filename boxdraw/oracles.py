@@ -184,6 +184,53 @@ def merged() -> str:
     return "broken AS (SELECT *, CASE WHEN lag(hi) OVER w = lo AND lag(interior) OVER w = interior THEN 0 ELSE 1 END AS new FROM cover WINDOW w AS (PARTITION BY qid ORDER BY lo)), numbered AS (SELECT *, sum(new) OVER (PARTITION BY qid ORDER BY lo) AS run FROM broken), runs AS (SELECT qid, min(lo) AS lo, max(hi) AS hi, bool_and(interior) AS interior FROM numbered GROUP BY qid, run)"
 
 
+def descent(levels: int, weighted: bool, start: str) -> str:
+    """Up to draws: candidates walked from the start node by counts or weights, refused once they leave the box."""
+    mass = "wsum" if weighted else "hi - lo"
+    met = _rel(2, "n", "d")[0]
+    out = [alias("kid", f"(SELECT parent, node, {mass} AS m FROM nodes WHERE level > 0)", "parent", "node", "m"), stream()]
+    if weighted:
+        out.append(alias("pts", "layout", "leaf", "pos", "w"))
+    if start == "lca":
+        out.append("met AS (SELECT qid, n.node, n.level FROM boxes JOIN nodes n ON " + _rel(2, "n")[0] + "), alone AS (SELECT qid, level, min(node) AS node, count(*) AS c FROM met GROUP BY 1, 2), begins AS (SELECT qid, node FROM (SELECT *, bool_and(c = 1) OVER (PARTITION BY qid ORDER BY level) AS ok FROM alone) WHERE ok QUALIFY row_number() OVER (PARTITION BY qid ORDER BY level DESC) = 1)")
+    else:
+        out.append("begins AS (SELECT qid, node FROM boxes, nodes WHERE level = 0)")
+    out.append("d0 AS (SELECT js.*, b.node FROM js JOIN begins b USING (qid))")
+    for v in range(levels):
+        out.append(f"e{v} AS (SELECT d.*, {u(_SEED, chr(39) + f'child{v}' + chr(39), 'd.qid', 'd.j')} % s.slots AS cell_at FROM d{v} d LEFT JOIN (SELECT DISTINCT grp, slots FROM kid) s ON s.grp = d.node WHERE d.node IS NOT NULL)")
+        out.append(f"g{v} AS (SELECT d.* EXCLUDE (cell_at, node), CASE WHEN t.item IS NULL THEN d.node WHEN {u(_SEED, chr(39) + f'coin{v}' + chr(39), 'd.qid', 'd.j')} % t.total < t.own THEN t.item ELSE t.alias END AS node FROM e{v} d LEFT JOIN kid t ON t.grp = d.node AND t.slot = d.cell_at)")
+        out.append(f"d{v + 1} AS (SELECT d.* FROM g{v} d JOIN nodes n ON n.node = d.node AND {met})")
+    if weighted:
+        out.append(drawn("spot_p", f"(SELECT * FROM d{levels})", "pts", "node", "leaf"))
+        out.append("spot AS (SELECT * EXCLUDE (item), item AS pos FROM spot_p)")
+    else:
+        out.append(f"spot AS (SELECT d.*, n.lo + {u(_SEED, chr(39) + 'leaf' + chr(39), 'd.qid', 'd.j')} % (n.hi - n.lo) AS pos FROM d{levels} d JOIN nodes n ON n.node = d.node)")
+    out.append("accepted AS (SELECT s.qid, s.j, s.k, l.pid, l.c0, l.c1, l.w FROM spot s JOIN layout l USING (pos) WHERE l.c0 BETWEEN s.lo0 AND s.hi0 AND l.c1 BETWEEN s.lo1 AND s.hi1)")
+    return ", ".join([*out, ACCEPTED])
+
+
+def dyadic(table: str, spans: str, rows: str, levels: int = 20) -> str:
+    """Up to spot(.., pos): rows (qid, j, run) drawn by weight from the positions [s, t) of their run in spans (run, s, t)."""
+    out = [f"halves AS (SELECT CAST(v AS INTEGER) AS level, pos >> CAST(v AS BIGINT) AS block, CAST(sum(w) AS BIGINT) AS wsum FROM {table}, range(0, {levels + 1}) r(v) GROUP BY 1, 2)",
+        f"cut AS (SELECT run, s, t, CAST(v AS INTEGER) AS level, CAST(1 AS BIGINT) << CAST(v AS BIGINT) AS size FROM {spans}, range(0, {levels + 1}) r(v))",
+        "ab AS (SELECT run, level, (s + size - 1) // size AS a, t // size AS b FROM cut)",
+        "piece AS (SELECT run, level, a AS block FROM ab WHERE a < b AND a % 2 = 1 UNION SELECT run, level, b - 1 FROM ab WHERE a < b AND b % 2 = 1)",
+        "heavy AS (SELECT run, CAST(level AS BIGINT) * (CAST(1 AS BIGINT) << 48) + block AS id, wsum FROM piece JOIN halves USING (level, block))",
+        alias("part", "heavy", "run", "id", "wsum"), drawn("chosen", rows, "part", "run", "piece"),
+        f"w{levels} AS (SELECT * EXCLUDE (item), CAST(item >> 48 AS INTEGER) AS level, item & ((CAST(1 AS BIGINT) << 48) - 1) AS block FROM chosen)"]
+    for v in range(levels, 0, -1):
+        out.append(f"w{v - 1} AS (SELECT w.* EXCLUDE (level, block), CASE WHEN w.level = {v} THEN {v - 1} ELSE w.level END AS level, CASE WHEN w.level <> {v} THEN w.block WHEN {u(_SEED, chr(39) + f'half{v}' + chr(39), 'w.qid', 'w.j')} % h.wsum < coalesce(x.wsum, 0) THEN w.block * 2 ELSE w.block * 2 + 1 END AS block FROM w{v} w LEFT JOIN halves h ON w.level = {v} AND h.level = {v} AND h.block = w.block LEFT JOIN halves x ON w.level = {v} AND x.level = {v - 1} AND x.block = w.block * 2)")
+    return ", ".join([*out, "spot AS (SELECT * EXCLUDE (level, block), block AS pos FROM w0)"])
+
+
+def dual() -> str:
+    """Up to draws: a run by weight, a place in it by the dyadic tree."""
+    return ", ".join([cover(), "runs AS (SELECT * FROM cover WHERE wsum > 0)", alias("top", "runs", "qid", "lo", "wsum"), stream(20), drawn("pick", "js", "top", "qid", "run"),
+        "rows AS (SELECT k.* EXCLUDE (item), r.interior, concat_ws(':', r.lo, r.hi) AS run FROM pick k JOIN runs r ON r.qid = k.qid AND r.lo = k.item)", "spans AS (SELECT DISTINCT concat_ws(':', lo, hi) AS run, lo AS s, hi AS t FROM runs)",
+        dyadic("layout", "spans", "rows"),
+        "accepted AS (SELECT s.qid, s.j, s.k, l.pid, l.c0, l.c1, l.w FROM spot s JOIN layout l USING (pos) WHERE s.interior OR (l.c0 BETWEEN s.lo0 AND s.hi0 AND l.c1 BETWEEN s.lo1 AND s.hi1))", ACCEPTED])
+
+
 _SEED = "'1'"
 
 

@@ -79,7 +79,8 @@ for _kind, _sql in TREES.items():
     query(f"uniform_draws_{_kind}", o.q(o.P2, o.LINE, _sql, o.uniform(), tail=o.DRAWS))(lambda s, d, k=_kind: draw.uniform(index(s, d, k), line_boxes(s)))
     query(f"uniform_scan_{_kind}", o.q(o.P2, o.LINE, _sql, o.scan(), tail=o.DRAWS))(lambda s, d, k=_kind: draw.uniform(index(s, d, k), line_boxes(s), boundary_scan=True))
     query(f"weighted_combined_{_kind}", o.q(o.P2, o.LINE, _sql, o.combined({"median": 11, "morton": 16, "packed": 4}[_kind]), tail=o.DRAWS))(lambda s, d, k=_kind: draw.weighted(index(s, d, k), line_boxes(s)))
-    query(f"weighted_dual_{_kind}")(lambda s, d, k=_kind: draw.weighted(index(s, d, k), line_boxes(s), inner="dual"))
+    query(f"weighted_dual_scan_{_kind}")(lambda s, d, k=_kind: draw.weighted(index(s, d, k), line_boxes(s), inner="dual", boundary_scan=True))
+    query(f"weighted_dual_{_kind}", o.q(o.P2, o.LINE, _sql, o.dual(), tail=o.DRAWS))(lambda s, d, k=_kind: draw.weighted(index(s, d, k), line_boxes(s), inner="dual"))
     query(f"weighted_scan_{_kind}", o.q(o.P2, o.LINE, _sql, o.weighted_scan({"median": 11, "morton": 16, "packed": 4}[_kind]), tail=o.DRAWS))(lambda s, d, k=_kind: draw.weighted(index(s, d, k), line_boxes(s), boundary_scan=True))
     query(f"expected_refusal_{_kind}", o.q(o.P2, o.LINE, _sql, o.cover(), tail="SELECT qid, cover_mass, coalesce(n, 0) AS box_mass FROM (SELECT qid, CAST(sum(wsum) AS BIGINT) AS cover_mass FROM cover GROUP BY qid) LEFT JOIN (SELECT qid, CAST(sum(w) AS BIGINT) AS n FROM boxes JOIN p ON " + o.holds() + " GROUP BY qid) USING (qid)"))(lambda s, d, k=_kind: draw.expected_refusal(index(s, d, k), line_boxes(s), "w"))
 
@@ -135,8 +136,8 @@ query("range_then_draw_weighted", o.q(o.P2, o.LINE, MEDIAN, o.ranged(True), tail
 WIDE = {2: bx.LINE_BOXES[2], 6: bx.LINE_BOXES[6]}
 for _start in ("root", "lca"):
     for _mass in ("n", "w"):
-        query(f"descent_{_start}_{'uniform' if _mass == 'n' else 'weighted'}")(lambda s, d, a=_start, m=_mass: baselines.random_descent(index(s, d), bx.boxes(s, WIDE, K), mass=m, start=a))
-query("descent_packed")(lambda s, d: baselines.random_descent(index(s, d, "packed"), bx.boxes(s, WIDE, K), start="lca"))
+        query(f"descent_{_start}_{'uniform' if _mass == 'n' else 'weighted'}", o.q(o.P2, o.boxes(WIDE, K), MEDIAN, o.descent(11, _mass == "w", _start), tail=o.DRAWS))(lambda s, d, a=_start, m=_mass: baselines.random_descent(index(s, d), bx.boxes(s, WIDE, K), mass=m, start=a))
+query("descent_packed", o.q(o.P2, o.boxes(WIDE, K), TREES["packed"], o.descent(4, False, "lca"), tail=o.DRAWS))(lambda s, d: baselines.random_descent(index(s, d, "packed"), bx.boxes(s, WIDE, K), start="lca"))
 query("buffer_draws")(lambda s, d: baselines.tree_buffer(index(s, d), line_boxes(s), size=128))
 query("buffer_draws_fixed")(lambda s, d: baselines.tree_buffer(index(s, d), line_boxes(s), refill=False, size=8))
 query("buffer_draws_frontier")(lambda s, d: baselines.tree_buffer(index(s, d), line_boxes(s), frontier_level=6))
@@ -159,7 +160,7 @@ query("line_uniform", o.q(o.boxes(INTERVALS, 50), LINE1, "js AS (SELECT *, unnes
 query("dyadic_nodes", o.q(o.boxes(INTERVALS, 50), LINE1, tail="SELECT CAST(v AS INTEGER) AS level, pos >> CAST(v AS BIGINT) AS block, CAST(sum(w) AS BIGINT) AS wsum FROM line, range(0, 11) r(v) GROUP BY 1, 2"))(lambda s, d: line.dyadic_nodes(docs_line(s, d), 10))
 query("dyadic_split", o.q(o.boxes(INTERVALS, 50), LINE1, "b AS (SELECT qid, CAST(v AS INTEGER) AS level, CAST(1 AS BIGINT) << v AS size, i AS block FROM spans, range(0, 12) r(v), range(0, 2048) x(i) WHERE (i << v) >= s AND ((i + 1) << v) <= t AND NOT (((i >> 1) << (v + 1)) >= s AND (((i >> 1) + 1) << (v + 1)) <= t))", tail="SELECT qid, level, block FROM b"))(lambda s, d: line.dyadic_pieces(line.ranks(docs_line(s, d), bx.boxes(s, INTERVALS, 50)), 11).select("qid", "level", "block"))
 for _f in (line.line_weighted_dyadic, line.line_weighted_alias_per_node, line.line_weighted_grouped):
-    query(_f.__name__)(lambda s, d, f=_f: f(docs_line(s, d), bx.boxes(s, INTERVALS, 50)))
+    query(_f.__name__, o.q(o.boxes(INTERVALS, 50), LINE1, "js AS (SELECT qid, qid AS run, unnest(range(0, k)) AS j FROM spans)", "ends AS (SELECT qid AS run, s, t FROM spans)", o.dyadic("line", "ends", "js"), tail="SELECT qid, j AS draw, pid, c0, w FROM spot JOIN line USING (pos)") if _f is line.line_weighted_dyadic else None)(lambda s, d, f=_f: f(docs_line(s, d), bx.boxes(s, INTERVALS, 50)))
 
 # ---- hybrid, levels, blocks, shards
 
