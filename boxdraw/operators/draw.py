@@ -3,8 +3,9 @@
 All functions take many boxes at once and return (qid, draw, pid, c*, w, tries): draw counts from 0, tries
 is the number of candidates spent on it.  Draws are with replacement.  A query's candidates j = 0, 1, ..
 come from one keyed stream; its draws are the first k accepted in that order, whatever the rounds.  Each
-round is sized by what is still missing and the share expected to be accepted.  After ``ROUNDS`` rounds
-the boxes that still miss draws are finished without refusals, or found empty (no rows).
+round is sized by what is still missing and the share expected to be accepted, up to ``MOST`` candidates of a
+box.  After ``ROUNDS`` rounds the boxes that still miss draws are finished without refusals, or found empty
+(no rows); a method that cannot do that goes on until every box is full.
 """
 
 from __future__ import annotations
@@ -22,6 +23,7 @@ from ..plans.storage import kept, written
 from .cover import cover, merge_adjacent
 
 ROUNDS = 6
+MOST = 1 << 20
 SLACK = 1.2
 
 
@@ -35,12 +37,17 @@ def _columns(idx: Index) -> list[str]:
 
 
 def until_filled(idx: Index, boxes: DataFrame, rate: DataFrame, propose: Callable[[DataFrame], DataFrame], finish: Callable[[DataFrame], DataFrame] | None) -> DataFrame:
-    """First k accepted candidates of each box; propose maps (qid, j) to rows with pos and test (bool)."""
+    """First k accepted candidates of each box; propose maps (qid, j) to rows with pos and test (bool).
+
+    Without finish, boxes of a positive rate must hold a point.
+    """
     todo = boxes.join(rate, "qid").where("rate > 0").withColumns({"got": F.lit(0).cast("bigint"), "start": F.lit(0).cast("bigint"), "last": F.lit(-1).cast("bigint")})
     done: DataFrame | None = None
     own = [c for c in boxes.columns if c not in ("qid", "k")]
-    for _ in range(ROUNDS):
-        size = F.ceil((F.col("k") - F.col("got")) * SLACK / F.col("rate")) + 16
+    rounds = 0
+    while rounds < ROUNDS or finish is None:
+        rounds += 1
+        size = F.least(F.ceil((F.col("k") - F.col("got")) * SLACK / F.col("rate")) + 16, F.lit(MOST).cast("bigint"))
         js = todo.where("got < k").withColumn("j", F.explode(F.sequence(F.col("start"), F.col("start") + size - 1)))
         rows = points_of(idx, propose(js.select("qid", "j", "k", "got", "last", *own)))
         found = rows.where(F.col("test") | Box(idx.d).holds()).select("qid", "j", "k", "got", "last", "pid", *(f"c{i}" for i in range(idx.d)), "w")
@@ -55,8 +62,6 @@ def until_filled(idx: Index, boxes: DataFrame, rate: DataFrame, propose: Callabl
         todo = written(todo, "todo")
         if todo.where("got < k").isEmpty():
             return done.select(*_columns(idx))
-    if finish is None:
-        return done.select(*_columns(idx))
     rest = finish(todo.where("got < k").select(*boxes.columns)).join(todo.select("qid", "got"), "qid").where("draw >= got").drop("got")
     return done.select(*_columns(idx)).unionByName(rest.select(*_columns(idx)))
 

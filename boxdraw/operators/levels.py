@@ -137,7 +137,7 @@ class LevelStore:
         live = in_box(self.union(), boxes, self.d).where("w > 0" if mass == "w" else "true").select("qid").distinct()
         want = written(boxes.join(live, "qid", "left_semi"), "boxes")
         table = written(alias.build_sql(items, "qid", "id", "mass"), "alias")
-        for _ in range(8):
+        while True:
             js = want.select("qid", "k", *[c for c in boxes.columns if c not in ("qid", "k")]).withColumn("j", F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("k") * factor + 63)))
             rows = alias.draw(js, table, "qid", seed, ["qid", "j"], "run", mode).withColumnRenamed("item", "id").join(items, ["qid", "id"])
             found = []
@@ -161,9 +161,8 @@ class LevelStore:
             got = written(got.withColumn("draw", F.row_number().over(Window.partitionBy("qid").orderBy("j")).cast("bigint") - 1).where("draw < k"), "drawn")
             short = want.select("qid", "k").join(got.groupBy("qid").agg(F.count("*").alias("n")), "qid", "left").where("coalesce(n, 0) < k")
             if short.isEmpty():
-                break
+                return got.select("qid", "draw", *cols, "level")
             factor *= 4
-        return got.select("qid", "draw", *cols, "level")
 
     def write_amplification(self) -> float:
         return self.written_rows / max(1, sum(r["n"] for r in self.runs))

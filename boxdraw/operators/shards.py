@@ -11,7 +11,7 @@ from ..functions.rng import below
 from ..plans.layouts import Index
 from ..plans.storage import written
 from .cover import cover
-from .draw import expected_rate, items_of, until_filled
+from .draw import expected_rate, items_of, scanned, until_filled
 
 
 def shard_of(idx: Index, shards: int):
@@ -63,4 +63,4 @@ def shard_scatter(idx: Index, boxes: DataFrame, shards: int, seed: int = 1, mode
         rows = alias.draw(rows, inner, "grp", seed, ["qid", "j"], "run", mode).join(held, ["grp", "item"])
         return rows.withColumn("pos", F.col("item") + below(F.col("to") - F.col("item"), seed, "qid", "j", purpose="place", mode=mode)).withColumn("test", F.col("interior"))
 
-    return until_filled(idx, boxes, expected_rate(idx, boxes, covered), propose, None)
+    return until_filled(idx, boxes, expected_rate(idx, boxes, covered), propose, lambda left: scanned(idx, left, None, seed, mode))

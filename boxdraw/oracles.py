@@ -97,20 +97,21 @@ def drawn(name: str, rows: str, table: str, grp: str, purpose: str, seed: int =
 {name} AS (SELECT r.* EXCLUDE (cell_at), CASE WHEN {u(f"'{seed}'", f"'{purpose}c'", 'r.qid', 'r.j')} % t.total < t.own THEN t.item ELSE t.alias END AS item FROM {name}_s r JOIN {table} t ON t.grp = r.{grp} AND t.slot = r.cell_at)"""
 
 
-def stream(factor: int = 60) -> str:
-    return f"js AS (SELECT qid, k, unnest(range(0, k * {factor} + 200)) AS j, {', '.join(f'lo{i}, hi{i}' for i in range(2))} FROM boxes)"
+def stream(factor: int = 60, d: int = 2) -> str:
+    return f"js AS (SELECT qid, k, unnest(range(0, k * {factor} + 200)) AS j, {', '.join(f'lo{i}, hi{i}' for i in range(d))} FROM boxes)"
 
 
 ACCEPTED = """first_k AS (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY j) - 1 AS draw, j - lag(j, 1, -1) OVER (PARTITION BY qid ORDER BY j) AS tries FROM accepted),
 draws AS (SELECT qid, draw, pid, c0, c1, w, tries FROM first_k WHERE draw < k)"""
 
 
-def uniform(merge: bool = False) -> str:
-    """CTEs up to draws(qid, draw, pid, c0, c1, w, tries) of uniform draws over layout, nodes and boxes."""
+def uniform(merge: bool = False, d: int = 2) -> str:
+    """CTEs up to draws(qid, draw, pid, c*, w, tries) of uniform draws over layout, nodes and boxes."""
     runs = merged() if merge else "runs AS (SELECT qid, lo, hi, interior FROM cover)"
-    return ", ".join([cover(), runs, alias("top", "(SELECT qid, lo, hi - lo AS m FROM runs)", "qid", "lo", "m"), stream(), drawn("pick", "js", "top", "qid", "run"),
-        f"spot AS (SELECT k.*, r.interior, r.lo + {u(chr(39) + '1' + chr(39), chr(39) + 'place' + chr(39), 'k.qid', 'k.j')} % (r.hi - r.lo) AS pos FROM pick k JOIN runs r ON r.qid = k.qid AND r.lo = k.item)",
-        "accepted AS (SELECT s.qid, s.j, s.k, l.pid, l.c0, l.c1, l.w FROM spot s JOIN layout l USING (pos) WHERE s.interior OR (l.c0 BETWEEN s.lo0 AND s.hi0 AND l.c1 BETWEEN s.lo1 AND s.hi1))", ACCEPTED])
+    c = ", ".join(f"c{i}" for i in range(d))
+    return ", ".join([cover(d), runs, alias("top", "(SELECT qid, lo, hi - lo AS m FROM runs)", "qid", "lo", "m"), stream(60, d), drawn("pick", "js", "top", "qid", "run"),
+        f"spot AS (SELECT k.*, r.interior, r.lo + {u(_SEED, chr(39) + 'place' + chr(39), 'k.qid', 'k.j')} % (r.hi - r.lo) AS pos FROM pick k JOIN runs r ON r.qid = k.qid AND r.lo = k.item)",
+        f"accepted AS (SELECT s.qid, s.j, s.k, l.pid, {', '.join(f'l.c{i}' for i in range(d))}, l.w FROM spot s JOIN layout l USING (pos) WHERE s.interior OR ({holds(d, 'l', 's')}))", ACCEPTED.replace("c0, c1", c)])
 
 
 def cdf() -> str:
@@ -223,6 +224,22 @@ def dyadic(table: str, spans: str, rows: str, levels: int = 20) -> str:
     return ", ".join([*out, "spot AS (SELECT * EXCLUDE (level, block), block AS pos FROM w0)"])
 
 
+def per_node(table: str) -> str:
+    """Up to spot: as dyadic, with an alias table over all points of the chosen piece."""
+    head = dyadic(table, "ends", "js").split(", w19 AS")[0]
+    return ", ".join([head, f"named AS (SELECT qid, j, CAST(level AS BIGINT) * (CAST(1 AS BIGINT) << 48) + block AS g FROM w20), used AS (SELECT DISTINCT g FROM named), member AS (SELECT v * (CAST(1 AS BIGINT) << 48) + (pos >> v) AS g, pos, w FROM {table}, range(0, 21) r(v) WHERE v * (CAST(1 AS BIGINT) << 48) + (pos >> v) IN (SELECT g FROM used))",
+        alias("inner_t", "member", "g", "pos", "w"), drawn("got", "named", "inner_t", "g", "point"), "spot AS (SELECT qid, j, item AS pos FROM got)"])
+
+
+def dual_scan() -> str:
+    """Up to draws: whole runs and single boundary points by weight, places in runs by the dyadic tree."""
+    return ", ".join([cover(), "mixed AS (SELECT qid, lo AS item, hi AS upto, wsum AS m, node FROM cover WHERE interior AND wsum > 0 UNION ALL SELECT c.qid, l.pos, l.pos + 1, l.w, NULL FROM cover c JOIN layout l ON l.leaf = c.node JOIN boxes ON boxes.qid = c.qid WHERE NOT c.interior AND c.wsum > 0 AND " + holds(2, "l") + ")",
+        alias("top", "mixed", "qid", "item", "m"), "js AS (SELECT qid, k, unnest(range(0, k)) AS j FROM boxes)", drawn("pick", "js", "top", "qid", "run"),
+        "found AS (SELECT k.qid, k.j, k.item, r.upto, r.node FROM pick k JOIN mixed r ON r.qid = k.qid AND r.item = k.item)", "rows AS (SELECT qid, j, concat_ws(':', item, upto) AS run FROM found WHERE node IS NOT NULL)",
+        "spans AS (SELECT DISTINCT concat_ws(':', item, upto) AS run, item AS s, upto AS t FROM mixed WHERE node IS NOT NULL)", dyadic("layout", "spans", "rows"),
+        "places AS (SELECT qid, j, pos FROM spot UNION ALL SELECT qid, j, item FROM found WHERE node IS NULL)", "draws AS (SELECT s.qid, s.j AS draw, l.pid, l.c0, l.c1, l.w, 1 AS tries FROM places s JOIN layout l USING (pos))"])
+
+
 def dual() -> str:
     """Up to draws: a run by weight, a place in it by the dyadic tree."""
     return ", ".join([cover(), "runs AS (SELECT * FROM cover WHERE wsum > 0)", alias("top", "runs", "qid", "lo", "wsum"), stream(20), drawn("pick", "js", "top", "qid", "run"),

@@ -79,7 +79,7 @@ for _kind, _sql in TREES.items():
     query(f"uniform_draws_{_kind}", o.q(o.P2, o.LINE, _sql, o.uniform(), tail=o.DRAWS))(lambda s, d, k=_kind: draw.uniform(index(s, d, k), line_boxes(s)))
     query(f"uniform_scan_{_kind}", o.q(o.P2, o.LINE, _sql, o.scan(), tail=o.DRAWS))(lambda s, d, k=_kind: draw.uniform(index(s, d, k), line_boxes(s), boundary_scan=True))
     query(f"weighted_combined_{_kind}", o.q(o.P2, o.LINE, _sql, o.combined({"median": 11, "morton": 16, "packed": 4}[_kind]), tail=o.DRAWS))(lambda s, d, k=_kind: draw.weighted(index(s, d, k), line_boxes(s)))
-    query(f"weighted_dual_scan_{_kind}")(lambda s, d, k=_kind: draw.weighted(index(s, d, k), line_boxes(s), inner="dual", boundary_scan=True))
+    query(f"weighted_dual_scan_{_kind}", o.q(o.P2, o.LINE, _sql, o.dual_scan(), tail=o.DRAWS))(lambda s, d, k=_kind: draw.weighted(index(s, d, k), line_boxes(s), inner="dual", boundary_scan=True))
     query(f"weighted_dual_{_kind}", o.q(o.P2, o.LINE, _sql, o.dual(), tail=o.DRAWS))(lambda s, d, k=_kind: draw.weighted(index(s, d, k), line_boxes(s), inner="dual"))
     query(f"weighted_scan_{_kind}", o.q(o.P2, o.LINE, _sql, o.weighted_scan({"median": 11, "morton": 16, "packed": 4}[_kind]), tail=o.DRAWS))(lambda s, d, k=_kind: draw.weighted(index(s, d, k), line_boxes(s), boundary_scan=True))
     query(f"expected_refusal_{_kind}", o.q(o.P2, o.LINE, _sql, o.cover(), tail="SELECT qid, cover_mass, coalesce(n, 0) AS box_mass FROM (SELECT qid, CAST(sum(wsum) AS BIGINT) AS cover_mass FROM cover GROUP BY qid) LEFT JOIN (SELECT qid, CAST(sum(w) AS BIGINT) AS n FROM boxes JOIN p ON " + o.holds() + " GROUP BY qid) USING (qid)"))(lambda s, d, k=_kind: draw.expected_refusal(index(s, d, k), line_boxes(s), "w"))
@@ -159,8 +159,10 @@ def docs_line(spark, sf):
 query("line_uniform", o.q(o.boxes(INTERVALS, 50), LINE1, "js AS (SELECT *, unnest(range(0, k)) AS j FROM spans)", tail="SELECT qid, j AS draw, pid, c0, w FROM js JOIN line ON pos = s + " + o.u("'1'", "'place'", "qid", "j") + " % (t - s)"))(lambda s, d: line.line_uniform(docs_line(s, d), bx.boxes(s, INTERVALS, 50)))
 query("dyadic_nodes", o.q(o.boxes(INTERVALS, 50), LINE1, tail="SELECT CAST(v AS INTEGER) AS level, pos >> CAST(v AS BIGINT) AS block, CAST(sum(w) AS BIGINT) AS wsum FROM line, range(0, 11) r(v) GROUP BY 1, 2"))(lambda s, d: line.dyadic_nodes(docs_line(s, d), 10))
 query("dyadic_split", o.q(o.boxes(INTERVALS, 50), LINE1, "b AS (SELECT qid, CAST(v AS INTEGER) AS level, CAST(1 AS BIGINT) << v AS size, i AS block FROM spans, range(0, 12) r(v), range(0, 2048) x(i) WHERE (i << v) >= s AND ((i + 1) << v) <= t AND NOT (((i >> 1) << (v + 1)) >= s AND (((i >> 1) + 1) << (v + 1)) <= t))", tail="SELECT qid, level, block FROM b"))(lambda s, d: line.dyadic_pieces(line.ranks(docs_line(s, d), bx.boxes(s, INTERVALS, 50)), 11).select("qid", "level", "block"))
+_LINE_DRAWS = (o.boxes(INTERVALS, 50), LINE1, "js AS (SELECT qid, qid AS run, unnest(range(0, k)) AS j FROM spans)", "ends AS (SELECT qid AS run, s, t FROM spans)")
+_ON_LINE = "SELECT qid, j AS draw, pid, c0, w FROM spot JOIN line USING (pos)"
 for _f in (line.line_weighted_dyadic, line.line_weighted_alias_per_node, line.line_weighted_grouped):
-    query(_f.__name__, o.q(o.boxes(INTERVALS, 50), LINE1, "js AS (SELECT qid, qid AS run, unnest(range(0, k)) AS j FROM spans)", "ends AS (SELECT qid AS run, s, t FROM spans)", o.dyadic("line", "ends", "js"), tail="SELECT qid, j AS draw, pid, c0, w FROM spot JOIN line USING (pos)") if _f is line.line_weighted_dyadic else None)(lambda s, d, f=_f: f(docs_line(s, d), bx.boxes(s, INTERVALS, 50)))
+    query(_f.__name__, o.q(*_LINE_DRAWS, o.dyadic("line", "ends", "js"), tail=_ON_LINE) if _f is line.line_weighted_dyadic else o.q(*_LINE_DRAWS, o.per_node("line"), tail=_ON_LINE) if _f is line.line_weighted_alias_per_node else None)(lambda s, d, f=_f: f(docs_line(s, d), bx.boxes(s, INTERVALS, 50)))
 
 # ---- hybrid, levels, blocks, shards
 
@@ -282,7 +284,7 @@ query("recommend_sites")(lambda s, d: apps.recommend(draw.weighted(index(s, d, "
 for _d in range(2, 8):
     _b = ((25000 * 100, 80000 * 100), (600, 1900), (10, 40), (2, 8), (2, 6), (400, 1600), (20, 80))[:_d]
     query(f"dims_d{_d}", o.q(o.space(_d), o.boxes({1: _b}, K), tail="SELECT qid, count(*) AS n, CAST(sum(w) AS BIGINT) AS w FROM boxes JOIN p ON " + o.holds(_d) + " GROUP BY qid"))(lambda s, d, n=_d, b=_b: tightness(index(s, d, "median", "lineitem_space", LEAF, n), bx.boxes(s, {1: b}, K)).select("qid", F.col("box_points").alias("n"), F.col("box_weight").alias("w")))
-    query(f"dims_draws_d{_d}")(lambda s, d, n=_d, b=_b: draw.uniform(index(s, d, "median", "lineitem_space", LEAF, n), bx.boxes(s, {1: b}, K), mode="fast"))
+    query(f"dims_draws_d{_d}", o.q(o.space(_d), o.boxes({1: _b}, K), o.median(LEAF, _d), o.uniform(False, _d), tail=o.DRAWS.replace("c0, c1", ", ".join(f"c{i}" for i in range(_d)))))(lambda s, d, n=_d, b=_b: draw.uniform(index(s, d, "median", "lineitem_space", LEAF, n), bx.boxes(s, {1: b}, K)))
     query(f"dims_embedding_d{_d}", "SELECT CAST(1 AS BIGINT) AS qid, count(*) AS n FROM embeddings WHERE " + " AND ".join(f"floor((CAST(embedding[{i + 1}] AS DOUBLE) + 1) * 32768) BETWEEN 29491 AND 36044" for i in range(_d)))(lambda s, d, n=_d: tightness(index(s, d, "median", "embedding_space", LEAF, n), bx.boxes(s, {1: ((29491, 36044),) * n}, K)).select("qid", F.col("box_points").alias("n")))
 
 
@@ -323,14 +325,14 @@ def selectivity_and_ratio(spark, sf):
     return out
 
 
-@query("draws_by_k")
+@query("draws_by_k", o.q(o.P2, o.LINE, MEDIAN, o.cover(), "a AS (SELECT qid, count(*) AS m, CAST(coalesce(sum(hi - lo) FILTER (NOT interior), 0) AS BIGINT) AS scanned, CAST(sum(hi - lo) AS BIGINT) AS cm FROM cover GROUP BY qid), b AS (SELECT qid, count(*) AS bm FROM boxes JOIN p ON " + o.holds() + " GROUP BY qid)", tail="SELECT qid, k, round(2 * m + 3 * k * cm / bm::DOUBLE, 6) AS cover, 2 * m + scanned + 3 * k AS scan, 2 * m + bm + k AS range_then_draw, round((SELECT max(level) FROM nodes) * (SELECT count(*) FROM p) * k / bm::DOUBLE, 6) AS descent FROM a JOIN b USING (qid), (SELECT CAST(unnest([1, 10, 100, 1000, 10000]) AS BIGINT) AS k)"))
 def draws_by_k(spark, sf):
     """Random numbers used by k for cover, boundary scan and range query (units as in the timeline)."""
     idx, b = index(spark, sf), line_boxes(spark)
     cost = stats.alias_cost(idx, b).join(draw.expected_refusal(idx, b), "qid").where("box_mass > 0")
     ks = F.explode(F.array(*[F.lit(k).cast("bigint") for k in (1, 10, 100, 1000, 10000)]))
     rows = cost.withColumn("k", ks)
-    return rows.select("qid", "k", (2 * F.col("m") + 3 * F.col("k") * F.col("cover_mass") / F.col("box_mass")).alias("cover"), (2 * F.col("m") + F.col("scanned") + 3 * F.col("k")).alias("scan"), (2 * F.col("m") + F.col("box_mass") + F.col("k")).alias("range_then_draw"), (F.lit(idx.depth * idx.n) * F.col("k") / F.col("box_mass")).alias("descent"))
+    return rows.select("qid", "k", F.round(2 * F.col("m") + 3 * F.col("k") * F.col("cover_mass") / F.col("box_mass"), 6).alias("cover"), (2 * F.col("m") + F.col("scanned") + 3 * F.col("k")).alias("scan"), (2 * F.col("m") + F.col("box_mass") + F.col("k")).alias("range_then_draw"), F.round(F.lit(idx.depth * idx.n) * F.col("k") / F.col("box_mass"), 6).alias("descent"))
 
 
 @query("box_generator")
