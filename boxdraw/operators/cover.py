@@ -29,12 +29,12 @@ def cover(idx: Index, boxes: DataFrame, shape: Box | None = None) -> DataFrame:
     """
     shape = shape or Box(idx.d)
     own = [c for c in boxes.columns if c not in ("qid", "k")]
-    facts = ["node", "parent", "lo", "hi", "wsum", "is_leaf", *_box_columns(idx.d)]
+    facts = ["node", "parent", "level", "lo", "hi", "wsum", "is_leaf", *_box_columns(idx.d)]
     # a box's own columns are named as node columns are, so the node's get a prefix of their own
-    nodes = _nodes(idx, facts).select("node", "parent", F.col("lo").alias("n_lo"), F.col("hi").alias("n_hi"), "wsum", "is_leaf", *_box_columns(idx.d))
+    nodes = _nodes(idx, facts).select("node", "parent", "level", F.col("lo").alias("n_lo"), F.col("hi").alias("n_hi"), "wsum", "is_leaf", *_box_columns(idx.d))
     held = ["node", "n_lo", "n_hi", "wsum", "state"]
     state = F.when(shape.inside(), 1).when(F.col("is_leaf"), 2).otherwise(0)
-    front = boxes.select("qid", *own).join(F.broadcast(nodes.where("parent < 1 or parent is null")), shape.meets()).withColumn("state", state).select("qid", *own, *held)
+    front = boxes.select("qid", *own).join(F.broadcast(nodes.where("level = 0")), shape.meets()).withColumn("state", state).select("qid", *own, *held)
     child = nodes.select(F.col("node").alias("c_node"), F.col("parent").alias("c_parent"), *(F.col(c).alias(f"c_{c}") for c in ("n_lo", "n_hi", "wsum", "is_leaf")), *_box_columns(idx.d))
     for _ in range(idx.depth):
         met = front.join(child, (F.when(F.col("state") == 0, F.col("node")) == F.col("c_parent")) & shape.meets(), "left")

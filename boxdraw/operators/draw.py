@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 from ..functions import alias
 from ..functions.geometry import Box
 from ..functions.rng import below
-from ..plans.layouts import Index
+from ..plans.layouts import Index, touched
 from ..plans.storage import kept, written
 from .cover import cover, merge_adjacent
 
@@ -27,9 +27,16 @@ MOST = 1 << 20
 SLACK = 1.2
 
 
+def _block(idx: Index, pos: Column) -> Column:
+    return F.call_function("div", pos, F.lit(idx.block or 1).cast("bigint"))
+
+
 def points_of(idx: Index, places: DataFrame) -> DataFrame:
-    """Joins rows that hold pos with the layout."""
-    return places.join(idx.layout.select("pos", "pid", *(f"c{i}" for i in range(idx.d)), "w"), "pos")
+    """Joins rows that hold pos with the layout; of a stored layout only the blocks they touch are read."""
+    if idx.block:
+        places = written(places, "places")
+    part = touched(idx, places.select(_block(idx, F.col("pos")).alias("block")))
+    return places.join(part.select("pos", "pid", *(f"c{i}" for i in range(idx.d)), "w"), "pos")
 
 
 def _columns(idx: Index) -> list[str]:
@@ -116,9 +123,11 @@ def uniform(idx: Index, boxes: DataFrame, seed: int = 1, mode: str = "portable",
 
 def boundary_points(idx: Index, boxes: DataFrame, covered: DataFrame) -> DataFrame:
     """(qid, pos, w) of the points of boundary leaves that lie in the box."""
-    edges = covered.where(~F.col("interior")).select("qid", F.col("node").alias("leaf"))
+    rows = covered.where(~F.col("interior"))
+    edges = rows.select("qid", F.col("node").alias("leaf"))
+    part = touched(idx, rows.select(F.explode(F.sequence(_block(idx, F.col("lo")), _block(idx, F.col("hi") - 1))).alias("block")))
     own = boxes.select("qid", *(f"{m}{i}" for i in range(idx.d) for m in ("lo", "hi")))
-    return idx.layout.join(edges.join(F.broadcast(own), "qid"), "leaf").where(Box(idx.d).holds()).select("qid", "pos", "w")
+    return part.join(edges.join(F.broadcast(own), "qid"), "leaf").where(Box(idx.d).holds()).select("qid", "pos", "w")
 
 
 def scanned(idx: Index, boxes: DataFrame, covered: DataFrame | None, seed: int, mode: str, mass: str = "n", chooser: str = "alias", find: Callable[[DataFrame], DataFrame] | None = None) -> DataFrame:

@@ -13,19 +13,22 @@ from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame, DataFrameWriter, Window
 from pyspark.sql import functions as F
 
 from ..functions.geometry import cell, hilbert, interleaved
-from .storage import positions, written
+from .storage import positions, shared_dir, written
 
 LEAF, BUFFER, FANOUT, K, N_BOXES, SHARE = 256, 128, 25, 1000, 1000, 0.001
 _FAR = 1 << 62
+#: Layouts of more points than this are stored in blocks of positions, at most MOST_BLOCKS of at least BLOCK_ROWS.
+PRUNE_FROM = 1 << 20
+BLOCK_ROWS, MOST_BLOCKS = 1 << 16, 4096
 
 
 @dataclass
 class Index:
-    """A layout with its nodes; fanout_bits is None where children are found by the parent column alone."""
+    """A layout with its nodes; block is the number of positions in a folder of the stored layout, if it has any."""
 
     kind: str
     d: int
@@ -34,13 +37,14 @@ class Index:
     depth: int
     layout: DataFrame
     nodes: DataFrame
+    block: int | None = None
     token: str = field(default_factory=lambda: uuid.uuid4().hex)
 
     def save(self, path: str) -> None:
         """Layout sorted by position in files, nodes beside it, and a small description."""
-        self.layout.repartitionByRange("pos").sortWithinPartitions("pos").write.mode("overwrite").parquet(f"{path}/layout")
+        _in_order(self.layout, self.block).mode("overwrite").parquet(f"{path}/layout")
         self.nodes.write.mode("overwrite").parquet(f"{path}/nodes")
-        meta = json.dumps({"kind": self.kind, "d": self.d, "leaf_size": self.leaf_size, "n": self.n, "depth": self.depth})
+        meta = json.dumps({"kind": self.kind, "d": self.d, "leaf_size": self.leaf_size, "n": self.n, "depth": self.depth, "block": self.block})
         self.layout.sparkSession.createDataFrame([(meta,)], "value string").coalesce(1).write.mode("overwrite").text(f"{path}/meta")
 
     @staticmethod
@@ -53,6 +57,20 @@ class Index:
         self.nodes.createOrReplaceTempView(f"{name}_nodes")
 
 
+def _in_order(layout: DataFrame, block: int | None) -> DataFrameWriter:
+    """Writes a layout sorted by position, in a folder for each block of positions."""
+    writer = layout.repartitionByRange("pos").sortWithinPartitions("pos").write
+    return writer.partitionBy("block") if block else writer
+
+
+def touched(idx: Index, places: DataFrame, most: int = 512) -> DataFrame:
+    """The layout, without the blocks that places (block) do not touch if these are few enough to name."""
+    if idx.block is None:
+        return idx.layout
+    found = [r[0] for r in places.select("block").distinct().limit(most + 1).collect()]
+    return idx.layout if len(found) > most else idx.layout.where(F.col("block").isin(found))
+
+
 def _axes(d: int) -> list[str]:
     return [f"c{i}" for i in range(d)]
 
@@ -68,11 +86,19 @@ def _with_parent_boxes(nodes: DataFrame, d: int) -> DataFrame:
 
 
 def _finish(kind: str, layout: DataFrame, nodes: DataFrame, d: int, leaf_size: int) -> Index:
-    layout = written(layout.select("pos", "leaf", "pid", *_axes(d), "w"), f"{kind}-layout")
     nodes = nodes.withColumns({"cnt": F.col("hi") - F.col("lo")})
     nodes = written(_with_parent_boxes(nodes, d), f"{kind}-nodes")
     found = nodes.agg(F.max("level"), F.max("hi")).first()
-    return Index(kind, d, leaf_size, found[1] or 0, found[0] or 0, layout, nodes)
+    depth, n = found[0] or 0, found[1] or 0
+    layout = layout.select("pos", "leaf", "pid", *_axes(d), "w")
+    if n <= PRUNE_FROM:
+        return Index(kind, d, leaf_size, n, depth, written(layout, f"{kind}-layout"), nodes)
+    block = max(BLOCK_ROWS, -(-n // MOST_BLOCKS))
+    layout = layout.withColumn("block", F.call_function("div", F.col("pos"), F.lit(block).cast("bigint")))
+    spark = layout.sparkSession
+    path = f"{shared_dir(spark)}/{kind}-layout-{uuid.uuid4().hex[:12]}"
+    _in_order(layout, block).parquet(path)
+    return Index(kind, d, leaf_size, n, depth, spark.read.schema(layout.schema).parquet(path), nodes, block)
 
 
 def _aggregate(rows: DataFrame, d: int) -> DataFrame:

@@ -47,6 +47,15 @@ def written(df: DataFrame, name: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def stored_bytes(table: DataFrame) -> int:
+    """Bytes of the files of a written table."""
+    spark, total = table.sparkSession, 0
+    for name in table.inputFiles():
+        path = spark._jvm.org.apache.hadoop.fs.Path(name)
+        total += path.getFileSystem(spark._jsc.hadoopConfiguration()).getFileStatus(path).getLen()
+    return total
+
+
 def settled(spark: SparkSession, name: str, make: Callable[[], DataFrame]) -> DataFrame:
     """The rows of make() as a written table; all tables that make() wrote on the way are deleted."""
     folder = f"{_scope.get() or shared_dir(spark)}/work-{uuid.uuid4().hex[:12]}"

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import time
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -14,7 +15,7 @@ from .operators import apps, baselines, blocks, draw, hybrid, line, online, shar
 from .operators.cover import cost_model, cover, in_box, lca, merge_adjacent, tightness
 from .operators.levels import LevelStore
 from .plans import layouts, planner, surface
-from .plans.storage import kept
+from .plans.storage import kept, stored_bytes, written
 from .sources import boxes as bx
 from .sources import points as pts
 from .streaming import inserts
@@ -105,6 +106,26 @@ _NEAR = " + ".join(f"pow(CAST(greatest(n.b_lo{i} - m{i}, 0, m{i} - n.b_hi{i}) AS
 _FAR = " + ".join(f"pow(CAST(greatest(abs(n.b_lo{i} - m{i}), abs(n.b_hi{i} - m{i})) AS DOUBLE), 2)" for i in (0, 1))
 _BALL_COVER = f"rel AS (SELECT CAST(qid AS BIGINT) AS qid, n.*, {_NEAR} <= pow(CAST(r AS DOUBLE), 2) AS met, {_FAR} <= pow(CAST(r AS DOUBLE), 2) AS inner_one FROM boxes, nodes n)"
 query("ball_cover", o.q(o.P2, _BALL, MEDIAN, _BALL_COVER, tail="SELECT a.qid, a.node, a.lo, a.hi, a.wsum, a.inner_one AS interior FROM rel a LEFT JOIN rel b ON b.qid = a.qid AND b.node = a.parent WHERE a.met AND NOT coalesce(b.inner_one, false) AND (a.inner_one OR a.is_leaf)"))(lambda s, d: cover(index(s, d), s.createDataFrame([(1, 3000000, 1000, 200000, 10), (2, 5000000, 1200, 900000, 10)], "qid bigint, m0 bigint, m1 bigint, r bigint, k bigint"), Ball(2)))
+_HIERARCHY = """leafed AS (SELECT *, c1 // 100 + 1 AS leaf FROM p), layout AS (SELECT *, row_number() OVER (ORDER BY leaf, pid) - 1 AS pos FROM leafed),
+nodes AS (SELECT leaf AS node, CAST(0 AS BIGINT) AS parent, 1 AS level, min(pos) AS lo, max(pos) + 1 AS hi, CAST(sum(w) AS BIGINT) AS wsum, true AS is_leaf, min(c0) AS b_lo0, max(c0) AS b_hi0, min(c1) AS b_lo1, max(c1) AS b_hi1 FROM layout GROUP BY leaf
+  UNION ALL SELECT 0, -1, 0, 0, count(*), CAST(sum(w) AS BIGINT), false, min(c0), max(c0), min(c1), max(c1) FROM layout)"""
+
+
+def hierarchy(spark, sf) -> layouts.Index:
+    """Orders under a given tree: a root, and a leaf for each hundred days."""
+
+    def make():
+        p = pts.orders_plane(spark, sf)
+        leaf_of = p.select("pid", (F.call_function("div", F.col("c1"), F.lit(100).cast("bigint")) + 1).alias("leaf"))
+        edges = leaf_of.select(F.col("leaf").alias("child"), F.lit(0).cast("bigint").alias("parent"), F.col("leaf").alias("ord")).distinct()
+        return layouts.from_hierarchy(p, edges, leaf_of, 2, 1)
+
+    return kept(spark, ("hierarchy", sf), make)
+
+
+_ORDER_BOXES = {1: bx.ORDER_BOX, 2: ((0, 60000000), (0, 2600))}
+query("hierarchy_cover", o.q(o.ORDERS, o.boxes(_ORDER_BOXES, K), _HIERARCHY, o.cover(), tail="SELECT qid, node, lo, hi, wsum, interior FROM cover"))(lambda s, d: cover(hierarchy(s, d), bx.boxes(s, _ORDER_BOXES, K)))
+query("hierarchy_draws", o.q(o.ORDERS, o.boxes(_ORDER_BOXES, K), _HIERARCHY, o.uniform(), tail=o.DRAWS))(lambda s, d: draw.uniform(hierarchy(s, d), bx.boxes(s, _ORDER_BOXES, K)))
 query("lca_node", o.q(o.P2, o.LINE, MEDIAN, "met AS (SELECT qid, n.node, n.level FROM boxes JOIN nodes n ON " + o._rel(2, "n")[0] + ")", "alone AS (SELECT qid, level, min(node) AS node, count(*) AS c FROM met GROUP BY 1, 2)", tail="SELECT qid, node, CAST(level AS INTEGER) AS level FROM (SELECT *, bool_and(c = 1) OVER (PARTITION BY qid ORDER BY level) AS ok FROM alone) WHERE ok QUALIFY row_number() OVER (PARTITION BY qid ORDER BY level DESC) = 1"))(lambda s, d: lca(index(s, d), line_boxes(s)))
 query("cost_model", o.q(o.P2, o.LINE, MEDIAN, o.cover(), "met AS (SELECT qid, count(*) AS visited FROM boxes JOIN nodes n ON " + o._rel(2, "n")[0] + " LEFT JOIN nodes q ON q.node = n.parent WHERE NOT coalesce(" + o._rel(2, "q")[1] + ", false) GROUP BY qid)", tail="SELECT b.qid, k, coalesce(visited, 0) AS visited, coalesce(m, 0) AS m, coalesce(visited, 0) + coalesce(m, 0) + k AS cost FROM boxes b LEFT JOIN met USING (qid) LEFT JOIN (SELECT qid, count(*) AS m FROM cover GROUP BY qid) USING (qid)"))(lambda s, d: cost_model(index(s, d), line_boxes(s)))
 query("alias_cost", o.q(o.P2, o.LINE, MEDIAN, o.cover(), tail="SELECT qid, count(*) AS m, count(*) FILTER (interior) AS interior, count(*) FILTER (NOT interior) AS boundary, CAST(coalesce(sum(hi - lo) FILTER (NOT interior), 0) AS BIGINT) AS scanned FROM cover GROUP BY qid"))(lambda s, d: stats.alias_cost(index(s, d), line_boxes(s)))
@@ -335,6 +356,58 @@ def draws_by_k(spark, sf):
     return rows.select("qid", "k", F.round(2 * F.col("m") + 3 * F.col("k") * F.col("cover_mass") / F.col("box_mass"), 6).alias("cover"), (2 * F.col("m") + F.col("scanned") + 3 * F.col("k")).alias("scan"), (2 * F.col("m") + F.col("box_mass") + F.col("k")).alias("range_then_draw"), F.round(F.lit(idx.depth * idx.n) * F.col("k") / F.col("box_mass"), 6).alias("descent"))
 
 
+@query("default_experiment")
+def default_experiment(spark, sf, n: int = 1000, k: int = layouts.K, leaf: int = layouts.LEAF, share: float = layouts.SHARE):
+    """The default setting by method: n boxes of a share of the extent, k draws each; draws, candidates and seconds."""
+    idx = index(spark, sf, "median", "lineitem_plane", leaf)
+    b = kept(spark, ("default-boxes", sf, n, k, share), lambda: written(bx.generated(pts.lineitem_plane(spark, sf), n, share, k=k), "boxes"))
+    methods = {
+        "cover": lambda: draw.uniform(idx, b, mode="fast"), "boundary_scan": lambda: draw.uniform(idx, b, mode="fast", boundary_scan=True),
+        "range_then_draw": lambda: baselines.range_then_draw(idx, b, mode="fast"),
+        "combined": lambda: draw.weighted(idx, b, mode="fast"), "dual": lambda: draw.weighted(idx, b, mode="fast", inner="dual"),
+    }
+    rows = []
+    for name, make in methods.items():
+        start = time.perf_counter()
+        got = make().agg(F.count("*"), F.sum("tries"), F.countDistinct("qid")).first()
+        rows.append((name, int(got[2]), int(got[0]), int(got[1] or 0), time.perf_counter() - start))
+    return spark.createDataFrame(rows, "method string, boxes bigint, draws bigint, candidates bigint, seconds double")
+
+
+@query("updates_mix")
+def updates_mix(spark, sf, rounds: int = 10):
+    """Inserts and queries 1:9, 5:5 and 9:1 on a preloaded store, by tree: seconds of each and rows written for each row."""
+    p = pts.events_plane(spark, sf)
+    box, rows = bx.boxes(spark, {1: bx.EVENT_BOX}, K), []
+    for build in (layouts.morton, layouts.median):
+        for inserts_of_ten in (1, 5, 9):
+            store = LevelStore(spark, "pid bigint, c0 bigint, c1 bigint, w bigint", 2, base=max(64, p.count() // 8), growth=4, leaf_size=LEAF, build=build)
+            store.insert(p.where(F.pmod("pid", F.lit(5)) > 0), 0)
+            spent, left = {"insert": 0.0, "query": 0.0}, p.where(F.pmod("pid", F.lit(5)) == 0)
+            for i in range(rounds):
+                start = time.perf_counter()
+                kind = "insert" if i % 10 < inserts_of_ten else "query"
+                if kind == "insert":
+                    store.insert(left.where(F.pmod(F.floor(F.col("pid") / 5), F.lit(rounds)) == i), i + 1)
+                else:
+                    store.draw(box, mode="fast").count()
+                spent[kind] += time.perf_counter() - start
+            rows.append((build.__name__, inserts_of_ten, 10 - inserts_of_ten, spent["insert"], spent["query"], store.write_amplification()))
+    return spark.createDataFrame(rows, "layout string, inserts int, queries int, insert_seconds double, query_seconds double, write_amplification double")
+
+
+@query("build_seconds")
+def build_seconds(spark, sf):
+    """Seconds to build each layout of the line items, and bytes of its stored tables."""
+    rows = []
+    p = kept(spark, ("points", sf), lambda: written(pts.lineitem_plane(spark, sf), "points"))
+    for kind in ("median", "median_sharded", "morton", "packed"):
+        start = time.perf_counter()
+        idx = getattr(layouts, kind)(p, 2, layouts.LEAF)
+        rows.append((kind, idx.n, time.perf_counter() - start, stored_bytes(idx.layout), stored_bytes(idx.nodes), stored_bytes(p)))
+    return spark.createDataFrame(rows, "layout string, points bigint, seconds double, layout_bytes bigint, node_bytes bigint, raw_bytes bigint")
+
+
 @query("box_generator")
 def box_generator(spark, sf):
     """Realised share of points of generated boxes."""

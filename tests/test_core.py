@@ -155,3 +155,36 @@ def test_levels_equal_their_union(spark, points):
     box = boxes(spark, {1: ((100, 400), (5, 30))}, 20)
     got = store.draw(box, mode="fast")
     assert got.count() == 20 and got.join(in_box(want, box, 2).select("pid"), "pid", "left_anti").count() == 0
+
+
+def test_blocks_are_pruned(spark, points, some_boxes, monkeypatch, tmp_path):
+    whole = layouts.median(points, 2, 16)
+    monkeypatch.setattr(layouts, "PRUNE_FROM", 100)
+    monkeypatch.setattr(layouts, "BLOCK_ROWS", 200)
+    idx = layouts.median(points, 2, 16)
+    assert idx.block == 200 and whole.block is None
+    for scan in (False, True):
+        assert sorted(draw.uniform(idx, some_boxes, boundary_scan=scan).collect()) == sorted(draw.uniform(whole, some_boxes, boundary_scan=scan).collect())
+    places = spark.createDataFrame([(5,), (210,)], "pos bigint")
+    plan = draw.points_of(idx, places)._jdf.queryExecution().toString()
+    assert "PartitionFilters: [block" in plan and draw.points_of(idx, places).count() == 2
+    idx.save(str(tmp_path / "i"))
+    assert layouts.Index.open(spark, str(tmp_path / "i")).layout.where("block = 1").count() == 200
+
+
+def test_streamed_inserts_survive_a_restart(spark, points, tmp_path):
+    from boxdraw.streaming import inserts
+
+    points.repartition(4).write.parquet(str(tmp_path / "in"))
+    store = LevelStore(spark, SCHEMA, 2, base=300, growth=4, leaf_size=16)
+    for _ in range(2):
+        inserts.run(inserts.stream_of(spark, str(tmp_path / "in"), SCHEMA), store, str(tmp_path / "check")).awaitTermination()
+        assert store.union().count() == points.count()
+    assert store.write_amplification() >= 1.0
+
+
+def test_rare_boxes_fill_by_descent(spark, points):
+    idx = layouts.median(points, 2, 16)
+    one = points.where("pid = 7").first()
+    rare = boxes(spark, {1: ((one["c0"], one["c0"]), (one["c1"], one["c1"]))}, 3)
+    assert baselines.random_descent(idx, rare).count() == 3
