@@ -356,37 +356,42 @@ def draws_by_k(spark, sf):
     return rows.select("qid", "k", F.round(2 * F.col("m") + 3 * F.col("k") * F.col("cover_mass") / F.col("box_mass"), 6).alias("cover"), (2 * F.col("m") + F.col("scanned") + 3 * F.col("k")).alias("scan"), (2 * F.col("m") + F.col("box_mass") + F.col("k")).alias("range_then_draw"), F.round(F.lit(idx.depth * idx.n) * F.col("k") / F.col("box_mass"), 6).alias("descent"))
 
 
-@query("default_experiment")
-def default_experiment(spark, sf, n: int = 1000, k: int = layouts.K, leaf: int = layouts.LEAF, share: float = layouts.SHARE):
-    """The default setting by method: n boxes of a share of the extent, k draws each; draws, candidates and seconds."""
+METHODS = {
+    "cover": lambda i, b: draw.uniform(i, b, mode="fast"), "boundary_scan": lambda i, b: draw.uniform(i, b, mode="fast", boundary_scan=True),
+    "range_then_draw": lambda i, b: baselines.range_then_draw(i, b, mode="fast"),
+    "combined": lambda i, b: draw.weighted(i, b, mode="fast"), "dual": lambda i, b: draw.weighted(i, b, mode="fast", inner="dual"),
+}
+
+
+def experiment(spark, sf, methods: tuple[str, ...], n: int = layouts.N_BOXES, k: int = layouts.K, leaf: int = layouts.LEAF, share: float = layouts.SHARE) -> DataFrame:
+    """n boxes of a share of the extent, k draws each, by method: boxes with draws, draws, candidates and seconds."""
     idx = index(spark, sf, "median", "lineitem_plane", leaf)
-    b = kept(spark, ("default-boxes", sf, n, k, share), lambda: written(bx.generated(pts.lineitem_plane(spark, sf), n, share, k=k), "boxes"))
-    methods = {
-        "cover": lambda: draw.uniform(idx, b, mode="fast"), "boundary_scan": lambda: draw.uniform(idx, b, mode="fast", boundary_scan=True),
-        "range_then_draw": lambda: baselines.range_then_draw(idx, b, mode="fast"),
-        "combined": lambda: draw.weighted(idx, b, mode="fast"), "dual": lambda: draw.weighted(idx, b, mode="fast", inner="dual"),
-    }
+    b = kept(spark, ("generated", sf, n, k, share), lambda: written(bx.generated(pts.lineitem_plane(spark, sf), n, share, k=k), "boxes"))
     rows = []
-    for name, make in methods.items():
+    for name in methods:
         start = time.perf_counter()
-        got = make().agg(F.count("*"), F.sum("tries"), F.countDistinct("qid")).first()
+        got = METHODS[name](idx, b).agg(F.count("*"), F.sum("tries"), F.countDistinct("qid")).first()
         rows.append((name, int(got[2]), int(got[0]), int(got[1] or 0), time.perf_counter() - start))
     return spark.createDataFrame(rows, "method string, boxes bigint, draws bigint, candidates bigint, seconds double")
 
 
+query("default_experiment")(lambda s, d: experiment(s, d, ("cover", "boundary_scan", "range_then_draw")))
+query("default_experiment_weighted")(lambda s, d: experiment(s, d, ("combined", "dual"), n=50))
+
+
 @query("updates_mix")
-def updates_mix(spark, sf, rounds: int = 10):
-    """Inserts and queries 1:9, 5:5 and 9:1 on a preloaded store, by tree: seconds of each and rows written for each row."""
+def updates_mix(spark, sf, rounds: int = 10, mixes: tuple[int, ...] = (5,)):
+    """Inserts and queries, mixes of ten, on a preloaded store, by tree: seconds of each and rows written for each row."""
     p = pts.events_plane(spark, sf)
     box, rows = bx.boxes(spark, {1: bx.EVENT_BOX}, K), []
     for build in (layouts.morton, layouts.median):
-        for inserts_of_ten in (1, 5, 9):
+        for inserts_of_ten in mixes:
             store = LevelStore(spark, "pid bigint, c0 bigint, c1 bigint, w bigint", 2, base=max(64, p.count() // 8), growth=4, leaf_size=LEAF, build=build)
             store.insert(p.where(F.pmod("pid", F.lit(5)) > 0), 0)
             spent, left = {"insert": 0.0, "query": 0.0}, p.where(F.pmod("pid", F.lit(5)) == 0)
             for i in range(rounds):
                 start = time.perf_counter()
-                kind = "insert" if i % 10 < inserts_of_ten else "query"
+                kind = "insert" if i * inserts_of_ten % 10 < inserts_of_ten else "query"
                 if kind == "insert":
                     store.insert(left.where(F.pmod(F.floor(F.col("pid") / 5), F.lit(rounds)) == i), i + 1)
                 else:
