@@ -177,10 +177,64 @@ def test_streamed_inserts_survive_a_restart(spark, points, tmp_path):
 
     points.repartition(4).write.parquet(str(tmp_path / "in"))
     store = LevelStore(spark, SCHEMA, 2, base=300, growth=4, leaf_size=16)
-    for _ in range(2):
-        inserts.run(inserts.stream_of(spark, str(tmp_path / "in"), SCHEMA), store, str(tmp_path / "check")).awaitTermination()
+    for check in ("one", "one", "two"):  # the last one sends all batches again, to a store that was opened anew
+        inserts.run(inserts.stream_of(spark, str(tmp_path / "in"), SCHEMA), store, str(tmp_path / check)).awaitTermination()
         assert store.union().count() == points.count()
-    assert store.write_amplification() >= 1.0
+        store = LevelStore(spark, SCHEMA, 2, base=300, growth=4, leaf_size=16, path=store.path)
+    assert store.upto == 4 and not store.batches
+
+
+def test_store_survives_failures(spark, points, monkeypatch):
+    def opened(path=None):
+        return LevelStore(spark, SCHEMA, 2, base=300, growth=2, leaf_size=16, dead_share=0.9, path=path)
+
+    def fails(*args, **kwargs):
+        raise OSError("lost")
+
+    store, n = opened(), points.count()
+    half, rest = points.where("pid % 2 = 0"), points.where("pid % 2 = 1")
+    with monkeypatch.context() as m:
+        m.setattr(LevelStore, "_commit", fails)
+        with pytest.raises(OSError):
+            store.insert(half, 0)
+    assert not store.runs
+    store.insert(half, 0)  # the failed batch is taken in when it comes again
+    with monkeypatch.context() as m:
+        m.setattr(LevelStore, "_merge", fails)
+        with pytest.raises(OSError):
+            store.insert(rest, 1)  # fails after the batch, before the merge
+    store = opened(store.path)
+    store.insert(rest, 1)
+    assert store.union().count() == n
+    fs, path = store._folder(f"manifests/{store.version + 1:012d}/_temporary")
+    fs.mkdirs(path)  # a manifest that was never completed
+    store = opened(store.path)
+    assert store.union().count() == n
+    store.compact(force=True)
+    assert store.union().count() == n and opened(store.path).runs == store.runs
+
+
+def test_deleted_points_may_return(spark, points):
+    store = LevelStore(spark, SCHEMA, 2, base=300, growth=2, leaf_size=16, dead_share=0.9)
+    store.insert(points, 0)
+    one = points.where("pid = 7")
+    c = one.first()
+    box = boxes(spark, {1: ((c["c0"], c["c0"]), (c["c1"], c["c1"]))}, 5)
+    here = in_box(points, box, 2).count()
+    assert store.draw(box, mode="fast").count() == 5  # the level is indexed before the delete
+    store.delete(one)
+    assert store.union().count() == points.count() - 1
+    assert store.draw(box, mode="fast").where("pid = 7").count() == 0
+    store.insert(one, 1)
+    assert store.union().count() == points.count()
+    if here == 1:
+        assert [r["pid"] for r in store.draw(box, mode="fast").collect()] == [7] * 5
+    for _ in range(3):
+        store.compact(force=True)
+    big = max(r["level"] for r in store.runs)
+    store._merge(list(store.runs), big + 1)
+    assert not store.tombs and store.union().count() == points.count()
+    assert store.vacuum() > 0 and store.union().count() == points.count()
 
 
 def test_rare_boxes_fill_by_descent(spark, points):
