@@ -364,7 +364,7 @@ METHODS = {
 
 
 def experiment(spark, sf, methods: tuple[str, ...], n: int = layouts.N_BOXES, k: int = layouts.K, leaf: int = layouts.LEAF, share: float = layouts.SHARE) -> DataFrame:
-    """n boxes of a share of the extent, k draws each, by method: boxes with draws, draws, candidates and seconds."""
+    """n boxes of a share of the points, k draws each, by method: boxes with draws, draws, candidates and seconds."""
     idx = index(spark, sf, "median", "lineitem_plane", leaf)
     b = kept(spark, ("generated", sf, n, k, share), lambda: written(bx.generated(pts.lineitem_plane(spark, sf), n, share, k=k), "boxes"))
     rows = []
@@ -375,6 +375,32 @@ def experiment(spark, sf, methods: tuple[str, ...], n: int = layouts.N_BOXES, k:
     return spark.createDataFrame(rows, "method string, boxes bigint, draws bigint, candidates bigint, seconds double")
 
 
+SWEPT = {"eighths": (2, 4, 8), "k": (10, 100, 1000), "share": (0.0001, 0.001, 0.01), "ratio": (1.0, 8.0, 64.0)}
+
+
+def sweep(spark, sf, axis: str, n: int = 20, methods: tuple[str, ...] = ("cover", "boundary_scan", "range_then_draw")) -> DataFrame:
+    """Draws of n generated boxes while one parameter moves, the others at eighths 8, k 100, share 0.01, ratio 1.
+
+    eighths is the share of the line items that are indexed, chosen by a hash, so 8 is all of them.  Counted are the
+    nodes of the covers, the draws, the candidates and the seconds without the build of the index.
+    """
+    rows = []
+    for x in SWEPT[axis]:
+        at = {"eighths": 8, "k": 100, "share": 0.01, "ratio": 1.0} | {axis: x}
+        p = kept(spark, ("eighths", sf, at["eighths"]), lambda m=at["eighths"]: written(pts.lineitem_plane(spark, sf).where(F.pmod(F.xxhash64("pid"), F.lit(8)) < m), "points"))
+        idx = index(spark, sf) if at["eighths"] == 8 else kept(spark, ("swept", sf, at["eighths"]), lambda: layouts.median(p, 2, LEAF))
+        b = written(bx.generated(p, n, at["share"], at["ratio"], k=at["k"]), "boxes")
+        nodes = cover(idx, b).count()
+        for name in methods:
+            start = time.perf_counter()
+            got = METHODS[name](idx, b).agg(F.count("*"), F.sum("tries"), F.countDistinct("qid")).first()
+            rows.append((name, idx.n, at["k"], at["share"], at["ratio"], int(got[2]), nodes, int(got[0]), int(got[1] or 0), time.perf_counter() - start))
+    return spark.createDataFrame(rows, "method string, points bigint, k int, share double, ratio double, boxes bigint, cover_nodes bigint, draws bigint, candidates bigint, seconds double")
+
+
+for _axis, _name in (("eighths", "points"), ("k", "draws"), ("share", "share"), ("ratio", "ratio")):
+    query(f"effect_of_{_name}")(lambda s, d, axis=_axis: sweep(s, d, axis))
+
 query("default_experiment")(lambda s, d: experiment(s, d, ("cover", "boundary_scan", "range_then_draw")))
 query("default_experiment_weighted")(lambda s, d: experiment(s, d, ("combined", "dual"), n=50))
 

@@ -9,7 +9,7 @@ from boxdraw.operators import baselines, draw, stats
 from boxdraw.operators.cover import cover, in_box, lca, merge_adjacent, tightness
 from boxdraw.operators.levels import LevelStore
 from boxdraw.plans import layouts, planner
-from boxdraw.sources.boxes import boxes
+from boxdraw.sources.boxes import boxes, generated
 from boxdraw.sources.points import quarantine
 
 SCHEMA = "pid bigint, c0 bigint, c1 bigint, w bigint"
@@ -237,6 +237,16 @@ def test_deleted_points_may_return(spark, points):
     assert store.vacuum() > 0 and store.union().count() == points.count()
 
 
+def test_generated_boxes_hold_their_share_of_the_points(spark, points):
+    n = points.count()
+    for ratio in (1.0, 9.0):
+        b = generated(points, 5, 0.05, ratio, sd=0.0, k=3)
+        held = {r["qid"]: r["count"] for r in in_box(points, b, 2).groupBy("qid").count().collect()}
+        edge = {r["qid"]: r["count"] for r in in_box(points, b.selectExpr("qid", "lo0 + 1 AS lo0", "hi0 - 1 AS hi0", "lo1 + 1 AS lo1", "hi1 - 1 AS hi1", "k"), 2).groupBy("qid").count().collect()}
+        assert len(held) == 5 and all(x >= 0.05 * n > edge.get(q, 0) for q, x in held.items())
+    assert generated(points.limit(0), 5, 0.05).count() == 0
+
+
 def test_rare_boxes_fill_by_descent(spark, points):
     idx = layouts.median(points, 2, 16)
     one = points.where("pid = 7").first()
