@@ -5,13 +5,13 @@ a word such as password or token (six points or more, not letters alone), and ru
 digits that change between both at least five times and whose characters carry ``SECRET_BITS`` or more (length
 times entropy).  Each distinct value is a protected entity.
 
-Name-like terms (a capital first letter and three points or more, or a digit with a letter or digit after it)
-anywhere in a document with an entity may reveal it.  Over the whole corpus, with N documents, n(t) that hold
+Terms (all words, that is runs of letters, digits and underscores, whatever their case and length) anywhere in a
+document with an entity may reveal it.  Over the whole corpus, with N documents, n(t) that hold
 term t, n(e) that hold entity e and n(t,e) that hold both, the disclosure of e by t is the pointwise mutual
 information  log(N n(t,e) / (n(t) n(e)))  and e's own information is  log(N / n(e)).  One joint document is
 no estimate: n(t,e) must be ``SUPPORT`` or more.  A term whose disclosure reaches the information of e (it
-stands only with e) is removed, and one that reaches ``THRESHOLD`` of it is generalised to its class (name,
-number, or code where letters and digits mix), at every place in the documents that hold e; others stay.
+stands only with e) is removed, and one that reaches ``THRESHOLD`` of it is generalised to its class (word in
+lower case, other name, number, or code where letters and digits mix), at every place in the documents that hold e; others stay.
 Copies count as documents.
 
 Null text counts as empty.  Rows with null or repeated doc_id stand for themselves.  Terms are compared by a
@@ -40,7 +40,7 @@ SECRET, REMOVED, GENERALISED = "secret", "term_removed", "term_generalised"
 THRESHOLD = 0.9
 SUPPORT = 2
 SECRET_BITS = 60
-HELD_TERMS = 400_000
+HELD_TERMS = 100_000  # different terms that a task holds before it hands on their counts; results do not depend on it
 LABELS = (*KINDS, SECRET)
 
 # fixed values: the patterns of the base kinds.  A match can only begin where its run of characters does,
@@ -53,7 +53,7 @@ _PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 _NAMED_SECRET = re.compile(r"""\b(?:[Pp]ass(?:word|wd|phrase)|[Ss]ecret|[Tt]oken|[Aa][Pp][Ii][ _-]?[Kk]ey|PASSWORD|SECRET|TOKEN)\b["']?\s?(?:=|:|is\b)\s?["']?([^\s"',;]{6,})""")
 _RUN = re.compile(r"(?<![A-Za-z0-9])[A-Za-z0-9]{20,}+")
 _CHANGE = re.compile(r"[0-9](?=[A-Za-z])|[A-Za-z](?=[0-9])")
-_TERM = re.compile(r"\b(?:[^\W\d_a-z]\w{2,}|\w*[0-9]\w+)\b")
+_TERM = re.compile(r"\w+")
 
 
 def _emails(text: str) -> Iterator[tuple[int, int]]:
@@ -135,7 +135,7 @@ def _hash(*parts: str) -> int:
 
 
 def outside_terms(text: str, spans: list[tuple[int, int, int]]) -> list[tuple[int, int, int]]:
-    """(term, start, end) of all name-like terms that overlap no span."""
+    """(term, start, end) of all words that overlap no span."""
     free, out, hashes = _free(spans), [], {}
     for m in _TERM.finditer(text):
         if free(*m.span()):
@@ -186,7 +186,7 @@ def scan(docs: DataFrame, carry: bool = True) -> DataFrame:
                 terms = outside_terms(text, spans) if spans else []
                 rows.append((row, doc_id, [{"start": s, "kind": k, "end": e} for s, k, e in spans], [dict(zip(("term", "start", "end"), x)) for x in terms], list({_hash(LABELS[k], text[s:e].lower()) for s, k, e in spans})))
                 row += 1
-                for t in {t.lower() for t in _TERM.findall(text)}:
+                for t in {t.lower() for t in set(_TERM.findall(text))}:
                     seen[t] = seen.get(t, 0) + 1
             yield batch_of(batch, rows, counts() if len(seen) > HELD_TERMS else [])
         if seen:
@@ -253,7 +253,9 @@ def sanitise(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
 
 
 def _class(term: str) -> str:
-    return "[NAME]" if not any(map(str.isdigit, term)) else "[CODE]" if any(map(str.isalpha, term)) else "[NUMBER]"
+    if not any(map(str.isdigit, term)):
+        return "[WORD]" if term.islower() else "[NAME]"
+    return "[CODE]" if any(map(str.isalpha, term)) else "[NUMBER]"
 
 
 def apply(text: str, spans: list[dict], terms: list[dict]) -> str:

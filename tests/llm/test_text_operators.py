@@ -133,6 +133,14 @@ def test_sanitise_cuts_far_and_repeated_terms(spark):
     assert [text[a:b] for _, a, b in sanitise.outside_terms(text, sanitise.base_spans(text))] == ["Anna", "Bob", "x91"]
 
 
+def test_sanitise_weighs_words_of_any_case(spark):
+    rows = [(i, f"plain day {i}", "en", "s", 1) for i in range(40)]
+    rows += [(100 + i, f"the zookeeper of ox on a plain day{i} wrote from z@example.org", "en", "s", 1) for i in range(3)] + [(110, "the of on a wrote from", "en", "s", 1)] * 9
+    out = {r["doc_id"]: r["text"] for r in sanitise.sanitise(spark.createDataFrame(rows, DOCS)).collect()}
+    assert all("zookeeper" not in out[100 + i] and " ox " not in out[100 + i] and "plain" in out[100 + i] and "the " in out[100 + i] for i in range(3))
+    assert out[110] == rows[-1][1] and sanitise._class("ox") == "[WORD]" and sanitise._class("Ox") == "[NAME]"
+
+
 def test_disclosure_equals_brute_force(spark):
     from math import log
 
