@@ -1,15 +1,16 @@
 """Language identification by unigram pieces, summed over all segmentations.
 
 The pieces are those of a fixed public vocabulary.  For each language their probabilities are learnt
-from a bounded sample of labelled texts: counts from the vocabulary's own segmentation, then one round
-of expectation-maximisation over all segmentations of the words seen.  The likelihood of a word is the
+from all labelled texts: counts from the vocabulary's own segmentation, then one round of
+expectation-maximisation over all segmentations of the words seen.  The likelihood of a word is the
 sum over all its segmentations (forward algorithm), that of a text the product over its words; all
 languages are scored at once and the score is the winner's share of the likelihoods.
 
-Parameters of fitting: at most ``SAMPLE`` different texts for each language, those with the smallest hash of
-doc_id and text, are learnt from, and of their words of up to ``LONGEST`` points the ``TRAINED_WORDS`` commonest;
-words are counted in the tasks, so the driver gets these words alone.  All labelled languages are learnt, and
-scored ``COLUMNS`` at a time.  In scoring, all words count; those of more than ``LONGEST`` points go in parts.
+Words, and then the uses of pieces over the different words, are counted in the tasks, so the driver gets one
+number for each piece and language, whatever the number of texts and words.  Rows count as often as they stand
+there.  All labelled languages are learnt, and scored ``COLUMNS`` at a time.  In learning and in scoring, all words
+count; those of more than ``LONGEST`` points go in parts.  ``sample`` and ``words_by_language`` give a small set of
+texts and their commonest words for models fitted by hand; no query uses them.
 
 A text that is null or holds no letter is ``und`` with score 0.  With nothing to learn from, all are ``und``.
 Rows with a null or repeated doc_id are predicted like any other.  ``predict`` replaces columns named lang_pred
@@ -19,7 +20,7 @@ or score.
 from __future__ import annotations
 
 from collections import Counter
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -36,6 +37,9 @@ TRAINED_WORDS = 15_000
 FLOOR = 1e-9
 CACHE = 250_000
 BLOCK = 4096
+HELD_WORDS = 100_000
+#: Uses of pieces are summed in whole numbers of this part of one, so that their order does not matter.
+GRAIN = 1 << 16
 UNKNOWN = "und"
 
 
@@ -53,6 +57,11 @@ def words_of(text: str) -> list[str]:
     return [x for w in text.lower().split() if (x := w.rstrip(".,;:!?"))]
 
 
+def parts_of(word: str) -> list[str]:
+    """A word as it is looked up: marked at its start, in parts of at most ``LONGEST`` points."""
+    return [("" if i else "▁") + word[i : i + LONGEST] for i in range(0, len(word), LONGEST)]
+
+
 class Trie:
     """All prefixes of the pieces as numbered nodes; a step from a node by a code point is one hash lookup."""
 
@@ -180,7 +189,7 @@ class Model:
         return out[:-1]
 
     def _learn(self, words: list[str]) -> None:
-        parts = [(n, ("▁" if i == 0 else "") + w[i : i + LONGEST]) for n, w in enumerate(words) for i in range(0, len(w), LONGEST)]
+        parts = [(n, x) for n, w in enumerate(words) for x in parts_of(w)]
         rows = np.zeros((len(words), len(self.languages)))
         for lo in range(0, len(parts), BLOCK):
             some = parts[lo : lo + BLOCK]
@@ -220,24 +229,30 @@ class Model:
         return out
 
 
+def segmented(words: dict[str, int], sp, pieces: dict[str, int]) -> np.ndarray:
+    """Uses of each piece in the vocabulary's own segmentation of words that occur so many times."""
+    out = np.zeros(len(pieces))
+    for w, n in words.items():
+        for p in sp.encode(w, out_type=str):
+            if (i := pieces.get(p)) is not None:
+                out[i] += n
+    return out
+
+
 def train(words: dict[str, dict[str, int]], path: str) -> Model:
     """A model from the words of each language with their counts."""
     import sentencepiece
 
     pieces, languages = pieces_of(path), sorted(words)
     sp = sentencepiece.SentencePieceProcessor(model_file=path)
-    counts = np.zeros((len(pieces), len(languages)))
-    for k, lang in enumerate(languages):
-        for w, n in words[lang].items():
-            for p in sp.encode(w, out_type=str):
-                if (i := pieces.get(p)) is not None:
-                    counts[i, k] += n
-    model = Model(pieces, languages, _smooth(counts))
-    again = np.zeros_like(counts)
-    for k, lang in enumerate(languages):
-        if words[lang]:
-            again[:, k] = model.expected(["▁" + w for w in words[lang]], list(words[lang].values()), k)
-    return Model(pieces, languages, _smooth(again))
+    table = lambda f: np.stack([f(k, words[lang]) for k, lang in enumerate(languages)], axis=1) if languages else np.zeros((len(pieces), 0))
+    model = Model(pieces, languages, _smooth(table(lambda _, held: segmented(held, sp, pieces))))
+    return Model(pieces, languages, _smooth(table(lambda k, held: _expected(model, held, k))))
+
+
+def _expected(model: Model, words: dict[str, int], language: int) -> np.ndarray:
+    parts = [(x, n) for w, n in words.items() for x in parts_of(w)]
+    return model.expected([x for x, _ in parts], [n for _, n in parts], language)
 
 
 def _smooth(counts: np.ndarray) -> np.ndarray:
@@ -259,30 +274,84 @@ def sample(labelled: DataFrame, per_language: int = SAMPLE) -> DataFrame:
     return written(rows.join(F.broadcast(bound), "lang").where("h <= most").dropDuplicates(["lang", "h"]).select("lang", "text"), "sample")
 
 
-def words_by_language(texts: DataFrame, most: int = TRAINED_WORDS) -> dict[str, dict[str, int]]:
-    """The commonest words of (lang, text) rows with their counts; languages without words are in it too."""
+def word_counts(texts: DataFrame) -> DataFrame:
+    """(lang, word, n) of (lang, text) rows; each language also has a row without word."""
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        seen: dict[str, Counter] = {}
+
+        def rows() -> pa.RecordBatch:
+            found = [(lang, w, n) for lang, c in seen.items() for w, n in [*c.items(), (None, 0)]]
+            seen.clear()
+            return pa.RecordBatch.from_arrays([pa.array([x[i] for x in found], t) for i, t in enumerate((pa.string(), pa.string(), pa.int64()))], ["lang", "word", "n"])
+
         for batch in batches:
-            seen: dict[str, Counter] = {}
             for lang, text in zip(*(c.to_pylist() for c in batch.columns)):
-                seen.setdefault(lang, Counter()).update(w for w in words_of(text) if len(w) <= LONGEST)
-            rows = [(lang, w, n) for lang, c in seen.items() for w, n in [*c.items(), (None, 0)]]
-            yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(zip(*rows), (pa.string(), pa.string(), pa.int64()))], ["lang", "word", "n"])
+                seen.setdefault(lang, Counter()).update(words_of(text))
+                if sum(map(len, seen.values())) > HELD_WORDS:
+                    yield rows()
+        yield rows()
+
+    return texts.select("lang", "text").mapInArrow(count, "lang string, word string, n bigint").groupBy("lang", "word").agg(F.sum("n").alias("n"))
 
-    counts = texts.select("lang", "text").mapInArrow(count, "lang string, word string, n bigint").groupBy("lang", "word").agg(F.sum("n").alias("n"))
+
+def words_by_language(texts: DataFrame, most: int = TRAINED_WORDS) -> dict[str, dict[str, int]]:
+    """The commonest words of (lang, text) rows with their counts; languages without words are in it too."""
     first = Window.partitionBy("lang").orderBy(F.col("word").isNotNull(), F.desc("n"), "word")
     out: dict[str, dict[str, int]] = {}
-    for lang, word, n in counts.withColumn("i", F.row_number().over(first)).where(F.col("i") <= most + 1).drop("i").orderBy("lang", F.desc("n"), "word").collect():
+    for lang, word, n in word_counts(texts).withColumn("i", F.row_number().over(first)).where(F.col("i") <= most + 1).drop("i").orderBy("lang", F.desc("n"), "word").collect():
         out.setdefault(lang, {})
         if word is not None:
             out[lang][word] = n
     return out
 
 
+def _uses(words: DataFrame, languages: list[str], n_pieces: int, make: Callable[[], Callable[[dict[str, int], int], np.ndarray]]) -> np.ndarray:
+    """Uses of pieces by language, summed over all words; make gives, in a task, the uses in some words of a language."""
+    number = {lang: k for k, lang in enumerate(languages)}
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        uses, sums = None, {}
+        for batch in batches:
+            uses = uses or make()
+            held: dict[str, dict[str, int]] = {}
+            for lang, word, n in zip(*(c.to_pylist() for c in batch.columns)):
+                held.setdefault(lang, {})[word] = n
+            for lang, some in held.items():
+                sums[number[lang]] = sums.get(number[lang], 0) + uses(some, number[lang])
+        for k, x in sums.items():
+            whole = np.rint(x * GRAIN).astype(np.int64)
+            at = np.flatnonzero(whole)
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(at), k)), pa.array(at), pa.array(whole[at])], ["k", "piece", "n"])
+
+    out = np.zeros((n_pieces, len(languages)))
+    rows = words.select("lang", "word", "n").mapInArrow(run, "k bigint, piece bigint, n bigint").groupBy("k", "piece").agg(F.sum("n").alias("n")).toPandas()
+    out[rows["piece"].to_numpy(np.int64), rows["k"].to_numpy(np.int64)] = rows["n"].to_numpy(float) / GRAIN
+    return out
+
+
 def learnt(labelled: DataFrame, path: str) -> Model:
-    """The model of (doc_id, lang, text) rows; rows without lang or text teach nothing."""
-    return train(words_by_language(sample(labelled)), path)
+    """The model of all (doc_id, lang, text) rows; rows without lang or text teach nothing."""
+    small_batches(labelled.sparkSession)
+    words = written(word_counts(labelled.where("lang is not null and text is not null")), "words")
+    languages = sorted(r[0] for r in words.select("lang").distinct().collect())
+    words, pieces = words.where("word is not null"), pieces_of(path)
+
+    def plain():
+        import sentencepiece
+
+        sp = sentencepiece.SentencePieceProcessor(model_file=path)
+        held = pieces_of(path)
+        return lambda some, _: segmented(some, sp, held)
+
+    model = Model(pieces, languages, _smooth(_uses(words, languages, len(pieces), plain)))
+    shared = labelled.sparkSession.sparkContext.broadcast(model.parts())
+
+    def summed():
+        own = Model(*shared.value)
+        return lambda some, k: _expected(own, some, k)
+
+    return Model(pieces, languages, _smooth(_uses(words, languages, len(pieces), summed)))
 
 
 def _batches(texts: pa.Array, rows: int = 256) -> Iterator[list[str | None]]:
@@ -291,7 +360,11 @@ def _batches(texts: pa.Array, rows: int = 256) -> Iterator[list[str | None]]:
 
 
 def reach(model: Model, held_out: DataFrame) -> tuple[float, float]:
-    """(what 95 of 100 held-out (lang, text) rows reach by the median word, spread of a word), in log-likelihood a code point."""
+    """(what 95 of 100 held-out (lang, text) rows reach by the median word, spread of a word), in log-likelihood a code point.
+
+    All rows are scored and the quantile is exact.
+    """
+    small_batches(held_out.sparkSession)
     shared = held_out.sparkSession.sparkContext.broadcast(model.parts())
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -301,9 +374,33 @@ def reach(model: Model, held_out: DataFrame) -> tuple[float, float]:
             rows = [(float(np.median(x)), float(x.sum()), float((x * x).sum()), len(x)) for x in found]
             yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate((pa.float64(), pa.float64(), pa.float64(), pa.int64()))], ["m", "s", "q", "n"])
 
-    rows = held_out.select("text").mapInArrow(run, "m double, s double, q double, n bigint")
-    least, s, q, n = rows.agg(F.percentile("m", 0.05), F.sum("s"), F.sum("q"), F.sum("n")).first()
-    return (-np.inf, 0.0) if not n else (least, max(q / n - (s / n) ** 2, 0.0) ** 0.5)
+    rows = written(held_out.where("text is not null").select("text").mapInArrow(run, "m double, s double, q double, n bigint"), "reached")
+    s, q, n, rows_n = rows.agg(F.sum("s"), F.sum("q"), F.sum("n"), F.count("*")).first()
+    return (-np.inf, 0.0) if not n else (_quantile(rows, "m", rows_n, 0.05), max(q / n - (s / n) ** 2, 0.0) ** 0.5)
+
+
+def _quantile(rows: DataFrame, column: str, n: int, share: float) -> float:
+    """The exact quantile of n values, between neighbours in proportion: a range is narrowed by counts until few values are left."""
+    at = share * (n - 1)
+    first, last = int(np.floor(at)), int(np.ceil(at))
+    out, held = [], {}
+    for rank in (first, last):
+        if rank not in held:
+            some, before = rows.select(F.col(column).alias("x")), rank
+            while True:
+                low, high, size = some.agg(F.min("x"), F.max("x"), F.count("*")).first()
+                if low == high or size <= 10_000:
+                    break
+                step = (high - low) / 1000
+                b = F.floor((F.col("x") - low) / step)
+                for k, c in sorted(tuple(r) for r in some.groupBy(b.alias("b")).count().collect()):
+                    if before < c:
+                        break
+                    before -= c
+                some = some.where(b == k)
+            held[rank] = low if low == high else sorted(r[0] for r in some.collect())[before]
+        out.append(held[rank])
+    return out[0] + (out[1] - out[0]) * (at - first)
 
 
 def understood(docs: DataFrame, model: Model, bounds: tuple[float, float], margin: float) -> DataFrame:

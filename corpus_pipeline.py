@@ -24,7 +24,7 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """
     labelled = docs.select("doc_id", "lang", "text")
     model = langid.learnt(labelled.where(langid.part() != 2), _tokenizer_assets.path(langid.VOCABULARY))
-    return langid.understood(docs, model, langid.reach(model, langid.sample(labelled.where(langid.part() == 2))), MARGIN)
+    return langid.understood(docs, model, langid.reach(model, labelled.where((langid.part() == 2) & F.col("lang").isNotNull())), MARGIN)
 
 
 def _from_files(docs: DataFrame) -> bool:

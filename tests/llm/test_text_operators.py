@@ -297,6 +297,21 @@ def test_every_labelled_language_is_learnt(spark):
     assert [x for x, _ in model.score([" ".join([word(k)] * 30) for k in range(70)])] == [f"l{k:02}" for k in range(70)]
 
 
+def test_languages_learn_from_all_texts_and_words(spark):
+    rows = [(i, f"common w{i} {'ab' * (30 + i % 5)}", "aa", "s", 1) for i in range(1000)] + [(5000, "le la", "bb", "s", 1)]
+    path = _tokenizer_assets.path(langid.VOCABULARY)
+    docs = spark.createDataFrame(rows, DOCS).repartition(3)
+    counts = {(r["lang"], r["word"]): r["n"] for r in langid.word_counts(docs).collect()}
+    assert counts["aa", "common"] == 1000 and all(counts["aa", f"w{i}"] == 1 for i in range(1000)) and counts["aa", "ab" * 34] == 200
+    words = {lang: {w: n for (x, w), n in counts.items() if x == lang and w} for lang in ("aa", "bb")}
+    model, want = langid.learnt(docs, path), langid.train(words, path)
+    assert model.languages == want.languages and np.allclose(model.probs, want.probs, rtol=1e-3, atol=1e-12)
+    few = spark.createDataFrame([r for r in rows if r[0] < langid.SAMPLE], DOCS)
+    assert not np.allclose(langid.learnt(few, path).probs[:, 0], want.probs[:, 0], rtol=1e-3, atol=1e-12)
+    held = [i * i * 0.001 + (i % 3 == 0) for i in range(30_000)] + [5.0] * 20_000
+    assert langid._quantile(spark.createDataFrame([(x,) for x in held], "m double"), "m", len(held), 0.05) == pytest.approx(np.quantile(held, 0.05))
+
+
 def test_forward_sums_all_segmentations():
     pieces = {"a": 0, "b": 1, "ab": 2, "ba": 3, "aba": 4}
     probs = np.array([[0.1, 0.3], [0.2, 0.1], [0.3, 0.2], [0.05, 0.3], [0.35, 0.1]])
