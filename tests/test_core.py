@@ -252,3 +252,26 @@ def test_rare_boxes_fill_by_descent(spark, points):
     one = points.where("pid = 7").first()
     rare = boxes(spark, {1: ((one["c0"], one["c0"]), (one["c1"], one["c1"]))}, 3)
     assert baselines.random_descent(idx, rare).count() == 3
+
+
+def test_median_tree_in_subtrees_is_the_tree_of_ranks(spark, points, monkeypatch):
+    monkeypatch.setattr(layouts, "SUBTREE", 150)
+    idx = layouts.median(points, 2, 16)
+    data = sorted((tuple(r) for r in points.select("pid", "c0", "c1", "w").collect()))
+    want = []
+
+    def split(node, part, level, lo):
+        if len(part) <= 16:
+            want.extend((lo + i, node, r[0]) for i, r in enumerate(sorted(part)))
+            return
+        part = sorted(part, key=lambda r: (r[1 + level % 2], r[0]))
+        half = (len(part) + 1) // 2
+        split(2 * node, part[:half], level + 1, lo)
+        split(2 * node + 1, part[half:], level + 1, lo + half)
+
+    split(1, data, 0, 0)
+    assert sorted(tuple(r) for r in idx.layout.select("pos", "leaf", "pid").collect()) == want
+    root = idx.nodes.where("node = 1").first()
+    assert (root["lo"], root["hi"], root["wsum"], root["b_lo0"], root["b_hi1"]) == (0, len(data), sum(r[3] for r in data), min(r[1] for r in data), max(r[2] for r in data))
+    assert idx.nodes.where("is_leaf").count() == len({x[1] for x in want})
+    assert layouts._leaves(idx.layout, 2).count() == len({x[1] for x in want})
