@@ -66,7 +66,9 @@ def block_reservoir(idx: Index, boxes: DataFrame, seed: int = 1, mass: str = "n"
     weight = F.col("w").cast("double") if mass == "w" else F.lit(1.0)
     if not replacement:
         key = -F.log((u52(seed, "qid", "pid", purpose="reservoir") + 1) / float(1 << 52)) / weight
-        rows = held.withColumn("draw", F.row_number().over(Window.partitionBy("qid").orderBy(key, "pid")).cast("bigint") - 1).where("draw < k")
+        most = boxes.agg(F.max("k")).first()[0] or 0  # a plain number, so that each task keeps no more rows of a box
+        rows = held.withColumn("draw", F.row_number().over(Window.partitionBy("qid").orderBy(key, "pid"))).where(F.col("draw") <= most)
+        rows = rows.withColumn("draw", F.col("draw").cast("bigint") - 1).where("draw < k")
         return rows.withColumn("tries", F.lit(1).cast("bigint")).select(*_columns(idx))
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:

@@ -275,3 +275,12 @@ def test_median_tree_in_subtrees_is_the_tree_of_ranks(spark, points, monkeypatch
     assert (root["lo"], root["hi"], root["wsum"], root["b_lo0"], root["b_hi1"]) == (0, len(data), sum(r[3] for r in data), min(r[1] for r in data), max(r[2] for r in data))
     assert idx.nodes.where("is_leaf").count() == len({x[1] for x in want})
     assert layouts._leaves(idx.layout, 2).count() == len({x[1] for x in want})
+
+
+def test_reservoir_without_replacement_keeps_few_rows_a_task(spark, index, some_boxes):
+    from boxdraw.operators import blocks
+
+    rows = blocks.block_reservoir(index, some_boxes, replacement=False)
+    assert "WindowGroupLimit" in rows._jdf.queryExecution().optimizedPlan().toString()
+    got = rows.groupBy("qid").agg(F.count("*").alias("n"), F.countDistinct("pid").alias("m")).collect()
+    assert {r["qid"]: (r["n"], r["m"]) for r in got} == {q: (12, 12) for q in (1, 2, 4)}
