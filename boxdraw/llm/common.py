@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from ..plans.storage import settled, shared_dir, written
 
-__all__ = ["partitions", "plain_text", "settled", "shared_path", "small_batches", "table", "written"]
+__all__ = ["keyed", "partitions", "plain_text", "settled", "shared_path", "small_batches", "table", "written"]
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -32,3 +32,24 @@ def small_batches(spark: SparkSession) -> None:
 
 def plain_text(col: str = "text") -> Column:
     return F.coalesce(F.col(col), F.lit(""))
+
+
+def _from_files(docs: DataFrame) -> bool:
+    """Whether the rows are those of files, each at most once."""
+    plan = docs._jdf.queryExecution().analyzed()
+    while plan.nodeName() in ("Project", "Filter", "SubqueryAlias"):
+        plan = plan.children().head()
+    return plan.nodeName() == "LogicalRelation" and bool(docs.inputFiles())
+
+
+def keyed(docs: DataFrame) -> DataFrame:
+    """docs with _row, a number of their own for each row, the same whenever the rows are read.
+
+    For rows of files it is made of the number of the file and the place in it; other rows are written first.
+    """
+    if not _from_files(docs):
+        return written(docs.withColumn("_row", F.monotonically_increasing_id()), "keyed")
+    files = sorted(r[0] for r in docs.select("_metadata.file_path").distinct().collect())  # as many as the driver has listed
+    names = F.broadcast(docs.sparkSession.createDataFrame(list(enumerate(files)), "_i bigint, _file string"))
+    rows = docs.select("*", F.col("_metadata.file_path").alias("_file"), F.col("_metadata.row_index").alias("_at")).join(names, "_file")
+    return rows.select(*docs.columns, F.shiftleft("_i", 34).bitwiseOR(F.col("_at")).alias("_row"))

@@ -33,7 +33,8 @@ from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import small_batches, table, written
+from .common import keyed, settled, small_batches, table, written
+from .neardup import bloom, passes
 
 KINDS = ("email", "ip", "card", "phone")
 SECRET, REMOVED, GENERALISED = "secret", "term_removed", "term_generalised"
@@ -151,16 +152,16 @@ _SPAN = pa.list_(pa.struct([("start", pa.int32()), ("kind", pa.int32()), ("end",
 _TERMS = pa.list_(pa.struct([("term", pa.int64()), ("start", pa.int32()), ("end", pa.int32())]))
 
 
-def scan(docs: DataFrame, carry: bool = True) -> DataFrame:
+def scan(docs: DataFrame, key: str | None = None) -> DataFrame:
     """One row per document (row not null), and counts n of documents by hash of term (key not null).
 
-    With carry, the other columns of docs go along with the document rows.
+    row is the column key of docs, or else a number given here.
     """
     small_batches(docs.sparkSession)
-    others = [f for f in docs.schema.fields if carry and f.name != "doc_id"]
+    names = ["row", "doc_id", "spans", "terms", "entities", "key", "n"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        row = TaskContext.get().partitionId() << 36
+        first = TaskContext.get().partitionId() << 36
         seen: dict[str, int] = {}
 
         def counts() -> list:
@@ -168,34 +169,29 @@ def scan(docs: DataFrame, carry: bool = True) -> DataFrame:
             seen.clear()
             return found
 
-        def batch_of(source: pa.RecordBatch, rows: list, terms: list) -> pa.RecordBatch:
-            k = len(terms)
-            pad = lambda values, kind: pa.array([*values, *[None] * k], kind)
+        def batch_of(rows: list, terms: list) -> pa.RecordBatch:
+            pad = lambda values, kind: pa.array([*values, *[None] * len(terms)], kind)
             own = [pad([r[i] for r in rows], t) for i, t in enumerate((pa.int64(), pa.int64(), _SPAN, _TERMS, pa.list_(pa.int64())))]
             own += [pa.array([*[None] * len(rows), *(t[i] for t in terms)], pa.int64()) for i in (0, 1)]
-            carried = [pa.concat_arrays([source.column(f.name), pa.nulls(k, source.column(f.name).type)]) if rows else pa.nulls(k, source.column(f.name).type) for f in others]
-            return pa.RecordBatch.from_arrays(own + carried, ["row", "doc_id", "spans", "terms", "entities", "key", "n", *(f"d_{f.name}" for f in others)])
+            return pa.RecordBatch.from_arrays(own, names)
 
-        batch = None
         for batch in batches:
             rows = []
-            for doc_id, text in zip(batch.column("doc_id").to_pylist(), batch.column("text").to_pylist()):
+            numbers = batch.column(2).to_pylist() if key else range(first, first + batch.num_rows)
+            first += batch.num_rows
+            for doc_id, text, row in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), numbers):
                 text = text or ""
                 spans = base_spans(text)
                 spans = sorted(spans + secret_spans(text, spans))
                 terms = outside_terms(text, spans) if spans else []
                 rows.append((row, doc_id, [{"start": s, "kind": k, "end": e} for s, k, e in spans], [dict(zip(("term", "start", "end"), x)) for x in terms], list({_hash(LABELS[k], text[s:e].lower()) for s, k, e in spans})))
-                row += 1
                 for t in {t.lower() for t in set(_TERM.findall(text))}:
                     seen[t] = seen.get(t, 0) + 1
-            yield batch_of(batch, rows, counts() if len(seen) > HELD_TERMS else [])
+            yield batch_of(rows, counts() if len(seen) > HELD_TERMS else [])
         if seen:
-            yield batch_of(batch, [], counts())
+            yield batch_of([], counts())
 
-    from pyspark.sql.types import StructField, StructType, _parse_datatype_string
-
-    schema = StructType([*_parse_datatype_string(_SCAN).fields, *(StructField(f"d_{f.name}", f.dataType) for f in others)])
-    return docs.mapInArrow(run, schema)
+    return docs.select("doc_id", "text", *[key] * bool(key)).mapInArrow(run, _SCAN)
 
 
 def disclosing(scanned: DataFrame, threshold: float = THRESHOLD, support: int = SUPPORT) -> DataFrame:
@@ -220,36 +216,57 @@ def disclosing(scanned: DataFrame, threshold: float = THRESHOLD, support: int =
     return pairs.join(found, ["term", "entity"]).groupBy("row", "term").agg(F.max("removed").alias("removed"))
 
 
-def with_spans(docs: DataFrame, threshold: float = THRESHOLD, carry: bool = True) -> DataFrame:
-    """row, doc_id, other columns as d_<name>, spans, and terms (array of start, end, removed)."""
-    scanned = written(scan(docs, carry), "scanned")
-    rows = scanned.where("row is not null")
+def marked(scanned: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
+    """row, doc_id, spans, and terms (array of start, end, removed) of documents with spans; only these can have terms."""
+    rows = scanned.where("row is not null and size(spans) > 0")
     places = rows.where("size(terms) > 0").select("row", F.explode("terms").alias("x")).select("row", "x.*")
     hits = places.join(disclosing(scanned, threshold), ["row", "term"])
     hits = hits.groupBy(F.col("row").alias("r")).agg(F.array_sort(F.collect_list(F.struct("start", "end", "removed"))).alias("terms"))
-    rows = rows.drop("terms", "entities", "key", "n")
-    some = rows.where("size(spans) > 0").join(hits, F.col("row") == F.col("r"), "left").drop("r")  # only these can have terms, so the others stay where they are
-    return some.unionByName(rows.where("size(spans) = 0").withColumn("terms", F.lit(None).cast(hits.schema["terms"].dataType)))
+    return rows.select("row", "doc_id", "spans").join(hits, F.col("row") == F.col("r"), "left").drop("r")
+
+
+def with_spans(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
+    """row, doc_id, spans and terms as in marked, of all documents."""
+    scanned = written(scan(docs), "scanned")
+    some = marked(scanned, threshold)
+    rest = scanned.where("row is not null and size(spans) = 0").select("row", "doc_id", "spans")  # these stay where they are
+    return some.unionByName(rest.withColumn("terms", F.lit(None).cast(some.schema["terms"].dataType)))
 
 
 def sanitise(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
-    """docs with every span in the text replaced by its class, or by nothing for removed terms; n_chars follows."""
-    marked = with_spans(docs, threshold)
-    names = docs.columns
-    schema = docs.schema
+    """docs with every span in the text replaced by its class, or by nothing for removed terms; n_chars follows.
+
+    Texts of files are not stored on the way: the places to replace are kept by a key of the row, what led to them
+    is deleted, and docs is read again.  A filter of the keys lets rows without such places stay where they are.
+    """
+    spark, names, schema = docs.sparkSession, docs.columns, docs.schema
+    plain = {c: f"c{i}" for i, c in enumerate(names)}  # names that clash with none of those added
+    rows = keyed(docs.toDF(*plain.values()))
+    texts = rows.select(F.col(plain["doc_id"]).alias("doc_id"), F.col(plain["text"]).alias("text"), "_row")
+    marks = settled(spark, "marked", lambda: marked(written(scan(texts, "_row"), "scanned"), threshold).select(F.col("row").alias("_row"), "spans", "terms"))
+    held = spark.sparkContext.broadcast(bloom(marks, "_row"))
+
+    @F.arrow_udf("boolean")
+    def may(columns: Iterator[pa.Array]) -> Iterator[pa.Array]:
+        for keys in columns:
+            yield pa.array(passes(held.value, keys.to_numpy(zero_copy_only=False)))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             texts = []
-            for text, spans, terms in zip(*(batch.column(c).to_pylist() for c in ("d_text", "spans", "terms"))):
+            for text, spans, terms in zip(*(batch.column(c).to_pylist() for c in (plain["text"], "spans", "terms"))):
                 texts.append(apply(text, spans or [], terms or []) if text and (spans or terms) else text)
-            columns = {c: batch.column("doc_id" if c == "doc_id" else f"d_{c}") for c in names}
+            columns = {c: batch.column(plain[c]) for c in names}
             columns["text"] = pa.array(texts, columns["text"].type)
             if "n_chars" in columns:
                 columns["n_chars"] = pa.array([n if t is None else len(t) for n, t in zip(columns["n_chars"].to_pylist(), texts)], columns["n_chars"].type)
             yield pa.RecordBatch.from_arrays([columns[c] for c in names], names)
 
-    return marked.mapInArrow(run, schema)
+    changed = rows.where(may("_row")).join(marks, "_row", "left").drop("_row").mapInArrow(run, schema)
+    others = rows.where(~may("_row")).drop("_row").toDF(*names)
+    if "n_chars" in names:
+        others = others.withColumn("n_chars", F.coalesce(F.char_length("text"), "n_chars").cast(schema["n_chars"].dataType))
+    return changed.union(others)
 
 
 def _class(term: str) -> str:
@@ -272,7 +289,7 @@ def apply(text: str, spans: list[dict], terms: list[dict]) -> str:
 
 def op2_sanitise(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Spans of personal data in all documents."""
-    return digests(with_spans(table(spark, sf_dir, "documents").select("doc_id", "text"), carry=False))
+    return digests(with_spans(table(spark, sf_dir, "documents").select("doc_id", "text")))
 
 
 def digests(rows: DataFrame) -> DataFrame:

@@ -11,6 +11,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from boxdraw.llm import langid, packing, paragraphs, sanitise, setjoin
+from boxdraw.llm.common import keyed as _keyed
 from boxdraw.llm.common import table, written
 
 #: How far, in log-likelihood a code point, a document may fall below what held-out labelled texts reach.
@@ -27,27 +28,6 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return langid.understood(docs, model, langid.reach(model, labelled.where((langid.part() == 2) & F.col("lang").isNotNull())), MARGIN)
 
 
-def _from_files(docs: DataFrame) -> bool:
-    """Whether the rows are those of files, each at most once."""
-    plan = docs._jdf.queryExecution().analyzed()
-    while plan.nodeName() in ("Project", "Filter", "SubqueryAlias"):
-        plan = plan.children().head()
-    return plan.nodeName() == "LogicalRelation" and bool(docs.inputFiles())
-
-
-def _keyed(docs: DataFrame) -> DataFrame:
-    """docs with _row, a number of their own for each row, the same whenever the rows are read.
-
-    For rows of files it is made of the number of the file and the place in it; other rows are written first.
-    """
-    if not _from_files(docs):
-        return written(docs.withColumn("_row", F.monotonically_increasing_id()), "keyed")
-    files = sorted(r[0] for r in docs.select("_metadata.file_path").distinct().collect())  # as many as the driver has listed
-    names = F.broadcast(docs.sparkSession.createDataFrame(list(enumerate(files)), "_i bigint, _file string"))
-    rows = docs.select("*", F.col("_metadata.file_path").alias("_file"), F.col("_metadata.row_index").alias("_at")).join(names, "_file")
-    return rows.select(*docs.columns, F.shiftleft("_i", 34).bitwiseOR(F.col("_at")).alias("_row"))
-
-
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Keeps one row of each component of the Jaccard join: that with the smallest doc_id.
 

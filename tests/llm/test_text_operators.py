@@ -141,6 +141,27 @@ def test_sanitise_weighs_words_of_any_case(spark):
     assert out[110] == rows[-1][1] and sanitise._class("ox") == "[WORD]" and sanitise._class("Ox") == "[NAME]"
 
 
+def test_sanitise_stores_no_texts(spark, tmp_path, monkeypatch):
+    from boxdraw.plans import storage
+
+    rng, words = random.Random(8), [f"w{i}" for i in range(500)]
+    texts = [" ".join(rng.choices(words, k=1500)) + (f" mail m{i}@example.org now" if i % 10 == 0 else "") for i in range(80)] + [None, ""]
+    columns = "doc_id bigint, text string, _row int, d_text string, spans string, n_chars int"
+    rows = [(None if i % 7 == 0 else i // 2, t, i, "x", "y", -1) for i, t in enumerate(texts)]
+    spark.createDataFrame(rows, columns).repartition(3).write.parquet(f"{tmp_path}/docs")
+    docs, found = spark.read.parquet(f"{tmp_path}/docs"), []
+    monkeypatch.setattr(storage, "shared_dir", lambda _: f"file://{tmp_path}/shared")
+    for name, plain in (("written", sanitise.written), ("settled", getattr(sanitise, "settled", None))):
+        monkeypatch.setattr(sanitise, name, lambda *a, f=plain: (out := f(*a), found.append(storage.stored_bytes(out)))[0], raising=False)
+    out = sanitise.sanitise(docs)
+    assert out.schema == docs.schema
+    clean = lambda t: t and re.sub(r"m\d+@example.org", "[EMAIL]", t)
+    want = [(i, clean(t), *rest, n if t is None else len(clean(t))) for i, t, *rest, n in rows]
+    assert sorted(map(tuple, out.collect()), key=str) == sorted(want, key=str)
+    held = [sum(p.stat().st_size for p in (tmp_path / x).rglob("*.parquet")) for x in ("docs", "shared")]
+    assert max(found) < held[0] / 2 and held[1] < held[0] / 10
+
+
 def test_disclosure_equals_brute_force(spark):
     from math import log
 
