@@ -284,3 +284,19 @@ def test_reservoir_without_replacement_keeps_few_rows_a_task(spark, index, some_
     assert "WindowGroupLimit" in rows._jdf.queryExecution().optimizedPlan().toString()
     got = rows.groupBy("qid").agg(F.count("*").alias("n"), F.countDistinct("pid").alias("m")).collect()
     assert {r["qid"]: (r["n"], r["m"]) for r in got} == {q: (12, 12) for q in (1, 2, 4)}
+
+
+def test_descent_broadcasts_few_levels_alone(spark, index, some_boxes, monkeypatch):
+    from boxdraw.operators import cover as covers
+
+    wide = some_boxes.where("qid in (1, 2)")
+    ways = [{"mass": m, "start": s} for m in ("n", "w") for s in ("root", "lca")]
+    want = [sorted(baselines.random_descent(index, wide, **way).collect()) for way in ways]
+    levels = {r["level"]: r["count"] for r in index.nodes.groupBy("level").count().collect()}
+    monkeypatch.setattr(covers, "BROADCAST_NODES", levels[0] + levels[1])
+    js = wide.select("qid", "k").withColumn("j", F.explode(F.sequence(F.lit(0), F.lit(5))))
+    plan = baselines.descent_rows(index, js, wide, None, 1, "portable")._jdf.queryExecution().optimizedPlan().toString()
+    outer = [line for line in plan.splitlines() if "Join LeftOuter" in line]
+    assert len([line for line in outer if "strategy=broadcast" in line]) == 2  # one row for each start, and one level
+    assert len(outer) == 1 + index.depth
+    assert [sorted(baselines.random_descent(index, wide, **way).collect()) for way in ways] == want
